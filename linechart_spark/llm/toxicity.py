@@ -1,7 +1,8 @@
 """Toxicity by maximum-scoring segment search over token log-odds.
 
 Word log-odds between toxic and other training documents carry an informative
-Dirichlet prior and are shrunk by their standard error.  A linear-time scan
+Dirichlet prior; words whose deviance chance could explain count for nothing,
+and the others are shrunk by it.  A linear-time scan
 finds all maximal scoring segments of a text; segment scores are calibrated by
 the extreme-value law of random segments of clean text, and the calibrated
 evidence of all significant segments becomes a probability.
@@ -115,14 +116,17 @@ def fit(rows: list) -> ToxicModel:
     n_bad, n_good = sum(bad.values()), sum(good.values())
     every = n_bad + n_good
     weights: dict[str, float] = {}
-    for w in bad.keys() | good.keys():
-        prior = PRIOR * (bad[w] + good[w]) / every
+    known = [w for w in bad.keys() | good.keys() if bad[w] + good[w] > 1]
+    needed = 2 * math.log(max(1, len(known)) / 0.05)  # deviance that chance alone rarely reaches in any word
+    for w in known if n_bad and n_good else ():
+        both = bad[w] + good[w]
+        deviance = 2 * sum(n * math.log(n * every / (both * of)) for n, of in ((bad[w], n_bad), (good[w], n_good)) if n)
+        if deviance <= needed:
+            continue
+        prior = PRIOR * both / every
         b, g = bad[w] + prior, good[w] + prior
-        odds = math.log(b / (n_bad + PRIOR - b)) - math.log(g / (n_good + PRIOR - g)) if n_bad and n_good else 0.0
-        error = math.sqrt(1 / b + 1 / g)
-        firm = max(0.0, abs(odds) - 2.6 * error)
-        if firm > 0:
-            weights[w] = math.copysign(firm, odds) - DRIFT
+        odds = math.log(b / (n_bad + PRIOR - b)) - math.log(g / (n_good + PRIOR - g))
+        weights[w] = odds * (1 - math.sqrt(needed / deviance)) - DRIFT
     weights = {w: s for w, s in weights.items() if s > 0 or s < -DRIFT}
     model = ToxicModel(weights, DRIFT, 1.0, 0.1, -2.0, 3.0)
     if not rows:
