@@ -11,6 +11,7 @@ from . import workload_sql as sql
 from .functions import geometry
 from .operators import area, buckets, cache, exact, extrema, pyramid, quality, ranks, raster, refine, segment, series, similarity, transform
 from .plans import ablation, catalog, hull_index
+from .sources.storage import stored
 from .streaming import pages as stream_pages
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -268,7 +269,7 @@ _NODES = _LEAF + "nd AS MATERIALIZED (SELECT series_id, k.level::INTEGER AS leve
 query("pyramid_nodes", _NODES + "SELECT series_id, level, id, minv, maxv, t_first, t_last FROM nd")(lambda spark, sf: pyramid.nodes(S(spark, sf, "type")))
 query(
     "pyramid_coefs",
-    _NODES + "SELECT l.series_id, l.id // 2 AS id, round(l.minv - coalesce(r.minv, l.minv), 6) AS minc, round(l.maxv - coalesce(r.maxv, l.maxv), 6) AS maxc FROM nd l LEFT JOIN nd r ON r.series_id = l.series_id AND r.id = l.id + 1 WHERE l.id > 1 AND l.id % 2 = 0 "
+    _NODES + "SELECT l.series_id, l.id // 2 AS id, round(l.minv - r.minv, 6) AS minc, round(l.maxv - r.maxv, 6) AS maxc FROM nd l LEFT JOIN nd r ON r.series_id = l.series_id AND r.id = l.id + 1 WHERE l.id > 1 AND l.id % 2 = 0 "
     "UNION ALL SELECT series_id, 0, minv, maxv FROM nd WHERE id = 1",
 )(lambda spark, sf: pyramid.build(S(spark, sf, "type")).withColumns({"minc": F.round("minc", 6), "maxc": F.round("maxc", 6)}))
 query(
@@ -355,17 +356,28 @@ def samplers(m: int) -> dict[str, Callable[[DataFrame, float | None], DataFrame]
     }
 
 
-def scores(df: DataFrame, m: int, w: int, h: int, names: list[str] | None = None, scale: float | None = None) -> DataFrame:
-    """(series_id, method, score): picture similarity of each sampler to the raw chart."""
-    frame, truth = raster.extent(df), raster.ground_truth(df, w, h)
-    out = None
-    for name, run in samplers(m).items():
-        if names and name not in names:
-            continue
-        one = similarity.structural_similarity(truth, raster.polyline(run(df, scale), frame, w, h), w, h)
-        one = one.select("series_id", F.lit(name).alias("method"), F.round("similarity", 6).alias("score"))
-        out = one if out is None else out.unionByName(one)
-    return out
+def scores(cases: list[tuple[str, DataFrame, int, float | None]], w: int, h: int, names: list[str] | None = None) -> DataFrame:
+    """(dataset, series_id, m, method, score): picture similarity of samplers to raw charts.
+
+    ``cases`` are (dataset, series, m, scale).  The pixels of all pictures are
+    written once and compared in one pass.
+    """
+    drawn, truths = None, None
+    for data, df, m, scale in cases:
+        df = stored(df)
+        frame, truth = raster.extent(df), raster.ground_truth(df, w, h)
+        label = lambda x, n, d=data, k=m: x.select(F.concat_ws("\x1f", F.lit(d), "series_id", F.lit(str(k)), F.lit(n)).alias("series_id"), "x", "y")
+        for name, run in samplers(m).items():
+            if names and name not in names:
+                continue
+            one, same = label(raster.polyline(run(df, scale), frame, w, h), name), label(truth, name)
+            drawn = one if drawn is None else drawn.unionByName(one)
+            truths = same if truths is None else truths.unionByName(same)
+    found = similarity.structural_similarity(stored(truths), stored(drawn), w, h)
+    part = F.split("series_id", "\x1f")
+    return found.select(
+        part[0].alias("dataset"), part[1].alias("series_id"), part[2].cast("int").alias("m"), part[3].alias("method"), F.round("similarity", 6).alias("score")
+    )
 
 
 @query(
@@ -394,12 +406,15 @@ query("similarity_small_canvas", _SIM + sql.similarity("tp", "sp", 40, 30))(
 )
 
 
+_FEW = ["iterative", "one_pass", "extrema", "four", "uniform"]
+
+
 @query("similarity_vs_w")
 def similarity_vs_w(spark, sf):
     """Fixed m, canvas width swept; the four-point method is perfect where w = m / 4."""
     out = None
     for w in (25, 50, 75, 100, 150):
-        one = scores(S(spark, sf, "spike"), 200, w, 60, ["iterative", "one_pass", "extrema", "four", "uniform"], CENTS).withColumn("w", F.lit(w))
+        one = scores([("spike", S(spark, sf, "spike"), 200, CENTS)], w, 60, _FEW).withColumn("w", F.lit(w))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -407,26 +422,20 @@ def similarity_vs_w(spark, sf):
 @query("similarity_vs_m")
 def similarity_vs_m(spark, sf):
     """Fixed canvas, m swept up to four points a column."""
-    out = None
-    for m in (50, 100, 200, 400, 1000):
-        one = scores(S(spark, sf, "spike"), m, 250, 60, ["iterative", "one_pass", "extrema", "four", "uniform"], CENTS).withColumn("m", F.lit(m))
-        out = one if out is None else out.unionByName(one)
-    return out
+    df = S(spark, sf, "spike")
+    return scores([("spike", df, m, CENTS) for m in (50, 100, 200, 400, 1000)], 250, 60, _FEW)
 
 
 @query("pictures_all_methods")
 def pictures_all_methods(spark, sf):
     """All eleven samplers on four series, canvas 250 x 150."""
-    out = None
-    for key, m, scale in (("walk", 100, 1.0), ("orders", 100, CENTS), ("spike", 200, CENTS), ("daily", 100, CENTS)):
-        one = scores(S(spark, sf, key), m, 250, 150, None, scale).withColumn("dataset", F.lit(key))
-        out = one if out is None else out.unionByName(one)
-    return out
+    cases = (("walk", 100, 1.0), ("orders", 100, CENTS), ("spike", 200, CENTS), ("daily", 100, CENTS))
+    return scores([(key, S(spark, sf, key), m, scale) for key, m, scale in cases], 250, 150)
 
 
 def _class_scores(spark, sf) -> DataFrame:
     df = S(spark, sf, "class").unionByName(S(spark, sf, "type"))
-    return scores(df, 40, 100, 40).select(F.col("series_id").alias("dataset"), "method", "score")
+    return scores([("class", df, 40, None)], 100, 40).select(F.col("series_id").alias("dataset"), "method", "score")
 
 
 query("mean_ranks")(lambda spark, sf: ranks.friedman(_class_scores(spark, sf)).select("method", F.round("mean_rank", 4).alias("mean_rank"), "datasets"))
@@ -525,7 +534,7 @@ def orders_nation_series(spark, sf):
 
 query(
     "class_series_from_arrays",
-    "SELECT cast(label AS VARCHAR) AS series_id, (at - 1) * d + i - 1 AS t, x::DOUBLE AS v FROM (SELECT label, row_number() OVER (PARTITION BY label ORDER BY vec_id) AS at, len(embedding) AS d, unnest(embedding) AS x, unnest(range(1, len(embedding) + 1)) AS i FROM embeddings)",
+    "SELECT cast(label AS VARCHAR) AS series_id, (k - 1) * d + i - 1 AS t, x::DOUBLE AS v FROM (SELECT label, row_number() OVER (PARTITION BY label ORDER BY vec_id) AS k, len(embedding) AS d, unnest(embedding) AS x, unnest(range(1, len(embedding) + 1)) AS i FROM embeddings)",
 )(lambda spark, sf: S(spark, sf, "class"))
 query("text_length_series", "SELECT lang AS series_id, doc_id AS t, n_chars::DOUBLE AS v FROM documents WHERE n_chars IS NOT NULL")(
     lambda spark, sf: series.from_table(read(spark, sf, "documents"), "doc_id", "n_chars", "lang")
