@@ -27,50 +27,67 @@ from .common import sliced, stored, text_of
 HASHED, DIMS, BITS = 1024, 4, 12
 CLOSING = 1
 MEMO = 400_000
-#: Letters and combining signs are left together; the tokenizer's own pattern cuts
-#: between them and plain ASCII punctuation (the apostrophe opens contractions).
-_TAIL = re.compile(r"[.,;:!?%&$#*()|\"]+$")
-
-
-def _core(word: str) -> int:
-    """Where plain punctuation begins that follows a letter or digit at once."""
-    tail = _TAIL.search(word)
-    return tail.start() if tail and tail.start() and word[tail.start() - 1].isalnum() else len(word)
+#: Letters of plain Latin text; anything outside these, ASCII and plain signs
+#: sends a text the slower way.
+_LETTERS = "a-zªµºß-öø-ÿĀ-įĲ-ž"
+_ODD = re.compile("[^\x00-\x1b\x20-\x7e¡-±´-¸º»¿-įĲ-ž]")
+#: The tokenizer's own pattern, on lower-case text of such characters.
+_PARTS = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{_LETTERS}]+|[0-9]|[^\\s{_LETTERS}0-9]+")
+_SPACE = re.compile("[ \t\n\r]+")
 
 
 class WordTokenizer:
-    """Token ids of whole texts with a memo over words between ASCII white space.
+    """Token ids of whole texts with a memo over the parts its pattern cuts.
 
-    The tokenizer drops white space and never joins over it, so the ids of a
-    text are the ids of its words in order.
+    The tokenizer composes and lowers characters, drops white space, and encodes
+    each part by itself.  On plain Latin text the parts are found here and only
+    parts not seen before reach the library; other texts are cut at white space
+    alone, over which the library never joins.  Two generations of the memo keep
+    frequent parts when it fills up.
     """
 
     def __init__(self, path: str):
         self.tool = Tokenizer.from_file(path)
         self.tool.encode_special_tokens = True
         self.memo: dict[str, bytes] = {}
-
+        self.older: dict[str, bytes] = {}
+        size = self.tool.get_vocab_size()
+        self.closes = np.array([(self.tool.id_to_token(i) or "").endswith("</w>") for i in range(size)])
+
+    def _learn(self, parts: list[str]) -> None:
+        """Encode parts; those of letters alone many at a time, told apart by closing tokens."""
+        memo, rest = self.memo, [p for p in parts if not p.isalpha()]
+        plain = [p for p in parts if p.isalpha()]
+        for at in range(0, len(plain), 1000):
+            some = plain[at : at + 1000]
+            ids = np.array(self.tool.encode(" ".join(some), add_special_tokens=False).ids, dtype="<u2")
+            ends = (np.flatnonzero(self.closes[ids]) + 1).tolist()
+            if len(ends) != len(some):  # a letter that the pattern takes for something else
+                rest += some
+                continue
+            raw = ids.tobytes()
+            memo.update(zip(some, [raw[2 * a : 2 * b] for a, b in zip([0, *ends[:-1]], ends)]))
+        for at in range(0, len(rest), 20_000):
+            some = rest[at : at + 20_000]
+            for word, found in zip(some, self.tool.encode_batch(some, add_special_tokens=False)):
+                memo[word] = np.array(found.ids, dtype="<u2").tobytes()
 
     def ids(self, texts: list[str]) -> list[np.ndarray]:
         """Ids as 16-bit numbers; the vocabulary holds fewer than 65,536."""
-        split = [re.split("[ \t\n\r]+", t) for t in texts]
-        memo = self.memo
-        if len(memo) > MEMO:
-            memo.clear()
-        new = {w for words in split for w in words if w not in memo}
+        if len(self.memo) > MEMO:
+            self.older, self.memo = self.memo, {}
+        memo, older = self.memo, self.older
+        split = [_SPACE.split(t) if _ODD.search(t) else _PARTS.findall(t.lower()) for t in texts]
+        known = [list(map(memo.get, parts)) for parts in split]
+        holes = [i for i, found in enumerate(known) if None in found]
+        new = {p for i in holes for p, found in zip(split[i], known[i]) if found is None}
         if new:
-            cut = {w: _core(w) for w in new}
-            parts = {p.lower() if p.isascii() else p for w, c in cut.items() for p in (w[:c], w[c:]) if p}
-            fresh = [p for p in parts if p not in memo]
-            for at in range(0, len(fresh), 20_000):
-                some = fresh[at : at + 20_000]
-                for word, found in zip(some, self.tool.encode_batch(some, add_special_tokens=False)):
-                    memo[word] = np.array(found.ids, dtype="<u2").tobytes()
-            key = lambda p: p.lower() if p.isascii() else p
-            for w, c in cut.items():
-                if w not in memo:
-                    memo[w] = b"".join(memo[key(p)] for p in (w[:c], w[c:]) if p)
-        return [np.frombuffer(b"".join([memo[w] for w in words]), dtype="<u2") for words in split]
+            for p in new.intersection(older):
+                memo[p] = older[p]
+            self._learn(sorted(p for p in new if p not in memo))
+            for i in holes:
+                known[i] = [memo[p] if found is None else found for p, found in zip(split[i], known[i])]
+        return [np.frombuffer(b"".join(found), dtype="<u2") for found in known]
 
 
 def projections(vocabulary: int, seed: int = 11) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
