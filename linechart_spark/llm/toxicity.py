@@ -1,7 +1,8 @@
 """Toxicity by maximum-scoring segment search over token log-odds.
 
-Word log-odds between toxic and other training documents carry an informative
-Dirichlet prior; words whose deviance chance could explain count for nothing,
+Tokens are words and their leading letters, so that inflected forms share
+evidence.  Token log-odds between toxic and other training documents carry an
+informative Dirichlet prior; tokens whose deviance chance could explain count for nothing,
 and the others are shrunk by it.  A linear-time scan
 finds all maximal scoring segments of a text; segment scores are calibrated by
 the extreme-value law of random segments of clean text, and the calibrated
@@ -18,7 +19,7 @@ from __future__ import annotations
 import math
 import re
 from collections import Counter
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
@@ -29,10 +30,14 @@ from pyspark.sql import functions as F
 from .common import fold, labelled_sample, sliced, text_of
 
 #: Labelled documents the model is fitted on, at most.
-SAMPLE = 6000
+SAMPLE = 5000
 DRIFT = 0.2
 PRIOR = 500.0
 SIGNIFICANT = 0.05
+#: Expected chance count under which a segment adds to the document's evidence.
+COUNTED = 0.5
+#: Word scores a worker remembers.
+MEMO = 400_000
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -40,6 +45,11 @@ def words_of(text: str) -> list[str]:
     return _WORD.findall(text.lower())
 
 
+def tokens_of(word: str) -> list[str]:
+    """The word, and its first three to six letters where it is longer."""
+    return [word, *[word[:k] + "*" for k in range(3, min(7, len(word)))]]
+
+
 def maximal_segments(scores) -> list[tuple[int, int, float]]:
     """All maximal scoring segments (start, end, score), in linear time.
 
@@ -68,26 +78,44 @@ def maximal_segments(scores) -> list[tuple[int, int, float]]:
 
 @dataclass
 class ToxicModel:
-    weights: dict[str, float]
+    weights: dict[str, tuple[float, float]]  # token: (score, deviance)
     drift: float
     rate: float  # decay of the extreme-value law
     scale: float  # its scale per word
     intercept: float
     slope: float
+    memo: dict[str, float] = field(default_factory=dict)
+
+    def __getstate__(self):
+        return self.__dict__ | {"memo": {}}
+
+    def word_score(self, word: str) -> float:
+        """Score of the word's most telling token; the drift where none tells."""
+        known = self.memo.get(word)
+        if known is None:
+            if len(self.memo) > MEMO:
+                self.memo.clear()
+            found = [self.weights[t] for t in tokens_of(word) if t in self.weights]
+            known = self.memo[word] = max(found, key=lambda x: x[1])[0] if found else -self.drift
+        return known
 
     def segments(self, words: list[str]) -> list[tuple[int, int, float, float]]:
         """(first word, word after the last, score, expected number of such by chance)."""
-        get, drift = self.weights.get, -self.drift
-        scores = [get(w, drift) for w in words]
+        scores = list(map(self.memo.get, words))
+        if None in scores:
+            scores = [self.word_score(w) if x is None else x for w, x in zip(words, scores)]
         if not scores or max(scores) <= 0:
             return []
         n = len(words)
         return [(a, b, s, self.scale * n * math.exp(-self.rate * s)) for a, b, s in maximal_segments(scores)]
 
     def evidence(self, words: list[str]) -> float:
-        """Sum of -log chance over the significant segments, tempered."""
-        found = [e for *_, e in self.segments(words) if e < SIGNIFICANT]
-        return math.log1p(sum(-math.log(max(e, 1e-300)) for e in found))
+        """Sum of -log chance over the segments that chance seldom makes, tempered."""
+        return self.evidence_of(self.segments(words))
+
+    @staticmethod
+    def evidence_of(segments: list) -> float:
+        return math.log1p(sum(-math.log(max(e, 1e-300)) for *_, e in segments if e < COUNTED))
 
     def score(self, text: str) -> float:
         x = self.intercept + self.slope * self.evidence(words_of(text))
@@ -97,12 +125,14 @@ class ToxicModel:
 def _without_copies(rows: list) -> list:
     """Drop training texts that share half of their least word hashes with an earlier one."""
     seen: set = set()
+    shared: dict[str, str] = {}  # one object per distinct word keeps the sample small
     out = []
     for doc_id, text, y in rows:
-        words = set(words_of(text))
+        listed = [shared.setdefault(w, w) for w in words_of(text)]
+        words = set(listed)
         marks = [(k, min((xxhash.xxh32_intdigest(w, k) for w in words), default=-1)) for k in range(4)]
         if sum(m in seen for m in marks) < 2:
-            out.append((doc_id, words_of(text), y))
+            out.append((doc_id, listed, y))
         seen.update(marks)
     return out
 
@@ -112,10 +142,10 @@ def fit(rows: list) -> ToxicModel:
     rows = _without_copies(rows)
     bad, good = Counter(), Counter()
     for _, words, y in rows:
-        (bad if y else good).update(set(words))
+        (bad if y else good).update({t for w in set(words) for t in tokens_of(w)})
     n_bad, n_good = sum(bad.values()), sum(good.values())
     every = n_bad + n_good
-    weights: dict[str, float] = {}
+    weights: dict[str, tuple[float, float]] = {}
     known = [w for w in bad.keys() | good.keys() if bad[w] + good[w] > 1]
     needed = 2 * math.log(max(1, len(known)) / 0.05)  # deviance that chance alone rarely reaches in any word
     for w in known if n_bad and n_good else ():
@@ -126,32 +156,29 @@ def fit(rows: list) -> ToxicModel:
         prior = PRIOR * both / every
         b, g = bad[w] + prior, good[w] + prior
         odds = math.log(b / (n_bad + PRIOR - b)) - math.log(g / (n_good + PRIOR - g))
-        weights[w] = odds * (1 - math.sqrt(needed / deviance)) - DRIFT
-    weights = {w: s for w, s in weights.items() if s > 0 or s < -DRIFT}
+        weights[w] = odds * (1 - math.sqrt(needed / deviance)) - DRIFT, deviance
+    weights = {w: s for w, s in weights.items() if s[0] > 0 or s[0] < -DRIFT}
     model = ToxicModel(weights, DRIFT, 1.0, 0.1, -2.0, 3.0)
     if not rows:
         return model
-    # clean words' score distribution fixes the decay; at least one clean word per score is assumed
+    # clean words' score distribution fixes the decay; one more clean word per token is assumed
     clean = Counter()
     for _, words, y in rows:
         if not y:
             clean.update(words)
-    total = sum(clean.values()) + len(weights) + 1
-    values, chance = [-DRIFT], [1.0]
-    for w, s in weights.items():
-        p = (clean[w] + 1) / total
-        values.append(s)
-        chance.append(p)
-        chance[0] -= p
-    v, p = np.array(values), np.maximum(np.array(chance), 1e-12)
-    if (v > 0).any():
+    chance: Counter = Counter({s: 1 for s, _ in weights.values()})
+    for w, n in clean.items():
+        chance[model.word_score(w)] += n
+    v, p = np.array(list(chance)), np.array(list(chance.values()), float)
+    p /= p.sum()
+    if (v > 0).any() and (v < 0).any():
         lo, hi = 1e-6, 20.0
         for _ in range(80):
             mid = (lo + hi) / 2
             lo, hi = (lo, mid) if float(p @ np.exp(np.minimum(mid * v, 600))) > 1 else (mid, hi)
         model.rate = max(lo, 0.05)
         # scale from the clean texts: expected number of segments above nothing is matched
-        count = sum(len([s for s in maximal_segments([weights.get(w, -DRIFT) for w in words])]) for _, words, y in rows if not y)
+        count = sum(len(model.segments(words)) for _, words, y in rows if not y)
         length = sum(len(words) for _, words, y in rows if not y)
         model.scale = min(1.0, max((count + 1) / (length + 1), 1e-6) * math.exp(model.rate * float(v[v > 0].min())))
     x = np.array([model.evidence(words) for _, words, _ in rows])
@@ -180,9 +207,9 @@ def scored(docs: DataFrame, model: ToxicModel) -> DataFrame:
                 scores, spans = [], []
                 for text in part:
                     words = words_of(text)
-                    found = [s for s in model.segments(words) if s[3] < SIGNIFICANT]
-                    spans.append(",".join(f"{a}:{b}" for a, b, *_ in found))
-                    x = math.log1p(sum(-math.log(max(s[3], 1e-300)) for s in found))
+                    found = model.segments(words)
+                    spans.append(",".join(f"{a}:{b}" for a, b, _, e in found if e < SIGNIFICANT))
+                    x = model.evidence_of(found)
                     scores.append(1 / (1 + math.exp(-max(-500.0, min(500.0, model.intercept + model.slope * x)))))
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(some, pa.int64()), pa.array(scores, pa.float64()), pa.array(spans, pa.string())],
