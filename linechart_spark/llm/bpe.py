@@ -16,7 +16,9 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import re
 
+import ahocorasick
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
@@ -24,7 +26,9 @@ from pyspark.sql import DataFrame
 from .common import sliced, text_of
 
 #: Entries a worker's memo may hold before it starts afresh.
-MEMO = 400_000
+MEMO = 300_000
+#: The pattern of the public vocabulary, for which a faster twin exists (fixed value).
+KNOWN_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -41,7 +45,8 @@ class Vocabulary:
         self.longest = max(map(len, ranks))
         self._spines: dict[int, tuple[list, list]] = {}
         self._halves: dict[int, tuple[int, int] | None] = {}
-        self._pairs: dict[tuple[int, int], bool] = {}
+        self._pairs: dict[int, bool] = {}
+        self._suffixes = None
 
     def halves(self, token: int) -> tuple[int, int] | None:
         """The two tokens that merge into ``token`` last; None for a byte."""
@@ -79,14 +84,50 @@ class Vocabulary:
         at the same time and their merge ranks before the next step of either;
         of equal ranks the leftmost goes first.
         """
-        key = (left, right)
+        key = left << 32 | right
         known = self._pairs.get(key)
         if known is None:
-            if len(self._pairs) > 4 * MEMO:
+            if len(self._pairs) > 2 * MEMO:
                 self._pairs.clear()
             known = self._pairs[key] = self._compatible(left, right)
         return known
 
+    def last_tokens(self, raw: bytes) -> list[int]:
+        """The last token of every prefix of ``raw``.
+
+        A suffix automaton over the vocabulary names the tokens that end at each
+        byte, longest first; the one that may follow the prefix left of it is it.
+        """
+        if self._suffixes is None:
+            found = ahocorasick.Automaton()
+            for token, rank in self.ranks.items():
+                if self.reachable(rank):
+                    found.add_word(token.decode("latin-1"), (len(token), rank))
+            found.make_automaton()
+            self._suffixes = found
+        last: list[int] = []
+        pairs, may_follow = self._pairs.get, self.may_follow
+        for end, (size, token) in self._suffixes.iter(raw.decode("latin-1")):
+            if len(last) > end:
+                continue  # this prefix has its token
+            start = end + 1 - size
+            if start:
+                fits = pairs(last[start - 1] << 32 | token)
+                if not (may_follow(last[start - 1], token) if fits is None else fits):
+                    continue
+            last.append(token)
+        if len(last) < len(raw):
+            raise ValueError("the vocabulary lacks a byte")
+        return last
+
+    def walk_back(self, last: list[int]) -> list[int]:
+        """Tokens of the longest prefix, from the table of last tokens."""
+        at, out, sizes = len(last), [], self.bytes_of
+        while at:
+            out.append(last[at - 1])
+            at -= len(sizes[out[-1]])
+        return out[::-1]
+
     def _compatible(self, left: int, right: int) -> bool:
         ending, starting = self.spines(left)[1], self.spines(right)[0]
         i, j = len(ending) - 1, len(starting) - 1  # innermost bytes first
@@ -148,79 +189,62 @@ class PrefixTable:
         self.append(new + tail)
 
     def tokens(self, upto: int | None = None) -> list[int]:
-        at, out = len(self.raw) if upto is None else upto, []
-        while at:
-            out.append(self.last[at - 1])
-            at -= len(self.vocabulary.bytes_of[out[-1]])
-        return out[::-1]
+        return self.vocabulary.walk_back(self.last if upto is None else self.last[:upto])
+
+
+#: Letters of plain Latin text, and the test for anything outside it: such texts
+#: are cut by the given pattern, the others by the same rule in a faster engine.
+_LETTERS = "A-Za-zªµºÀ-ÖØ-öø-ž"
+_ODD = regex.compile("[^\x00-\x1b\x20-\x7e¡-±´-¸º»¿-ž]")
+_PLAIN = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d| ?[{_LETTERS}]+| ?[0-9]+| ?[^\\s{_LETTERS}0-9]+|\\s+(?!\\S)|\\s+")
 
 
 class Encoder:
-    """Encodes whole texts: pattern pieces, each by its prefix table, with memos."""
+    """Encodes whole texts: pattern pieces, each by its prefix table, with a memo."""
 
     def __init__(self, ranks: dict[bytes, int], pattern: str):
         self.vocabulary, self.pattern = Vocabulary(ranks), regex.compile(pattern)
-        self._pieces: dict[str, tuple] = {}
-        self._chunks: dict[str, tuple] = {}
+        self.plain = _PLAIN if pattern == KNOWN_PATTERN else None
+        self.memo: dict[str, tuple] = {}
+        self.older: dict[str, tuple] = {}
+
+    def pieces(self, text: str) -> list[str]:
+        if self.plain is not None and not _ODD.search(text):
+            return self.plain.findall(text)
+        return self.pattern.findall(text)
 
     def piece(self, piece: str) -> list[int]:
         raw = piece.encode("utf-8")
         whole = self.vocabulary.ranks.get(raw)
-        return [whole] if whole is not None else PrefixTable(self.vocabulary, raw).tokens()
+        return [whole] if whole is not None else self.vocabulary.walk_back(self.vocabulary.last_tokens(raw))
 
     def decode(self, ids) -> bytes:
         return b"".join(map(self.vocabulary.bytes_of.__getitem__, ids))
 
-    def _chunk(self, chunk: str) -> tuple:
-        """(number of ids, their decimal digits, decoded bytes) of a run of text."""
-        ids: list[int] = []
-        for piece in self.pattern.findall(chunk):
-            known = self._pieces.get(piece)
-            if known is None:
-                if len(self._pieces) > MEMO:
-                    self._pieces.clear()
-                known = self._pieces[piece] = tuple(self.piece(piece))
-            ids += known
-        return len(ids), " ".join(map(str, ids)), self.decode(ids)
-
     def encode(self, text: str) -> list[int]:
-        return [t for p in self.pattern.findall(text) for t in self.piece(p)]
-
-    def runs(self, text: str):
-        """Cut ``text`` before single spaces between two visible characters.
+        return [t for p in self.pieces(text) for t in self.piece(p)]
 
-        The pattern always starts a match there and none of its matches reaches
-        over such a place, so the runs can be encoded by themselves.
-        """
-        words = text.split(" ")
-        held = [words[0]]
-        visible = bool(words[0]) and not words[0][-1].isspace()
-        for word in words[1:]:
-            if visible and word and not word[0].isspace():
-                yield "".join(held)
-                held = [" ", word]
-            else:
-                held += [" ", word]
-            visible = bool(word) and not word[-1].isspace()
-        yield "".join(held)
+    def _learn(self, piece: str) -> tuple:
+        """(number of ids, their decimal digits, decoded bytes) of a piece."""
+        known = self.older.get(piece)
+        if known is None:
+            ids = self.piece(piece)
+            known = len(ids), " ".join(map(str, ids)), self.decode(ids)
+        if len(piece) < 64:
+            self.memo[piece] = known
+        return known
 
     def digests(self, text: str) -> tuple[int, str, str]:
-        memo = self._chunks
-        if len(memo) > MEMO:
-            memo.clear()
-        count, digits, raw = 0, [], []
-        for chunk in self.runs(text):
-            known = memo.get(chunk)
-            if known is None:
-                known = self._chunk(chunk)
-                if len(chunk) < 64:
-                    memo[chunk] = known
-            count += known[0]
-            if known[0]:
-                digits.append(known[1])
-            raw.append(known[2])
+        if len(self.memo) > MEMO:
+            self.older, self.memo = self.memo, {}
+        pieces = self.pieces(text)
+        found = list(map(self.memo.get, pieces))
+        if None in found:
+            learn = self._learn
+            found = [learn(p) if f is None else f for p, f in zip(pieces, found)]
+        counts, digits, raw = zip(*found) if found else ((), (), ())
         return (
-            count,
+            sum(counts),
             hashlib.sha256(" ".join(digits).encode()).hexdigest(),
             hashlib.sha256(b"".join(raw)).hexdigest(),
         )
