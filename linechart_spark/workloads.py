@@ -352,7 +352,8 @@ def samplers(m: int) -> dict[str, Callable[[DataFrame, float | None], DataFrame]
         "slope_window": lambda d, s: segment.feasible_slope_window(d, m=m),
         "grouped_segments": lambda d, s: segment.segment_points(segment.grouped_slope_segments(d, m=m)),
         "fourier": lambda d, s: transform.fourier_topk(d, m),
-        "principal": lambda d, s: transform.principal_topk(d, m, 64),
+        # m numbers of basis: with 64 or more components of 64 the rebuilt series is the series itself
+        "principal": lambda d, s: transform.principal_topk(d, max(1, m // 64), 64),
     }
 
 

@@ -220,3 +220,18 @@ def test_duplicate_times_keep_both_extremes(spark):
     df = make(spark, [0, 5, 5, 10], [0, 9, -20, 0])
     assert [r.v for r in refine.iterative_triangle(df, 3).orderBy("t").collect()] == [0, -20, 0]
     assert geometry.tri_area is not None and pd is not None
+
+
+def test_rewrite_and_second_level(spark, sf):
+    from linechart_spark.plans import rewrite
+
+    df = series.catalog(spark, sf, "type")
+    built = hull_index.build(df, 16, 100.0)
+    known = rewrite.IndexCatalog()
+    known.register("type", df, built)
+    want = times(refine.iterative_triangle(df, 20, scale=100.0))
+    assert times(known.sample("type", df, 20, scale=100.0)) == want
+    coarse = rewrite.coarsen(built.index, 4)
+    assert coarse.agg(F.sum("n")).first()[0] == df.count()
+    per = built.index.groupBy("series_id").agg(F.max("v_max").alias("a")).join(coarse.groupBy("series_id").agg(F.max("v_max").alias("b")), "series_id")
+    assert per.where("a <> b").count() == 0
