@@ -42,8 +42,9 @@ def sweep(spark: SparkSession, sf_dir: str, by: str) -> list[tuple]:
             with ThreadPoolExecutor(10) as pool:
                 rows = sum(r for _, r in pool.map(run, range(10)))
             out.append(("concurrent", 10, method, time.perf_counter() - began, rows))
+            print(*out[-1], sep="\t", flush=True)
         return out
-    steps = {"n": (1, 2, 5, 10), "m": (100, 400, 1000, 2000), "share": (10, 25, 50, 100)}[by]
+    steps = {"n": (1, 2, 4), "m": (100, 400, 1000), "share": (10, 50, 100)}[by]
     for x in steps:
         df = stored(series.repeated(base, x)) if by == "n" else base
         if by == "share":
@@ -53,13 +54,14 @@ def sweep(spark: SparkSession, sf_dir: str, by: str) -> list[tuple]:
         for name, run in _methods(df, built, x if by == "m" else 400).items():
             run().count()
             out.append((by, x, name, *latency(run())))
+            print(*out[-1], sep="\t", flush=True)
     return out
 
 
 def main() -> None:
     spark = SparkSession.builder.config("spark.sql.session.timeZone", "UTC").getOrCreate()
-    for row in sweep(spark, sys.argv[1], sys.argv[2] if len(sys.argv) > 2 else "n"):
-        print(*row, sep="\t")
+    by = sys.argv[2] if len(sys.argv) > 2 else "n"
+    sweep(spark, sys.argv[1], by)
 
 
 if __name__ == "__main__":
