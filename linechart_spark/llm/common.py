@@ -63,6 +63,20 @@ def sliced(ids, texts, limit: int = KERNEL_CHARS):
         yield ids[start:], texts[start:]
 
 
+def least_hashes(df: DataFrame, most: int, seed: int) -> DataFrame:
+    """The ``most`` rows with the least hash of ``doc_id``, ties to the smaller one.
+
+    A threshold on the hash, from the row count, leaves about three times that
+    many rows before they are ordered, so what meets does not grow with the
+    number of tasks.
+    """
+    mark = F.xxhash64(F.lit(seed), "doc_id")
+    rows = df.count()
+    if rows > 6 * most:
+        df = df.where(mark < F.lit(int(-(2**63) + 2**64 * (3 * most / rows))).cast("long"))
+    return df.orderBy(mark, "doc_id").limit(most)
+
+
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, keep: Column, most: int, seed: int) -> list:
     """At most ``most`` labelled texts, chosen by a hash of the identifier.
 
@@ -71,14 +85,13 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, keep: Column
     which labels may be learnt and refers to column ``doc_id``.
     """
     spark = docs.sparkSession
-    picked = (
+    usable = (
         labels.where(F.col(label).isNotNull() & F.col("doc_id").isNotNull())
         .select("doc_id", F.col(label).cast("int").alias("y"))
         .where(keep)
         .groupBy("doc_id").agg(F.max("y").alias("y"))
-        .orderBy(F.xxhash64(F.lit(seed), "doc_id"), "doc_id")
-        .limit(most)
     )
+    picked = least_hashes(usable, most, seed)
     chosen = spark.createDataFrame(picked.collect(), "doc_id long, y int")
     rows = (
         docs.select(docs["doc_id"].cast("long").alias("doc_id"), text_of(docs).alias("text"))

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import sliced, text_of
+from .common import least_hashes, sliced, text_of
 
 #: Background paragraphs for the unknown class, at most, from this many documents.
 BACKGROUND_DOCS = 1500
@@ -207,10 +207,8 @@ def fit(background: list[str], seed: int = 4, rounds: int = 300) -> LicenseModel
 
 def background(docs: DataFrame, most: int = BACKGROUND_DOCS, chars: int = 4000) -> list[str]:
     """Paragraphs from at most ``most`` documents, chosen by a hash of the identifier."""
-    rows = (
-        docs.select(docs["doc_id"].cast("long").alias("doc_id"), F.substring(text_of(docs), 1, chars).alias("text"))
-        .orderBy(F.xxhash64(F.lit(17), "doc_id"), "doc_id").limit(most).collect()
-    )
+    slim = docs.select(docs["doc_id"].cast("long").alias("doc_id"), F.substring(text_of(docs), 1, chars).alias("text"))
+    rows = least_hashes(slim, most, 17).collect()
     return [p for r in sorted(rows, key=lambda r: (r.doc_id is None, r.doc_id or 0, r.text)) for p in r.text.split("\n") if p.strip()]
 
 
