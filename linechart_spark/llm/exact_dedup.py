@@ -73,11 +73,9 @@ def deduplicated(docs: DataFrame, keep: str = "smallest") -> DataFrame:
 
     Rows go by (identifier, content): of rows that share both, one stays.
     """
-    slim = docs.select(docs["doc_id"].alias("doc_id"), text_of(docs).alias("__text"))
     dropped = exact_groups(docs, keep).where(~F.col("kept")).groupBy("doc_id", "text_sha256").agg(
         F.max(~F.col("doc_id").eqNullSafe(F.col("keep_id"))).alias("__other")
     )
-    del slim
     names = docs.columns
     marked = docs.withColumn("__sha", F.sha2(text_of(docs).cast("binary"), 256))
     # a row whose twin in (identifier, content) stays is in ``dropped`` with __other false

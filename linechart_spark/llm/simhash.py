@@ -12,9 +12,10 @@ from __future__ import annotations
 from itertools import combinations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import sliced, stored, text_of
@@ -178,5 +179,45 @@ def near_duplicates(docs: DataFrame, distance: int = DISTANCE, shingle: int = SH
     return prints.join(by_print, "fp", "left").select("doc_id", "fp", "component_id")
 
 
-def hex_digits(fp: "F.Column"):
+def print_column(text: Column, shingle: int = SHINGLE) -> Column:
+    """Signed fingerprint of whole texts as a column expression."""
+
+    def run(series: pd.Series) -> pd.Series:
+        return pd.Series(np.array([fingerprint(t, shingle) for t in series], dtype="<u8").view("<i8"))
+
+    return F.pandas_udf(run, "long")(text)
+
+
+def representatives(docs: DataFrame, distance: int = DISTANCE) -> DataFrame:
+    """The rows of ``docs`` that stay: one of each group, the smallest identifier's.
+
+    Rows go by (identifier, fingerprint).  A row without an identifier stays only
+    where its whole group has none, and of rows of one group that share the
+    smallest identifier one stays.
+    """
+    groups = stored(near_duplicates(docs, distance))
+    leads = F.col("doc_id").eqNullSafe(F.col("component_id"))
+    gone = groups.where(~leads).select(F.col("doc_id").alias("__gid"), F.col("fp").alias("__gfp")).distinct()
+    names = docs.columns
+    marked = docs.withColumn("__fp", print_column(text_of(docs)))
+    match = marked["doc_id"].cast("long").eqNullSafe(F.col("__gid")) & (F.col("__fp") == F.col("__gfp"))
+    kept = marked.join(gone, match, "left_anti")
+    # several rows may share identifier and group; the group is named by a print of its own
+    shared = groups.where(leads).groupBy(F.col("doc_id").alias("__gid")).agg(F.count("*").alias("n"), F.count_distinct("fp").alias("prints")).where("n > 1")
+    if shared.isEmpty():
+        return kept.select(*[F.col(c) for c in names])
+    prints = groups.where(leads).select(F.col("doc_id").alias("__gid"), F.col("fp").alias("__gfp")).distinct()
+    twins = prints.join(shared.select(F.col("__gid").alias("__sid")), F.col("__gid").eqNullSafe(F.col("__sid")), "left_semi")
+    links = candidate_links(twins.select(F.col("__gfp").alias("fp")).distinct(), distance)
+    roots = connected(links)
+    named = twins.join(roots, F.col("__gfp") == F.col("node"), "left").select("__gid", "__gfp", F.coalesce("root", "__gfp").alias("__root"))
+    held = kept.join(named, kept["doc_id"].cast("long").eqNullSafe(F.col("__gid")) & (F.col("__fp") == F.col("__gfp")), "left")
+    order = Window.partitionBy("__gid", "__root").orderBy("__fp")
+    alone = held.where("__root is null").select(*[F.col(c) for c in names])
+    one = held.where("__root is not null").withColumn("__n", F.row_number().over(order)).where("__n = 1")
+    return alone.unionByName(one.select(*[F.col(c) for c in names]))
+
+
+def hex_digits(fp: Column) -> Column:
+    """16 lowercase hexadecimal digits of a signed fingerprint."""
     return F.lower(F.lpad(F.hex(fp), 16, "0"))

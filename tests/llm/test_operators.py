@@ -442,3 +442,24 @@ def test_pipeline(spark, sf):
         assert kept.columns == docs.columns, name
     packed = corpus_pipeline.run(spark, sf)
     assert packed.select("doc_id").distinct().count() == kept.count()
+
+
+def test_pipeline_stages_on_edge_rows(spark, edge, nothing, sf):
+    """Nulls, empty texts, repeated rows and identifiers, clashing columns, empty tables."""
+    import corpus_pipeline
+
+    stages = dict(corpus_pipeline.STAGES)
+    twice = edge.unionByName(edge)
+    for name in ("exact_dedup", "simhash_near_dedup", "personal_data"):
+        assert stages[name](spark, nothing, sf).count() == 0
+        assert stages[name](spark, twice, sf).columns == edge.columns
+    kept = stages["simhash_near_dedup"](spark, twice, sf).collect()
+    prints = {(i, plain_fingerprint(t or "")) for i, t in EDGE}
+    whole = plain_components({p: p for _, p in prints})
+    assert len(kept) == len({whole[p] for _, p in prints})
+    ids = {}
+    for i, p in prints:
+        ids.setdefault(whole[p], []).append(i)
+    want = sorted(min((x for x in v if x is not None), default=-1) for v in ids.values())
+    assert sorted(-1 if r.doc_id is None else r.doc_id for r in kept) == want
+    assert stages["packing"](spark, nothing, sf).count() == 0
