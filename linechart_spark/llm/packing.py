@@ -202,7 +202,8 @@ def packed(docs: DataFrame, path: str, length: int = 2048) -> DataFrame:
     starts = placed.join(F.broadcast(base), "part").select("row", (F.col("base") + F.col("before")).alias("at"))
     cut = F.lit(length).cast("long")
     first, last = F.expr(f"at div {length}"), F.expr(f"(at + n - 1) div {length}")
-    pieces = rows.join(starts, "row").withColumn("sequence_id", F.explode(F.sequence(first, last)))
+    # one row per document on either side: no size bound, so never a broadcast
+    pieces = rows.join(starts.hint("merge"), "row").withColumn("sequence_id", F.explode(F.sequence(first, last)))
     begin = F.greatest(F.col("at"), F.col("sequence_id") * cut)
     end = F.least(F.col("at") + F.col("n"), (F.col("sequence_id") + 1) * cut)
     pieces = pieces.withColumns({"start": begin - F.col("at"), "length": end - begin, "offset": begin - F.col("sequence_id") * cut})

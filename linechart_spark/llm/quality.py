@@ -133,7 +133,7 @@ def fit(rows: list, hidden: int = 16, gate: int = 8, steps: int = 260, rate: flo
         return model
     bags = [passages(t) for _, t, _ in rows]
     starts = np.r_[0, np.cumsum([len(b) for b in bags])[:-1]].astype(int)
-    x = encode([q for b in bags for q in b])
+    x = np.vstack([encode([q for b in bags[i : i + 100] for q in b]) for i in range(0, len(bags), 100)])
     model.mean, model.spread = x.mean(0), x.std(0) + 1e-3
     x = (x - model.mean) / model.spread
     y = np.array([float(v) for *_, v in rows])
