@@ -6,6 +6,8 @@ otherwise), ``v`` a double.
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -74,6 +76,41 @@ def index_by(df: DataFrame, order: list[str], value: Column) -> DataFrame:
     return local.join(F.broadcast(before), "part").select(F.lit("all").alias("series_id"), (F.col("base") + F.col("pos")).alias("t"), "v")
 
 
+def _positions(batches):
+    """Position of each row among its series' rows of this partition (rows sorted)."""
+    last, count = None, 0
+    for batch in batches:
+        pdf = batch.to_pandas()
+        if not len(pdf):
+            continue
+        names = pdf["series_id"].to_numpy()
+        change = np.flatnonzero(np.r_[names[0] != last, names[1:] != names[:-1]])
+        start = np.zeros(len(pdf), np.int64)
+        start[change] = change
+        start = np.maximum.accumulate(start)
+        pos = np.arange(len(pdf)) - start
+        head = len(pdf) if not len(change) else (change[0] if change[0] else (change[1] if len(change) > 1 else len(pdf)))
+        if names[0] == last:
+            pos[:head] += count
+        last, count = names[-1], int(pos[-1]) + 1
+        yield pa.RecordBatch.from_pandas(pdf.assign(pos=pos), preserve_index=False)
+
+
+def positions(df: DataFrame) -> DataFrame:
+    """(series_id, t, v, i): place of every point in its series, from 0.
+
+    One range sort, written once; places inside partitions are shifted by the
+    counts of the series' earlier partitions, a small table.  No task holds a series.
+    """
+    placed = df.select("series_id", "t", "v").repartitionByRange("series_id", "t").sortWithinPartitions("series_id", "t", "v")
+    placed = placed.select("series_id", "t", "v", F.spark_partition_id().alias("part"))
+    local = stored(placed.mapInArrow(_positions, "series_id string, t bigint, v double, part int, pos bigint"))
+    counts = local.groupBy("series_id", "part").agg(F.count("*").alias("k"))
+    run = Window.partitionBy("series_id").orderBy("part").rowsBetween(Window.unboundedPreceding, 0)
+    base = counts.select("series_id", "part", (F.sum("k").over(run) - F.col("k")).alias("base"))
+    return local.join(base, ["series_id", "part"]).select("series_id", "t", "v", (F.col("base") + F.col("pos")).alias("i"))
+
+
 # ---------------------------------------------------------------- catalog on the given tables
 
 #: DuckDB text of each catalog series; columns series_id, t, v.

@@ -11,11 +11,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import geometry
-from ..operators import buckets, refine
+from ..operators import buckets, refine, series
 from ..sources.storage import stored
 
 PAGE_DDL = "series_id string, page_id bigint, pos bigint, t bigint, v double"
@@ -26,46 +26,12 @@ INDEX_DDL = (
 )
 
 
-def _positions(batches):
-    """Position of each row among its series' rows of this partition (rows sorted)."""
-    last, count = None, 0
-    for batch in batches:
-        pdf = batch.to_pandas()
-        if not len(pdf):
-            continue
-        names = pdf["series_id"].to_numpy()
-        change = np.flatnonzero(np.r_[names[0] != last, names[1:] != names[:-1]])
-        start = np.zeros(len(pdf), np.int64)
-        start[change] = change
-        start = np.maximum.accumulate(start)
-        pos = np.arange(len(pdf)) - start
-        head = len(pdf) if not len(change) else (change[0] if change[0] else (change[1] if len(change) > 1 else len(pdf)))
-        if names[0] == last:
-            pos[:head] += count
-        last, count = names[-1], int(pos[-1]) + 1
-        import pyarrow as pa
-
-        yield pa.RecordBatch.from_pandas(pdf.assign(pos=pos), preserve_index=False)
-
-
 def cut_pages(df: DataFrame, c: int) -> DataFrame:
-    """PAGE rows: page number and place in the page of every point.
-
-    Positions inside range partitions are shifted by the counts of the series'
-    earlier partitions, a small table of (series, partition) counts.
-    """
+    """PAGE rows: page number and place in the page of every point."""
     if c < 3:
         raise ValueError("c must be 3 or more")
-    placed = df.select("series_id", "t", "v").repartitionByRange("series_id", "t").sortWithinPartitions("series_id", "t", "v")
-    placed = placed.select("series_id", "t", "v", F.spark_partition_id().alias("part"))
-    local = stored(placed.mapInArrow(_positions, "series_id string, t bigint, v double, part int, pos bigint"))
-    counts = local.groupBy("series_id", "part").agg(F.count("*").alias("k"))
-    run = Window.partitionBy("series_id").orderBy("part").rowsBetween(Window.unboundedPreceding, 0)
-    base = counts.select("series_id", "part", (F.sum("k").over(run) - F.col("k")).alias("base"))
-    i = F.col("base") + F.col("pos")
-    return local.join(base, ["series_id", "part"]).select(
-        "series_id", F.call_function("div", i, F.lit(c).cast("long")).alias("page_id"), (i % c).alias("pos"), "t", "v"
-    )
+    i = F.col("i")
+    return series.positions(df).select("series_id", F.call_function("div", i, F.lit(c).cast("long")).alias("page_id"), (i % c).alias("pos"), "t", "v")
 
 
 def to_bitmap(index: np.ndarray, n: int) -> bytes:
