@@ -243,11 +243,12 @@ def personal_data(docs: DataFrame) -> DataFrame:
 def redacted(docs: DataFrame) -> DataFrame:
     """``docs`` with every span replaced by its kind in brackets; null texts stay null.
 
-    ``n_chars``, where present, is counted anew.
+    ``n_chars``, where present, is counted anew.  The rows are written once with
+    their proposals: reading them again costs far less than a second scan.
     """
     names = docs.columns
-    text = text_of(docs)
-    patterns = accepted(_counts(docs.select(proposals(text).alias("found"))))
+    marked = stored(docs.withColumn("__found", proposals(text_of(docs))))
+    patterns = accepted(_counts(marked.select(F.col("__found").alias("found"))))
     base, free = _kept(F.col("__found"), patterns)
     spans = F.array_sort(F.transform(F.concat(base, free), lambda f: F.struct(f["start"].alias("start"), f["end"].alias("end"), f["kind"].alias("kind"))))
     start = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<string>").alias("out"))
@@ -261,7 +262,7 @@ def redacted(docs: DataFrame) -> DataFrame:
         )
 
     rest = lambda acc: F.concat(F.array_join(acc["out"], ""), F.substring(F.col("__text"), (acc["at"] + 1).cast("int"), F.length("__text")))
-    marked = docs.withColumn("__text", text).withColumn("__found", proposals(F.col("__text")))
+    marked = marked.withColumn("__text", text_of(marked))
     clean = F.when(F.size("__spans") == 0, F.col("__text")).otherwise(F.aggregate("__spans", start, step, rest))
     marked = marked.withColumn("__spans", spans).withColumn("__clean", clean)
     out = {"text": F.when(marked["text"].isNotNull(), F.col("__clean"))}
