@@ -52,6 +52,8 @@ class WordTokenizer:
         self.memo: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
         size = self.tool.get_vocab_size()
+        if size > 1 << 16:
+            raise ValueError("ids are kept as 16-bit numbers: the vocabulary may hold 65,536 at most")
         self.closes = np.array([(self.tool.id_to_token(i) or "").endswith("</w>") for i in range(size)])
 
     def _learn(self, parts: list[str]) -> None:
@@ -147,7 +149,7 @@ def _tools(path: str) -> tuple:
 
 
 def tokenised(docs: DataFrame, path: str) -> DataFrame:
-    """(doc_id, n, key, ids): ids as little-endian unsigned 32-bit numbers, closing id included."""
+    """(doc_id, n, key, ids): ids as little-endian unsigned 16-bit numbers, closing id included."""
 
     def run(batches):
         tool, tables = _tools(path)
@@ -156,9 +158,9 @@ def tokenised(docs: DataFrame, path: str) -> DataFrame:
             for some, part in sliced(ids, texts, 4_000_000):
                 found = tool.ids(part)
                 keys = curve_keys(found, tables)
-                raw = [np.append(x, CLOSING).astype("<u4").tobytes() for x in found]
+                raw = [np.append(x, CLOSING).astype("<u2").tobytes() for x in found]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(some, pa.int64()), pa.array([len(r) // 4 for r in raw], pa.int64()),
+                    [pa.array(some, pa.int64()), pa.array([len(r) // 2 for r in raw], pa.int64()),
                      pa.array(keys, pa.int64()), pa.array(raw, pa.binary())],
                     names=["doc_id", "n", "key", "ids"],
                 )
@@ -180,9 +182,31 @@ def _offsets(batches):
         )
 
 
+def widened(ids: pa.Array) -> pa.Array:
+    """Binary values of 16-bit ids as such of 32-bit ids, a whole array at once."""
+    if not len(ids):
+        return pa.array([], pa.binary())
+    ids = ids.cast(pa.large_binary())
+    _, places, data = ids.buffers()
+    bounds = np.frombuffer(places, np.int64)[ids.offset : ids.offset + len(ids) + 1]
+    held = np.frombuffer(data, "<u2", (bounds[-1] - bounds[0]) // 2, bounds[0]).astype("<u4")
+    ends = ((bounds - bounds[0]) * 2).astype(np.int32)
+    return pa.Array.from_buffers(pa.binary(), len(ids), [None, pa.py_buffer(ends), pa.py_buffer(held)])
+
+
+def _widen(batches):
+    for batch in batches:
+        columns = {name: batch.column(i) for i, name in enumerate(batch.schema.names)}
+        columns["ids"] = widened(columns["ids"])
+        yield pa.RecordBatch.from_arrays(list(columns.values()), names=list(columns))
+
+
 def packed(docs: DataFrame, path: str, length: int = 2048) -> DataFrame:
     """(doc_id, start, length, ids, doc_tokens, sequence_id, offset), a row per piece.
 
+    ``ids`` of a piece are little-endian unsigned 32-bit numbers; up to the last
+    step they are stored and shuffled as 16-bit ones.
+
     The tokens are written once; only (row, key, count) takes part in the range
     sort, whose partition totals (one number a partition) give every document
     its place in the run of all tokens.
@@ -207,8 +231,11 @@ def packed(docs: DataFrame, path: str, length: int = 2048) -> DataFrame:
     begin = F.greatest(F.col("at"), F.col("sequence_id") * cut)
     end = F.least(F.col("at") + F.col("n"), (F.col("sequence_id") + 1) * cut)
     pieces = pieces.withColumns({"start": begin - F.col("at"), "length": end - begin, "offset": begin - F.col("sequence_id") * cut})
-    return pieces.select(
+    cuts = pieces.select(
         "doc_id", "start", "length",
-        F.expr("substring(ids, cast(start * 4 + 1 as int), cast(length * 4 as int))").alias("ids"),
+        F.expr("substring(ids, cast(start * 2 + 1 as int), cast(length * 2 as int))").alias("ids"),
         F.col("n").alias("doc_tokens"), "sequence_id", "offset",
     )
+    return cuts.mapInArrow(
+        _widen, "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long"
+    )

@@ -6,6 +6,7 @@ import struct
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pandas as pd
 from linechart_spark import _tokenizer_assets
 import pytest
@@ -162,6 +163,16 @@ def test_packing_matches_tokenizer(spark, sf, texts):
     assert sum(sum(n for _, n in p) < 2048 for p in seqs.values()) <= 1
 
 
+def test_widened_ids():
+    parts = [b"", struct.pack("<3H", 1, 65535, 7), b"", struct.pack("<1H", 300)]
+    want = [b"", struct.pack("<3I", 1, 65535, 7), b"", struct.pack("<1I", 300)]
+    for kind in (pa.binary(), pa.large_binary()):
+        values = pa.array(parts, kind)
+        assert packing.widened(values).to_pylist() == want
+        assert packing.widened(values[1:3]).to_pylist() == want[1:3]
+        assert packing.widened(values[:0]).to_pylist() == []
+
+
 def test_packing_edges(edge, nothing):
     path = _tokenizer_assets.path("word_bpe_49k.json")
     rows = packing.packed(edge, path).collect()
