@@ -12,7 +12,7 @@ from linechart_spark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from linechart_spark.llm import exact_dedup, packing, pii, quality, simhash
+from linechart_spark.llm import exact_dedup, packing, pii, quality, shingle_dedup
 from linechart_spark.llm.common import stored, table, text_of
 
 
@@ -28,8 +28,8 @@ def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of linked fingerprints: the smallest identifier."""
-    return simhash.representatives(docs)
+    """One document of each group of texts linked by shingle similarity: the smallest identifier."""
+    return shingle_dedup.representatives(docs)
 
 
 def mask_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -53,7 +53,7 @@ STAGES = [
     ("packing", pack_sequences),
 ]
 
-#: Learnt scores, fingerprint components and token ids are beyond SQL.
+#: Learnt scores, components of near copies and token ids are beyond SQL.
 ORACLE_SQL = None
 
 
