@@ -1,9 +1,10 @@
 """License scans with a trained paragraph classifier.
 
-A sparse softmax regression over word n-grams names the licence family of each
-paragraph; one class stands for text that is no known licence.  Its logits are
-calibrated by temperature, and a family counts only where the best template of
-that family is also found in the paragraph.
+A template is looked for in every paragraph, that is the lines up to a blank one
+without their comment marks; a sparse softmax regression over word n-grams names
+the licence family of the stretch found, one class standing for text that is no
+known licence.  Its logits are calibrated by temperature, and a family counts only
+where template and regression agree.  One paragraph may hold several families.
 
 Edge cases: null counts as empty; an empty text has no licence; very long
 paragraphs are read in overlapping windows; repeated rows are each reported; an
@@ -91,20 +92,89 @@ def grams(words: list[str], anchors: set[str], most: int = 3):
                 yield " ".join(part)
 
 
-def contained(paragraph: list[str], template: list[str]) -> float:
-    """Share of the template's ordered words found in order in the best stretch of the paragraph."""
-    best, m = 0.0, len(template)
-    here = set(template)
-    spots = [i for i, w in enumerate(paragraph) if w == template[0] or w == template[min(1, m - 1)]] or ([0] if here & set(paragraph) else [])
-    for at in spots[:64]:
-        part = paragraph[max(0, at - 1) : at + m + max(3, m // 4)]
-        row = [0] * (m + 1)
-        for w in part:
-            diagonal = 0
-            for j in range(1, m + 1):
-                diagonal, row[j] = row[j], (diagonal + 1 if w == template[j - 1] else max(row[j], row[j - 1]))
-        best = max(best, row[m] / m)
-    return best
+_MARK = re.compile(r"[ \t]*(?:(?://+!?|/\*+!?|\*+/|\*+|#+!?|;+|%+|--+|<!--|\"\"\"|'''|rem\b|dnl\b|>+|\|)[ \t]*)*", re.I)
+
+
+def paragraphs(text: str):
+    """(words, spans, lines) of every stretch up to a blank line: words without comment marks, where they stand, the lines they are on."""
+    words, spans, lines, at = [], [], [], 0
+    for line in text.split("\n"):
+        begin = _MARK.match(line).end()
+        low = line.lower() if line.isascii() else low_of(line)
+        found = [(m.group(), m.span()) for m in _WORD.finditer(low, begin)]
+        if not found and not line[begin:].strip(" \t\r*/#-"):
+            if words:
+                yield words, spans, lines
+            words, spans, lines = [], [], []
+        for w, (a, b) in found:
+            words.append(w)
+            spans.append((at + a, at + b))
+            lines.append((at, at + len(line)))
+        at += len(line) + 1
+    if words:
+        yield words, spans, lines
+
+
+def low_of(line: str) -> str:
+    """Lower case of the same length."""
+    return "".join(c if len(x := c.lower()) != 1 else x for c in line)
+
+
+def aligned(words: list[str], template: list[str]) -> list[int]:
+    """Places of the longest run of template words in order, a longest common subsequence."""
+    n, m = len(words), len(template)
+    best = [[0] * (m + 1) for _ in range(n + 1)]
+    for i in range(n - 1, -1, -1):
+        row, below, w = best[i], best[i + 1], words[i]
+        for j in range(m - 1, -1, -1):
+            row[j] = below[j + 1] + 1 if w == template[j] else max(below[j], row[j + 1])
+    out, i, j = [], 0, 0
+    while i < n and j < m:
+        if words[i] == template[j]:
+            out.append(i)
+            i, j = i + 1, j + 1
+        elif best[i + 1][j] >= best[i][j + 1]:
+            i += 1
+        else:
+            j += 1
+    return out
+
+
+def stretches(words: list[str], template: list[str], share: float):
+    """(places, share found): stretches that hold at least ``share`` of the template's words in order.
+
+    Of the template's words so many may be missing, so a stretch can only begin at
+    one of its first words; every such place is looked at.
+    """
+    m = len(template)
+    here = set(words)
+    if sum(w in here for w in template) < share * m:
+        return
+    first = set(template[: int(m - share * m) + 1])
+    at = 0
+    while at < len(words):
+        if words[at] in first:
+            part = words[at : at + m + max(3, m // 4)]
+            held = set(part)
+            if sum(w in held for w in template) >= share * m:
+                found = aligned(part, template)
+                if len(found) >= share * m:
+                    # a later start may hold more of it
+                    for later in range(at + 1, at + found[-1] + 1):
+                        if words[later] in first:
+                            other = aligned(words[later : later + m + max(3, m // 4)], template)
+                            if len(other) > len(found):
+                                at, found = later, other
+                    places = [at + i for i in found]
+                    yield places, len(found) / m
+                    at = places[-1] + 1
+                    continue
+        at += 1
+
+
+def contained(paragraph: list[str], template: list[str], share: float = 0.5) -> float:
+    """Share of the template's ordered words found in order in the best stretch; 0 below ``share``."""
+    return max((x for _, x in stretches(paragraph, template, share)), default=0.0)
 
 
 @dataclass
@@ -124,19 +194,39 @@ class LicenseModel:
         e = np.exp(logits - logits.max())
         return e / e.sum()
 
-    def paragraph(self, words: list[str]) -> tuple[str, float]:
-        """(family, confidence); unknown unless classifier and template agree."""
-        if self.anchors.isdisjoint(words):
-            return UNKNOWN, 1.0
-        p = self.probabilities(words)
-        for k in np.argsort(-p)[:3]:
-            name = self.families[k]
-            if name == UNKNOWN or p[k] < self.accept / 2:
-                break
-            match = max(contained(words, words_of(t)) for t in TEMPLATES[name])
-            if match >= self.confirm and (p[k] >= self.accept or match >= 0.99):
-                return name, float(p[k])
-        return UNKNOWN, float(p[self.families.index(UNKNOWN)])
+    def notices(self, words: list[str]) -> list[tuple[list[int], str, float]]:
+        """(places of matched words, family, confidence): every notice classifier and template agree on.
+
+        The words of a stretch decide; where two notices interleave, the matched
+        words alone do, if one of them stands in no other family's templates.
+        """
+        found, here = [], set(words)
+        if self.anchors.isdisjoint(here):
+            return found
+        for name, template, keys in _PLAIN:
+            if sum(w in here for w in template) < self.confirm * len(template):
+                continue
+            k = self.families.index(name)
+            for places, match in stretches(words, template, self.confirm):
+                p = self.probabilities(words[places[0] : places[-1] + 1])[k]
+                if not (p >= self.accept or (match >= 0.99 and p >= self.accept / 2)):
+                    mine = [words[i] for i in places]
+                    p = self.probabilities(mine)[k] if not keys.isdisjoint(mine) else 0.0
+                    if p < self.accept:
+                        continue
+                found.append((places, name, float(p)))
+        # a notice whose words all belong to a longer one of another family is none of its own
+        sets = [set(f[0]) for f in found]
+        keep = [not any(a < b and f[1] != g[1] for b, g in zip(sets, found)) for a, f in zip(sets, found)]
+        return [f for f, k in zip(found, keep) if k]
+
+
+_TOLD = {name: {w for t in ts for w in words_of(t)} for name, ts in TEMPLATES.items()}
+#: (family, template's words, words of it in no other family's templates)
+_PLAIN = [
+    (name, words_of(t), set(words_of(t)) - set().union(*(v for k, v in _TOLD.items() if k != name)))
+    for name, ts in TEMPLATES.items() for t in ts
+]
 
 
 def fit(background: list[str], seed: int = 4, rounds: int = 300) -> LicenseModel:
@@ -213,29 +303,20 @@ def background(docs: DataFrame, most: int = BACKGROUND_DOCS, chars: int = 4000)
 
 
 def find(model: LicenseModel, text: str) -> list[tuple[int, int, str, float]]:
-    """(start, end, family, confidence) of licence paragraphs, in characters."""
-    out, at = [], 0
-    anchors = model.anchors
-    for line in text.split("\n"):
-        low = line.lower()
-        words = _WORD.findall(low)
-        if not anchors.isdisjoint(words):
-            if len(words) <= WINDOW:
-                name, p = model.paragraph(words)
-                if name != UNKNOWN:
-                    out.append((at, at + len(line), name, p))
-            else:
-                spots = [m.span() for m in _WORD.finditer(low)]
-                for s in range(0, max(1, len(words) - WINDOW + STEP), STEP):
-                    name, p = model.paragraph(words[s : s + WINDOW])
-                    if name != UNKNOWN:
-                        a, b = at + spots[s][0], at + spots[min(s + WINDOW, len(spots)) - 1][1]
-                        if out and out[-1][2] == name and out[-1][1] >= a:
-                            out[-1] = (out[-1][0], b, name, max(p, out[-1][3]))
-                        else:
-                            out.append((a, b, name, p))
-        at += len(line) + 1
-    return out
+    """(start, end, family, confidence) of licence notices, in characters, as whole lines."""
+    seen = []
+    for words, _, lines in paragraphs(text):
+        for s in range(0, max(1, len(words) - WINDOW + STEP), STEP):
+            for places, name, p in model.notices(words[s : s + WINDOW]):
+                seen.append((lines[s + places[0]][0], lines[s + places[-1]][1], name, p))
+    out: dict[str, list] = {}
+    for a, b, name, p in sorted(seen):
+        mine = out.setdefault(name, [])
+        if mine and mine[-1][1] >= a:
+            mine[-1] = (mine[-1][0], max(b, mine[-1][1]), name, max(p, mine[-1][3]))
+        else:
+            mine.append((a, b, name, p))
+    return sorted(x for v in out.values() for x in v)
 
 
 def licenses(docs: DataFrame, model: LicenseModel) -> DataFrame:
