@@ -76,6 +76,7 @@ TEMPLATES = {
     "unlicense": ["This is free and unencumbered software released into the public domain."],
     "proprietary": ["All rights reserved. Unauthorized copying of this file, via any medium is strictly prohibited. Proprietary and confidential."],
 }
+_BLANK = re.compile(r"\n[ \t\r]*\n")
 _WORD = re.compile(r"[a-z0-9]+(?:[.-][a-z0-9]+)*")
 
 
@@ -229,20 +230,35 @@ _PLAIN = [
 ]
 
 
+def ordinary_lines(paragraph: str, templates: list[list[str]], share: float = 0.6) -> list[list[str]]:
+    """Words of every line of a background paragraph that no template touches."""
+    out = []
+    for words, _, lines in paragraphs(paragraph):
+        taken = set()
+        for t in templates:
+            for places, _ in stretches(words, t, share):
+                taken.update(lines[places[0] : places[-1] + 1])
+        held: dict[tuple, list[str]] = {}
+        for w, line in zip(words, lines):
+            if line not in taken:
+                held.setdefault(line, []).append(w)
+        out += held.values()
+    return out
+
+
 def fit(background: list[str], seed: int = 4, rounds: int = 300) -> LicenseModel:
     """Fit on templates, changed at random, and paragraphs of ordinary text."""
     rng = np.random.default_rng(seed)
     families = [*TEMPLATES, UNKNOWN]
-    plain = [words_of(p) for p in background]
+    whole = [words_of(t) for ts in TEMPLATES.values() for t in ts]
+    clean = [w for p in background for w in ordinary_lines(p, whole)]
     common: dict[str, int] = {}
-    for words in plain:
+    for words in clean:
         for w in set(words):
             common[w] = common.get(w, 0) + 1
-    often = {w for w, n in common.items() if n > 0.02 * max(1, len(plain))}
+    often = {w for w, n in common.items() if n > 0.02 * max(1, len(clean))}
     short = {w for t in TEMPLATES.values() for x in t for w in words_of(x) if len(w) < 3 and w not in ("cc", "by", "nc", "sa")}
     anchors = {w for t in TEMPLATES.values() for x in t for w in words_of(x)} - (often - {"license", "licensed"}) - short
-    whole = [words_of(t) for ts in TEMPLATES.values() for t in ts]
-    clean = [w for w in plain if anchors.isdisjoint(w) or max(contained(w, t) for t in whole) < 0.6]
     filler = [w for words in clean[:400] for w in words] or ["text"]
     samples, target = [], []
     for k, name in enumerate(TEMPLATES):
@@ -299,7 +315,7 @@ def background(docs: DataFrame, most: int = BACKGROUND_DOCS, chars: int = 4000)
     """Paragraphs from at most ``most`` documents, chosen by a hash of the identifier."""
     slim = docs.select(docs["doc_id"].cast("long").alias("doc_id"), F.substring(text_of(docs), 1, chars).alias("text"))
     rows = least_hashes(slim, most, 17).collect()
-    return [p for r in sorted(rows, key=lambda r: (r.doc_id is None, r.doc_id or 0, r.text)) for p in r.text.split("\n") if p.strip()]
+    return [p for r in sorted(rows, key=lambda r: (r.doc_id is None, r.doc_id or 0, r.text)) for p in _BLANK.split(r.text) if p.strip()]
 
 
 def find(model: LicenseModel, text: str) -> list[tuple[int, int, str, float]]:

@@ -22,3 +22,20 @@ def test_every_template_is_found_when_wrapped(model, mark):
             found = licenses.find(model, text)
             assert [x[2] for x in found] == [name], (t, found)
             assert text[found[0][0] : found[0][1]].split("\n")[0].endswith(textwrap.wrap(t, 72)[0])
+
+
+@pytest.mark.parametrize("wrapped", [False, True])
+def test_a_notice_in_a_third_of_all_rows_is_still_found(spark, wrapped):
+    """The commonest notice of a source does not take its own words out of the anchors."""
+    prose = [f"line {i} of row number {i} tells of river {i} and stone" for i in range(9)]
+    for notice in (
+        "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction",
+        "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met",
+        "SPDX-License-Identifier: MIT",
+        "This is free and unencumbered software released into the public domain.",
+    ):
+        text = "\n".join(textwrap.wrap(notice, 72)) if wrapped else notice
+        rows = [(i, "\n".join(prose[:5] + ["", text, ""] * (i % 3 == 0) + prose[5:])) for i in range(90)]
+        docs = spark.createDataFrame(rows, "doc_id long, text string")
+        fitted = licenses.fit(licenses.background(docs))
+        assert [i for i, t in rows if licenses.find(fitted, t)] == list(range(0, 90, 3)), notice
