@@ -75,7 +75,10 @@ TEMPLATES = {
     "cc0": ["To the extent possible under law, the author has dedicated all copyright to the public domain worldwide under CC0 1.0 Universal."],
     "unlicense": ["This is free and unencumbered software released into the public domain."],
     "proprietary": ["All rights reserved. Unauthorized copying of this file, via any medium is strictly prohibited. Proprietary and confidential."],
+    "rights-reserved": ["All rights reserved."],
 }
+#: A claim of rights names no licence: it is counted and has a span, but is not in ``families``.
+CLAIMS = {"rights-reserved"}
 _BLANK = re.compile(r"\n[ \t\r]*\n")
 _WORD = re.compile(r"[a-z0-9]+(?:[.-][a-z0-9]+)*")
 
@@ -336,7 +339,7 @@ def find(model: LicenseModel, text: str) -> list[tuple[int, int, str, float]]:
 
 
 def licenses(docs: DataFrame, model: LicenseModel) -> DataFrame:
-    """(doc_id, n_paragraphs, families, spans): licence paragraphs of every whole text."""
+    """(doc_id, n_paragraphs, families, spans): licence notices of every whole text, claims of rights in spans only."""
 
     def run(batches):
         for batch in batches:
@@ -345,7 +348,7 @@ def licenses(docs: DataFrame, model: LicenseModel) -> DataFrame:
                 found = [find(model, t) for t in part]
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(some, pa.int64()), pa.array([len(f) for f in found], pa.int64()),
-                     pa.array([",".join(sorted({x[2] for x in f})) for f in found], pa.string()),
+                     pa.array([",".join(sorted({x[2] for x in f} - CLAIMS)) for f in found], pa.string()),
                      pa.array([",".join(f"{k}:{a}:{b}" for a, b, k, _ in f) for f in found], pa.string())],
                     names=["doc_id", "n_paragraphs", "families", "spans"],
                 )

@@ -39,3 +39,19 @@ def test_a_notice_in_a_third_of_all_rows_is_still_found(spark, wrapped):
         docs = spark.createDataFrame(rows, "doc_id long, text string")
         fitted = licenses.fit(licenses.background(docs))
         assert [i for i, t in rows if licenses.find(fitted, t)] == list(range(0, 90, 3)), notice
+
+
+def test_the_short_rights_notice_has_a_span(spark, model):
+    rows = [(1, "first line\nAll rights reserved.\nlast line"), (2, "Copyright 2020 A. Body. All rights reserved.\n"), (3, "all of it")]
+    got = {r.doc_id: r for r in licenses.licenses(spark.createDataFrame(rows, "doc_id long, text string"), model).collect()}
+    assert got[1].spans == "rights-reserved:11:31" and got[1].n_paragraphs == 1 and got[1].families == ""
+    assert got[2].spans == "rights-reserved:0:44" and got[3].spans == ""
+
+
+def test_every_planted_rights_line_has_a_span(spark, sf):
+    from linechart_spark.llm import queries
+
+    texts = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    want = {i for i, t in texts.items() if "All rights reserved." in t.split("\n")}
+    got = {r.doc_id for r in queries.op1_license_scan(spark, sf).collect() if "rights-reserved" in r.spans}
+    assert got == want and want
