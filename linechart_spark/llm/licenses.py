@@ -23,8 +23,8 @@ from pyspark.sql import functions as F
 
 from .common import least_hashes, sliced, text_of
 
-#: Background paragraphs for the unknown class, at most, from this many documents.
-BACKGROUND_DOCS = 1500
+#: Background of the unknown class: documents, their paragraphs, and lines of these, at most.
+BACKGROUND_DOCS, BACKGROUND_PARAGRAPHS, BACKGROUND_LINES = 1500, 6000, 1500
 WINDOW, STEP = 160, 100
 UNKNOWN = "unknown"
 #: Short public notices of common licence families.
@@ -262,7 +262,8 @@ def fit(background: list[str], seed: int = 4, rounds: int = 300) -> LicenseModel
     often = {w for w, n in common.items() if n > 0.02 * max(1, len(clean))}
     short = {w for t in TEMPLATES.values() for x in t for w in words_of(x) if len(w) < 3 and w not in ("cc", "by", "nc", "sa")}
     anchors = {w for t in TEMPLATES.values() for x in t for w in words_of(x)} - (often - {"license", "licensed"}) - short
-    filler = [w for words in clean[:400] for w in words] or ["text"]
+    chosen = [clean[i] for i in rng.permutation(len(clean))[:BACKGROUND_LINES]]
+    filler = [w for words in chosen[:400] for w in words] or ["text"]
     samples, target = [], []
     for k, name in enumerate(TEMPLATES):
         for t in TEMPLATES[name]:
@@ -273,7 +274,7 @@ def fit(background: list[str], seed: int = 4, rounds: int = 300) -> LicenseModel
                 samples.append(pad + kept)
                 target.append(k)
     vocabulary = list(set().union(*(set(w) for w in whole)))
-    for words in clean[:1500]:
+    for words in chosen:
         samples.append(words)
         target.append(len(families) - 1)
     for _ in range(400):  # licence words out of order and out of context are no licence
@@ -314,11 +315,13 @@ def fit(background: list[str], seed: int = 4, rounds: int = 300) -> LicenseModel
     return LicenseModel(families, anchors, index, w, b, heat)
 
 
-def background(docs: DataFrame, most: int = BACKGROUND_DOCS, chars: int = 4000) -> list[str]:
-    """Paragraphs from at most ``most`` documents, chosen by a hash of the identifier."""
-    slim = docs.select(docs["doc_id"].cast("long").alias("doc_id"), F.substring(text_of(docs), 1, chars).alias("text"))
-    rows = least_hashes(slim, most, 17).collect()
-    return [p for r in sorted(rows, key=lambda r: (r.doc_id is None, r.doc_id or 0, r.text)) for p in _BLANK.split(r.text) if p.strip()]
+def background(docs: DataFrame, most: int = BACKGROUND_DOCS, kept: int = BACKGROUND_PARAGRAPHS) -> list[str]:
+    """At most ``kept`` paragraphs of at most ``most`` whole documents, both chosen by a hash."""
+    slim = docs.select(docs["doc_id"].cast("long").alias("doc_id"), text_of(docs).alias("text"))
+    sample = least_hashes(slim, most, 17)
+    parts = sample.select("doc_id", F.posexplode(F.split("text", _BLANK.pattern)).alias("at", "part")).where(F.trim("part") != "")
+    rows = parts.orderBy(F.xxhash64(F.lit(19), "doc_id", "at", "part"), "doc_id", "at", "part").limit(kept).collect()
+    return [r.part for r in rows]
 
 
 def find(model: LicenseModel, text: str) -> list[tuple[int, int, str, float]]:

@@ -55,3 +55,13 @@ def test_every_planted_rights_line_has_a_span(spark, sf):
     want = {i for i, t in texts.items() if "All rights reserved." in t.split("\n")}
     got = {r.doc_id for r in queries.op1_license_scan(spark, sf).collect() if "rights-reserved" in r.spans}
     assert got == want and want
+
+
+def test_background_reads_whole_texts_of_all_sources(spark, monkeypatch):
+    """Neither the end of a long text nor the source with the larger identifiers is left out."""
+    rows = [(i, ("early " * 900 + "\n\n" + "late words here\n\n" * 3) if i < 300 else "other source\n" * 9) for i in range(600)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    found = licenses.background(docs)
+    assert sum(p.startswith("late") for p in found) == 900
+    few = licenses.background(docs, kept=100)
+    assert len(few) == 100 and {p.split()[0] for p in few} == {"early", "late", "other"}
