@@ -65,3 +65,15 @@ def test_background_reads_whole_texts_of_all_sources(spark, monkeypatch):
     assert sum(p.startswith("late") for p in found) == 900
     few = licenses.background(docs, kept=100)
     assert len(few) == 100 and {p.split()[0] for p in few} == {"early", "late", "other"}
+
+
+def test_a_notice_inside_a_paragraph_with_changed_first_words(model):
+    """First words cut or changed, more than 64 false starts before it, two families in one line."""
+    bsd = licenses.TEMPLATES["bsd"][0].replace("Redistribution and use", "Copying or use")
+    mit = licenses.TEMPLATES["mit"][2].replace("Permission is", "Rights are")
+    for name, t in (("bsd", bsd), ("mit", mit)):
+        assert name in {x[2] for x in licenses.find(model, "some words that come before it " * 3 + t + " and more after it")}, t
+    far = "permission is " * 70 + licenses.TEMPLATES["mit"][2]
+    assert {x[2] for x in licenses.find(model, far)} == {"mit"}
+    for line in ("SPDX-License-Identifier: MIT OR Apache-2.0", "Licensed under the MIT license or the Apache License, Version 2.0."):
+        assert {x[2] for x in licenses.find(model, line)} == {"mit", "apache-2.0"}, line
