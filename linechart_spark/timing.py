@@ -1,4 +1,4 @@
-"""Latency sweeps: ``python -m linechart_spark.timing SF_DIR [n|m|levels|concurrent]``.
+"""Latency sweeps: ``python -m linechart_spark.timing SF_DIR [n|m|share|concurrent]``.
 
 Prints one line per measurement.  Times depend on the machine; the counters of
 ``plans.ablation`` do not.

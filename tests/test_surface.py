@@ -142,3 +142,9 @@ def test_other_modules_do_not_need_the_corpus_package():
         if "llm" not in p.parts:
             assert "llm" not in p.read_text(), p
     assert uuid is not None and F is not None
+
+
+def test_timing_offers_only_the_sweeps_it_has():
+    from linechart_spark import timing
+
+    assert "levels" not in timing.__doc__.split("\n")[0] and "share" in timing.__doc__.split("\n")[0]
