@@ -19,16 +19,22 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The cluster's checkpoint folder; a temporary one only where none is set."""
+    """The cluster's checkpoint folder; on one machine, where none is set, a temporary one."""
     context = spark.sparkContext
     found = context.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not context.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir names no folder that driver and executors share")
         found = tempfile.mkdtemp(prefix="linechart-checkpoint-")
     if not context.getCheckpointDir():
         context.setCheckpointDir(found)
     return spark.conf.get("spark.checkpoint.dir", None) or found
 
 
+#: Tables written by ``stored`` and not yet deleted.
+_WRITTEN: list[str] = []
+
+
 def stored(df: DataFrame) -> DataFrame:
     """Write ``df`` once to the shared folder and read it back.
 
@@ -37,11 +43,62 @@ def stored(df: DataFrame) -> DataFrame:
     """
     spark = df.sparkSession
     path = f"{shared_folder(spark).rstrip('/')}/stored-{uuid.uuid4().hex}"
+    _WRITTEN.append(path)
     schema = df.schema
     df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(schema).parquet(path)
 
 
+def written() -> set[str]:
+    """Tables of ``stored`` that are still there, for ``release``."""
+    return set(_WRITTEN)
+
+
+def release(spark: SparkSession, paths: set[str]) -> None:
+    """Delete tables of ``stored`` that no frame in use reads any more."""
+    for path in paths & set(_WRITTEN):
+        target = spark._jvm.org.apache.hadoop.fs.Path(path)
+        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+        _WRITTEN.remove(path)
+
+
+#: Rows and bytes under one key that never count as hot.
+LEAST_ROWS, LEAST_BYTES = 64, 4 << 20
+
+
+def hot_shares(rows: DataFrame, keys: list[str], size: str | None = None) -> DataFrame | None:
+    """(*keys, shares): keys that hold more than 1 / (2 P) of the rows or of the bytes, for P shuffle partitions.
+
+    There are fewer than 4 P of them, whatever the data, so the table may be
+    broadcast.  ``shares`` says into how many parts such a key should be dealt.
+    None if no key is hot.  ``size`` names a column of bytes.
+    """
+    parts = 2 * max(1, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    sums = [F.count(F.lit(1)).alias("hot_rows"), (F.sum(size) if size else F.lit(0)).alias("hot_bytes")]
+    total = rows.agg(*sums).first()
+    most, heavy = max(LEAST_ROWS, total["hot_rows"] / parts), max(LEAST_BYTES, (total["hot_bytes"] or 0) / parts)
+    found = rows.groupBy(*keys).agg(*sums).where((F.col("hot_rows") > most) | (F.col("hot_bytes") > heavy))
+    shares = F.ceil(F.greatest(F.col("hot_rows") / most, F.col("hot_bytes") / heavy)).cast("int")
+    hot = stored(found.where("hot_rows > 1").select(*keys, shares.alias("shares")))
+    return None if hot.isEmpty() else hot
+
+
+def spread_join(left: DataFrame, right: DataFrame, keys: list[str], hot: DataFrame | None, how: str = "inner") -> DataFrame:
+    """``left`` joined with ``right``, which has few rows a key, where ``left`` may hold hot keys.
+
+    ``hot`` comes from ``hot_shares`` over some of the ``keys``: rows of a hot key
+    are dealt over its shares and the right side's row goes to every share.
+    """
+    if hot is None:
+        return left.join(right, keys, how)
+    some = [c for c in hot.columns if c != "shares"]
+    dealt = left.withColumn("hot_place", F.monotonically_increasing_id()).join(F.broadcast(hot), some, "left")
+    dealt = dealt.withColumn("hot_share", F.coalesce(F.pmod(F.xxhash64("hot_place"), F.col("shares")), F.lit(0)).cast("int")).drop("hot_place", "shares")
+    every = F.explode(F.sequence(F.lit(0), F.coalesce("shares", F.lit(1)) - 1))
+    copies = right.join(F.broadcast(hot), some, "left").withColumn("hot_share", every).drop("shares")
+    return dealt.join(copies, [*keys, "hot_share"], how).drop("hot_share")
+
+
 def text_of(df: DataFrame, column: str = "text") -> Column:
     return F.coalesce(df[column].cast("string"), F.lit(""))
 
@@ -64,38 +121,48 @@ def sliced(ids, texts, limit: int = KERNEL_CHARS):
 
 
 def least_hashes(df: DataFrame, most: int, seed: int) -> DataFrame:
-    """The ``most`` rows with the least hash of ``doc_id``, ties to the smaller one.
+    """The ``most`` rows with the least hash of all their columns, ties to the smaller row.
 
     A threshold on the hash, from the row count, leaves about three times that
     many rows before they are ordered, so what meets does not grow with the
-    number of tasks.
+    number of tasks; where repeated rows leave too few, all rows are ordered.
     """
-    mark = F.xxhash64(F.lit(seed), "doc_id")
+    mark = F.xxhash64(F.lit(seed), *df.columns)
     rows = df.count()
-    if rows > 6 * most:
-        df = df.where(mark < F.lit(int(-(2**63) + 2**64 * (3 * most / rows))).cast("long"))
-    return df.orderBy(mark, "doc_id").limit(most)
+    if rows > most:
+        near = df.where(mark < F.lit(int(-(2**63) + 2**64 * min(1 - 2**-30, 3 * most / rows))).cast("long"))
+        if near.limit(most).count() == most:
+            df = near
+    return df.orderBy(mark, *df.columns).limit(most)
+
 
+#: Characters of labelled texts a model is fitted on at most.
+SAMPLE_CHARS = 60_000_000
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, keep: Column, most: int, seed: int) -> list:
-    """At most ``most`` labelled texts, chosen by a hash of the identifier.
+
+def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, keep: Column, most: int, seed: int, chars: int = SAMPLE_CHARS) -> list:
+    """At most ``most`` labelled texts of ``chars`` characters in all, chosen by a hash of identifier and label.
 
     Only the chosen identifiers (at most ``most``, hence safe to broadcast) meet
-    the document table, so no text is shuffled.  ``keep`` filters the rows from
+    the document table, so no other text is shuffled.  Of rows that share an
+    identifier the least text stands for all.  ``keep`` filters the rows from
     which labels may be learnt and refers to column ``doc_id``.
     """
     spark = docs.sparkSession
     usable = (
         labels.where(F.col(label).isNotNull() & F.col("doc_id").isNotNull())
-        .select("doc_id", F.col(label).cast("int").alias("y"))
+        .select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("y"))
         .where(keep)
         .groupBy("doc_id").agg(F.max("y").alias("y"))
     )
-    picked = least_hashes(usable, most, seed)
-    chosen = spark.createDataFrame(picked.collect(), "doc_id long, y int")
-    rows = (
-        docs.select(docs["doc_id"].cast("long").alias("doc_id"), text_of(docs).alias("text"))
-        .join(F.broadcast(chosen), "doc_id")
-        .collect()
-    )
+    picked = [(r.doc_id, r.y, n) for n, r in enumerate(least_hashes(usable, most, seed).collect())]
+    chosen = spark.createDataFrame(picked, "doc_id long, y int, place int")
+    slim = docs.select(docs["doc_id"].cast("long").alias("doc_id"), text_of(docs).alias("text"))
+    found = stored(slim.join(F.broadcast(chosen), "doc_id").groupBy("doc_id", "y", "place").agg(F.min("text").alias("text")))
+    fits, held = [], 0
+    for r in found.select("place", F.length("text").alias("n")).orderBy("place").collect():
+        if held + r.n <= chars:
+            held += r.n
+            fits.append((r.place,))
+    rows = found.join(F.broadcast(spark.createDataFrame(fits, "place int")), "place").collect()
     return sorted(((r.doc_id, r.text, r.y) for r in rows), key=lambda r: (r[0], r[1]))

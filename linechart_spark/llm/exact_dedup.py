@@ -1,88 +1,115 @@
 """Exact duplicates by content sort, in DataFrame functions only.
 
-Sampled splitters over (leading characters, digest, salt) range-partition the
-texts, an external sort places equal texts next to one another, and the window
-over the sorted rows compares whole neighbouring texts.  The salt lets one text
-that fills a large share of the table spread over many partitions; what is left
-of a text in each salt meets again through its SHA-256 digest and length, as
-small rows.
+Sampled splitters over (leading characters, digest) range-partition the texts, an
+external sort by (leading characters, digest, whole text, identifier) places equal
+texts next to one another, and the window over the sorted rows closes a run where
+a whole text differs from its neighbour.  Equal texts share all splitter columns,
+so no run crosses the edge of a partition; the digest only keeps splitters small
+and spreads texts that begin alike, and never decides that two texts are equal.
+
+A text that holds more than its share of rows or of bytes is sorted in several
+shares, and one whole text of each share is compared in a second, small content
+sort.  The list of such texts is bounded: each holds more than 1 / (2 P) of the
+rows or the bytes, for P shuffle partitions, so there are fewer than 4 P.
 
 Edge cases: null counts as empty; rows that repeat in every column are told
 apart and one of them stays; null identifiers lose against any other; an empty
-table gives an empty result; extra columns are carried only by ``deduplicated``.
+table gives an empty result; extra columns, whatever their names, are carried
+only by ``deduplicated``.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import stored, text_of
+from .common import hot_shares, text_of
 
 #: Characters of a text in a splitter, so that a sample of splitters is small.
 PREFIX = 24
-#: Shares into which equal texts are dealt before they meet.
-SALTS = 64
+_KEYS = ["prefix", "digest"]
 
 
-def _sorted_runs(df: DataFrame, keep: str, extra: list) -> DataFrame:
-    """Runs of equal texts inside (content, salt), with the leader of each run."""
-    rows = df.select(
-        F.col("doc_id").alias("__id"), F.col("__text"), *extra,
-        F.substring("__text", 1, PREFIX).alias("__prefix"),
-        F.xxhash64("__text").alias("__digest"),
-        F.pmod(F.xxhash64(F.coalesce("doc_id", F.lit(0)), F.lit(3)), F.lit(SALTS)).cast("int").alias("__salt"),
-    )
-    placed = rows.repartitionByRange("__prefix", "__digest", "__salt")
-    run = Window.partitionBy("__prefix", "__digest", "__salt", "__text")
-    order = F.desc_nulls_last("__id") if keep == "largest" else F.asc_nulls_last("__id")
-    lead = F.max("__id") if keep == "largest" else F.min("__id")
-    return placed.withColumns(
-        {
-            "__first": F.row_number().over(run.orderBy(order)) == 1,
-            "__lead": lead.over(run),
-            "__rows": F.count(F.lit(1)).over(run),
-        }
-    ).withColumn("__sha", F.sha2(F.col("__text").cast("binary"), 256)).withColumn("__bytes", F.octet_length("__text"))
-
-
-def exact_groups(docs: DataFrame, keep: str = "smallest") -> DataFrame:
-    """(doc_id, keep_id, group_size, kept, text_sha256): one row per document."""
+def _runs(rows: DataFrame, keys: list[str], keep: str, text: Column | None = None) -> DataFrame:
+    """Rows sorted by content with ``lead`` (the identifier that stays), ``size`` and ``first`` of their run.
+
+    ``text`` rebuilds the whole text after the shuffle where rows carry it inside a struct.
+    """
+    placed = rows.repartitionByRange(*keys)
+    if text is not None:
+        placed = placed.withColumn("text", text)
+    run = Window.partitionBy(*keys, "text")
+    order = run.orderBy(F.desc_nulls_last("id") if keep == "largest" else F.asc_nulls_last("id"))
+    weight = F.sum("weight") if "weight" in rows.columns else F.count(F.lit(1))
+    return placed.withColumns({
+        "first": F.row_number().over(order) == 1, "lead": F.first("id").over(order), "size": weight.over(run).cast("long"),
+    })
+
+
+def _parts(rows: DataFrame) -> tuple[DataFrame, DataFrame | None]:
+    """Rows of ordinary texts, and those of hot texts with their share."""
+    hot = hot_shares(rows, _KEYS, "bytes")
+    if hot is None:
+        return rows.drop("bytes"), None
+    cold = rows.join(F.broadcast(hot), _KEYS, "left_anti")
+    dealt = rows.withColumn("place", F.monotonically_increasing_id()).join(F.broadcast(hot), _KEYS)
+    share = F.pmod(F.xxhash64("place"), F.col("shares")).cast("int")
+    return cold.drop("bytes"), dealt.withColumn("share", share).drop("place", "shares", "bytes")
+
+
+def _splitters(text: Column, digest: Callable[[Column], Column]) -> list[Column]:
+    return [F.substring(text, 1, PREFIX).alias("prefix"), digest(text).alias("digest"), F.octet_length(text).cast("long").alias("bytes")]
+
+
+def _check(keep: str) -> None:
     if keep not in ("smallest", "largest"):
         raise ValueError("keep is 'smallest' or 'largest'")
-    slim = docs.select(docs["doc_id"].alias("doc_id"), text_of(docs).alias("__text"))
-    runs = stored(
-        _sorted_runs(slim, keep, []).select("__id", "__first", "__lead", "__rows", "__sha", "__bytes", "__salt")
-    )
-    lead = F.max("__lead") if keep == "largest" else F.min("__lead")
-    # one row per text and salt; for texts without an identifier the least salt leads
-    groups = (
-        runs.where("__first").groupBy("__sha", "__bytes")
-        .agg(lead.alias("keep_id"), F.sum("__rows").alias("group_size"), F.min("__salt").alias("__nullsalt"))
-    )
-    out = runs.join(groups, ["__sha", "__bytes"])
-    return out.select(
-        F.col("__id").alias("doc_id"), "keep_id", F.col("group_size").cast("long").alias("group_size"),
-        (F.col("__first") & F.col("__id").eqNullSafe(F.col("keep_id"))).alias("kept"),
-        F.col("__sha").alias("text_sha256"),
-    )
 
 
-def deduplicated(docs: DataFrame, keep: str = "smallest") -> DataFrame:
-    """The rows of ``docs`` that stay, with all their columns.
+def exact_groups(
+    docs: DataFrame, keep: str = "smallest", id_col: str = "doc_id", normalise: Callable[[Column], Column] = lambda c: c,
+    digest: Callable[[Column], Column] = F.xxhash64,
+) -> DataFrame:
+    """(doc_id, keep_id, group_size, kept, text_sha256): one row per document.
 
-    Rows go by (identifier, content): of rows that share both, one stays.
+    ``normalise`` maps the text column to what is compared; ``digest`` spreads
+    texts with the same beginning and has no say in the result.
     """
-    dropped = exact_groups(docs, keep).where(~F.col("kept")).groupBy("doc_id", "text_sha256").agg(
-        F.max(~F.col("doc_id").eqNullSafe(F.col("keep_id"))).alias("__other")
+    _check(keep)
+    text = normalise(text_of(docs))
+    cold, hot = _parts(docs.select(docs[id_col].alias("id"), text.alias("text"), *_splitters(text, digest)))
+    sha = F.sha2(F.col("text").cast("binary"), 256).alias("text_sha256")
+    out = _runs(cold, _KEYS, keep).select(F.col("id").alias("doc_id"), F.col("lead").alias("keep_id"), F.col("size").alias("group_size"), F.col("first").alias("kept"), sha)
+    if hot is None:
+        return out
+    # a text's place among those of its share names it there, since digests may meet
+    place = Window.partitionBy(*_KEYS, "share").orderBy("text")
+    shares = _runs(hot, [*_KEYS, "share"], keep).withColumn("run", F.dense_rank().over(place))
+    heads = shares.where("first").select("id", "text", *_KEYS, "share", "run", F.col("size").alias("weight"))
+    merged = _runs(heads, _KEYS, keep).select(
+        *_KEYS, "share", "run", F.col("lead").alias("keep_id"), F.col("size").alias("group_size"), F.col("first").alias("best")
     )
-    names = docs.columns
-    marked = docs.withColumn("__sha", F.sha2(text_of(docs).cast("binary"), 256))
-    # a row whose twin in (identifier, content) stays is in ``dropped`` with __other false
-    gone = dropped.where("__other").select(F.col("doc_id").alias("__gid"), F.col("text_sha256").alias("__gsha"))
-    kept = marked.join(gone, marked["doc_id"].eqNullSafe(gone["__gid"]) & (marked["__sha"] == gone["__gsha"]), "left_anti")
-    twins = dropped.where(~F.col("__other")).limit(1)
-    if twins.isEmpty():
-        return kept.select(*[kept[c] for c in names])
-    order = Window.partitionBy(kept["doc_id"], kept["__sha"]).orderBy(F.lit(0))
-    return kept.withColumn("__n", F.row_number().over(order)).where("__n = 1").select(*[F.col(c) for c in names])
+    joined = shares.select("id", "text", *_KEYS, "share", "run", "first").join(merged, [*_KEYS, "share", "run"])
+    return out.unionByName(joined.select(F.col("id").alias("doc_id"), "keep_id", "group_size", (F.col("first") & F.col("best")).alias("kept"), sha))
+
+
+def deduplicated(
+    docs: DataFrame, keep: str = "smallest", id_col: str = "doc_id", normalise: Callable[[Column], Column] = lambda c: c,
+    digest: Callable[[Column], Column] = F.xxhash64,
+) -> DataFrame:
+    """The rows of ``docs`` that stay, with all their columns, one of each text.
+
+    Whole rows go through the sort, so nothing is joined afterwards.
+    """
+    _check(keep)
+    text = normalise(text_of(docs))
+    row = F.struct(*[docs[c] for c in docs.columns]).alias("row")
+    cold, hot = _parts(docs.select(docs[id_col].alias("id"), row, *_splitters(text, digest)))
+    again = normalise(F.coalesce(F.col("row")["text"].cast("string"), F.lit("")))
+    stay = _runs(cold, _KEYS, keep, again).where("first").select("row")
+    if hot is not None:
+        heads = _runs(hot, [*_KEYS, "share"], keep, again).where("first").select("id", "text", *_KEYS, "row")
+        stay = stay.unionByName(_runs(heads, _KEYS, keep).where("first").select("row"))
+    return stay.select("row.*")
