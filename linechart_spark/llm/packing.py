@@ -42,13 +42,18 @@ class WordTokenizer:
     The tokenizer composes and lowers characters, drops white space, and encodes
     each part by itself.  On plain Latin text the parts are found here and only
     parts not seen before reach the library; other texts are cut at white space
-    alone, over which the library never joins.  Two generations of the memo keep
+    alone, over which the library never joins.  Added tokens are cut out before
+    anything else, as the library does.  Two generations of the memo keep
     frequent parts when it fills up.
     """
 
     def __init__(self, path: str):
         self.tool = Tokenizer.from_file(path)
-        self.tool.encode_special_tokens = True
+        added = self.tool.get_added_tokens_decoder()
+        if any(t.lstrip or t.rstrip or t.single_word or t.normalized for t in added.values()):
+            raise ValueError("added tokens must stand for exactly their own characters")
+        self.added = {t.content: np.array([i], dtype="<u2") for i, t in added.items()}
+        self.cut = re.compile("(" + "|".join(map(re.escape, sorted(self.added, key=len, reverse=True))) + ")") if added else None
         self.memo: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
         size = self.tool.get_vocab_size()
@@ -76,6 +81,14 @@ class WordTokenizer:
 
     def ids(self, texts: list[str]) -> list[np.ndarray]:
         """Ids as 16-bit numbers; the vocabulary holds fewer than 65,536."""
+        if self.cut is None or not any(name in t for t in texts for name in self.added):
+            return self._plain(texts)
+        cut = [self.cut.split(t) for t in texts]
+        between = iter(self._plain([p for parts in cut for p in parts[::2]]))
+        return [np.concatenate([next(between) if i % 2 == 0 else self.added[p] for i, p in enumerate(parts)]) for parts in cut]
+
+    def _plain(self, texts: list[str]) -> list[np.ndarray]:
+        """Ids of texts without added tokens."""
         if len(self.memo) > MEMO:
             self.older, self.memo = self.memo, {}
         memo, older = self.memo, self.older
@@ -212,9 +225,10 @@ def packed(docs: DataFrame, path: str, length: int = 2048) -> DataFrame:
     its place in the run of all tokens.
     """
     rows = stored(tokenised(docs, path).withColumn("row", F.monotonically_increasing_id()))
-    order = ["key", "row"]
+    # ties go by identifier and content, so that places do not hang on how the input is laid out
+    order = ["key", "doc_id", "mark", "row"]
     placed = stored(
-        rows.select("row", "n", "key").repartitionByRange(*order).sortWithinPartitions(*order)
+        rows.select("row", "n", "key", "doc_id", F.xxhash64("ids").alias("mark")).repartitionByRange(*order).sortWithinPartitions(*order)
         .select("row", "n", F.spark_partition_id().alias("part"))
         .mapInArrow(_offsets, "row long, part int, before long, upto long")
     )
