@@ -23,8 +23,11 @@ from pyspark.sql import functions as F
 
 from .common import least_hashes, sliced, text_of
 
-#: Background of the unknown class: documents, their paragraphs, and lines of these, at most.
-BACKGROUND_DOCS, BACKGROUND_PARAGRAPHS, BACKGROUND_LINES = 1500, 6000, 1500
+#: Labelled sample of the unknown class: documents, their paragraphs, lines of these that
+#: are fitted, and lines that pad the templates, at most.
+BACKGROUND_DOCS, BACKGROUND_PARAGRAPHS, BACKGROUND_LINES, FILLER_LINES = 1500, 6000, 1500, 400
+#: Share of all ordinary lines of the corpus above which a word is no mark of a licence.
+ORDINARY = 0.02
 WINDOW, STEP = 160, 100
 UNKNOWN = "unknown"
 #: Short public notices of common licence families.
@@ -249,21 +252,47 @@ def ordinary_lines(paragraph: str, templates: list[list[str]], share: float = 0.
     return out
 
 
-def fit(background: list[str], seed: int = 4, rounds: int = 300) -> LicenseModel:
-    """Fit on templates, changed at random, and paragraphs of ordinary text."""
+_WHOLE = [words for _, words, _ in _PLAIN]
+_VOCABULARY = sorted(set().union(*map(set, _WHOLE)))
+
+
+def ordinary_words(docs: DataFrame, share: float = ORDINARY) -> set[str]:
+    """Words of the templates that stand in more than ``share`` of the corpus's lines outside notices.
+
+    Counted over all whole texts; a task hands on one row, of as many numbers as
+    the templates have words.
+    """
+    place = {w: i for i, w in enumerate(_VOCABULARY)}
+
+    def run(batches):
+        counts = np.zeros(len(place) + 1, np.int64)
+        for batch in batches:
+            for text in batch.column(0).to_pylist():
+                for words in ordinary_lines(text, _WHOLE):
+                    counts[-1] += 1
+                    for i in {place[w] for w in words if w in place}:
+                        counts[i] += 1
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(counts)), pa.int32()), pa.array(counts, pa.int64())], names=["i", "n"])
+
+    sums = docs.select(text_of(docs).alias("text")).mapInArrow(run, "i int, n long").groupBy("i").agg(F.sum("n").alias("n")).collect()
+    found = {r["i"]: r["n"] for r in sums}
+    lines = max(1, found.get(len(place), 0))
+    return {w for w, i in place.items() if found.get(i, 0) > share * lines}
+
+
+def fit(background: list[str], often: set[str], seed: int = 4, rounds: int = 300) -> LicenseModel:
+    """Fit on templates, changed at random, and paragraphs of ordinary text.
+
+    ``often`` are words of the templates that are no mark of a licence.
+    """
     rng = np.random.default_rng(seed)
     families = [*TEMPLATES, UNKNOWN]
-    whole = [words_of(t) for ts in TEMPLATES.values() for t in ts]
+    whole = _WHOLE
     clean = [w for p in background for w in ordinary_lines(p, whole)]
-    common: dict[str, int] = {}
-    for words in clean:
-        for w in set(words):
-            common[w] = common.get(w, 0) + 1
-    often = {w for w, n in common.items() if n > 0.02 * max(1, len(clean))}
     short = {w for t in TEMPLATES.values() for x in t for w in words_of(x) if len(w) < 3 and w not in ("cc", "by", "nc", "sa")}
     anchors = {w for t in TEMPLATES.values() for x in t for w in words_of(x)} - (often - {"license", "licensed"}) - short
     chosen = [clean[i] for i in rng.permutation(len(clean))[:BACKGROUND_LINES]]
-    filler = [w for words in chosen[:400] for w in words] or ["text"]
+    filler = [w for words in chosen[:FILLER_LINES] for w in words] or ["text"]
     samples, target = [], []
     for k, name in enumerate(TEMPLATES):
         for t in TEMPLATES[name]:
@@ -341,6 +370,11 @@ def find(model: LicenseModel, text: str) -> list[tuple[int, int, str, float]]:
     return sorted(x for v in out.values() for x in v)
 
 
+def learnt(docs: DataFrame) -> LicenseModel:
+    """The model of a corpus: word frequencies of all of it, the unknown class from a sample."""
+    return fit(background(docs), ordinary_words(docs))
+
+
 def licenses(docs: DataFrame, model: LicenseModel) -> DataFrame:
     """(doc_id, n_paragraphs, families, spans): licence notices of every whole text, claims of rights in spans only."""
 

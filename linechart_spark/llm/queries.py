@@ -12,7 +12,7 @@ from .common import table
 
 def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    return licenses.licenses(docs, licenses.fit(licenses.background(docs)))
+    return licenses.licenses(docs, licenses.learnt(docs))
 
 
 def op2_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -71,6 +71,7 @@ def op10_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select(
         "doc_id", *[count(k) for k in secret_scan.KINDS],
         F.sha2(line(F.col("base")).cast("binary"), 256).alias("base_sha256"), line(ranked).alias("spans"),
+        F.array_join(F.transform("base", lambda f: F.round(f["p"], 6).cast("string")), ",").alias("base_p"),
     )
 
 
