@@ -1,26 +1,32 @@
-"""Near copies by exact similarity of word shingles, found with an ordered prefix.
+"""Near copies by exact similarity of word shingles.
 
 Two texts are linked where the Jaccard similarity of their sets of five-word
-shingles is 0.8 or more.  Of every set only the first fifth, in one order that all
-texts share, is searched: two sets that alike must have a shingle in common there,
-so no linked pair is missed.  Frequent shingles come last in that order, which
-changes the number of pairs to compare but not the result.
+shingles is 0.8 or more.  SimHash blocks over the fingerprints of these sets bring
+together the closest pairs.  As pairs at 0.8 may differ in more bits than any
+affordable number of blocks covers, a second search completes them: of every set
+only the first fifth, in one order that all texts share, is searched, and two sets
+that alike must have a shingle in common there, so no linked pair is missed.
+Frequent shingles come last in that order, which changes the number of pairs to
+compare but not the result.  Pairs that the bit sketches of their sets show to be
+too far apart go first, which loses none; the rest are verified on whole texts.
 
 Edge cases: a null text counts as empty; texts without words are alike; a text of
 fewer than five words is one shingle; repeated rows, null identifiers, empty
-tables and further columns as in ``simhash``.
+tables and further columns as in ``simhash``; columns may have any names.
 """
 
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .common import sliced, stored, text_of
+from . import simhash
+from .common import hot_shares, sliced, spread_join, stored, text_of
 from .components import connected
 
 SEED = 42
@@ -29,8 +35,10 @@ SHINGLE = 5
 OVER, UNDER = 4, 5
 #: Texts, about, from which the order learns frequent shingles, and how many it keeps.
 SAMPLE, FREQUENT = 10_000, 100_000
-#: Texts under one key above which they are linked to a lead and then compared across groups only.
+#: Sets under one key up to which those that can be alike with no other are looked for.
 CROWD = 64
+#: Sets in one tile of a crowded key.
+TILE = 1024
 
 
 def shingles(text: str, size: int = SHINGLE) -> np.ndarray:
@@ -66,6 +74,40 @@ def prefix(values: np.ndarray, frequent: np.ndarray, place: np.ndarray) -> np.nd
     return values[:keep]
 
 
+def sketch(values: np.ndarray) -> bytes:
+    """Parities of a set's hashes in 2 n bits or more, a power of two: two sets differ in no fewer members than bits."""
+    bits = min(1 << 17, max(256, 1 << int(2 * values.size - 1).bit_length()))
+    odd = np.bincount((values & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
+
+
+class Sketches:
+    """Sketches of many sets; those of different length are folded to the shorter one."""
+
+    def __init__(self, sizes: np.ndarray, raw: list[bytes]):
+        self.sizes, parts = sizes, [np.frombuffer(r, "<u8") for r in raw]
+        self.length = np.array([p.size for p in parts], dtype=np.int64)
+        self.row, self.table = np.zeros(len(parts), np.int64), {}
+        for size in np.unique(self.length):
+            here = np.flatnonzero(self.length == size)
+            self.row[here] = np.arange(here.size)
+            self.table[int(size)] = np.stack([parts[i] for i in here])
+
+    def _at(self, size: int, rows, length: int) -> np.ndarray:
+        found = self.table[size][rows]
+        return np.bitwise_xor.reduce(found.reshape(len(found), size // length, length), axis=1)
+
+    def close(self, i: int, others: np.ndarray) -> np.ndarray:
+        """Those of ``others`` that may be alike with the i-th set."""
+        out, mine = np.zeros(len(others), bool), int(self.length[i])
+        for size in np.unique(self.length[others]):
+            here = np.flatnonzero(self.length[others] == size)
+            length = min(mine, int(size))
+            apart = self._at(int(size), self.row[others[here]], length) ^ self._at(mine, self.row[[i]], length)
+            out[here] = (OVER + UNDER) * np.bitwise_count(apart).sum(1, dtype=np.int64) <= self.sizes[i] + self.sizes[others[here]]
+        return out
+
+
 def frequent_shingles(docs: DataFrame, most: int = SAMPLE, kept: int = FREQUENT) -> tuple[np.ndarray, np.ndarray]:
     """(hash, texts of the sample that hold it), by hash: shingles in three or more sampled texts."""
 
@@ -84,36 +126,46 @@ def frequent_shingles(docs: DataFrame, most: int = SAMPLE, kept: int = FREQUENT)
     return keys[order], found.column("n").to_numpy().astype(np.int64)[order]
 
 
-def _sets(docs: DataFrame) -> DataFrame:
-    """(doc_id, fp, n, keys): digest, size and prefix of every text's set."""
+_SETS = "fp long, print long, n int, keys array<long>, sketch binary"
+
+
+def _marked(docs: DataFrame) -> DataFrame:
+    """(place, doc_id, row, fp, print, n, keys, sketch): every row once, with what is needed of its text's set."""
     frequent, place = frequent_shingles(docs)
     held = docs.sparkSession.sparkContext.broadcast((frequent, place))
 
     def run(batches):
         known, places = held.value
         for batch in batches:
-            ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for some, part in sliced(ids, texts):
-                fps, sizes, keys = [], [], []
-                for t in part:
-                    s = shingles(t)
-                    fps.append(set_print(s))
-                    sizes.append(s.size)
-                    keys.append(prefix(s, known, places).view("<i8"))
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(some, pa.int64()), pa.array(fps, pa.int64()), pa.array(sizes, pa.int32()), pa.array(keys, pa.list_(pa.int64()))],
-                    names=["doc_id", "fp", "n", "keys"],
-                )
-
-    slim = docs.select(docs["doc_id"].cast("long").alias("doc_id"), text_of(docs).alias("text"))
-    return slim.mapInArrow(run, "doc_id long, fp long, n int, keys array<long>")
+            texts = pc.struct_field(batch.column("row"), "text").cast(pa.string()).fill_null("").to_pylist()
+            for some, part in sliced(range(len(texts)), texts):
+                if not len(some):
+                    continue
+                sets = [shingles(t) for t in part]
+                columns = [
+                    pa.array([set_print(x) for x in sets], pa.int64()),
+                    pa.array(np.array([simhash.print_of(x) for x in sets], dtype="<u8").view("<i8")),
+                    pa.array([x.size for x in sets], pa.int32()),
+                    pa.array([prefix(x, known, places).view("<i8") for x in sets], pa.list_(pa.int64())),
+                    pa.array([sketch(x) for x in sets], pa.binary()),
+                ]
+                rest = batch.slice(some[0], len(some))
+                yield pa.RecordBatch.from_arrays([*rest.columns, *columns], names=[*rest.schema.names, "fp", "print", "n", "keys", "sketch"])
+
+    row = F.struct(*[docs[c] for c in docs.columns])
+    slim = docs.select(F.monotonically_increasing_id().alias("place"), docs["doc_id"].cast("long").alias("doc_id"), row.alias("row"))
+    schema = T.StructType([*slim.schema.fields, *T.StructType.fromDDL(_SETS).fields])
+    return stored(slim.mapInArrow(run, schema))
 
 
 def _possible(n, at, m, bt):
-    """Whether sets of n and m shingles that share their at-th and bt-th can be alike."""
+    """Whether sets of n and m shingles can be alike whose first common one, in the common order, is their at-th and bt-th.
+
+    Every pair meets under its first common shingle, so a pair that only meets
+    under a later one may be turned away there.
+    """
     short, long = np.minimum(n, m), np.maximum(n, m)
-    most = np.minimum(at, bt) + 1 + np.minimum(n - at, m - bt) - 1
-    return (UNDER * short >= OVER * long) & ((OVER + UNDER) * most >= OVER * (n + m))
+    return (UNDER * short >= OVER * long) & ((OVER + UNDER) * np.minimum(n - at, m - bt) >= OVER * (n + m))
 
 
 def _runs(batches, columns: int):
@@ -138,80 +190,93 @@ def _runs(batches, columns: int):
         yield np.concatenate([r for r, _ in held]), [m for _, x in held for m in x]
 
 
-def _pair_batches(crowd: int):
-    """Kernel over rows (key, n, fp, at) sorted by (key, n, fp): pairs to compare.
+def _shared_batches(few: int):
+    """Kernel over rows (part, key, n, fp, at, hot) sorted by (part, n, fp): those that share a key with a set they may be alike with.
 
-    A crowded key pairs its texts with a lead of like size only.
+    Every row gets a lead of like size to be compared with first.  Rows of hot keys,
+    of which other parts hold more, all stay.
     """
 
-    def group(n, fp, at):
-        size = len(fp)
-        if size > crowd:
-            lead = 0
-            while lead < size:
-                end = np.searchsorted(n, UNDER * n[lead] // OVER, "right")
-                ok = _possible(n[lead], at[lead], n[lead + 1 : end], at[lead + 1 : end])
-                yield np.full(ok.sum(), fp[lead]), fp[lead + 1 : end][ok]
-                lead = end
-            return
-        for i in range(size - 1):
-            ok = _possible(n[i], at[i], n[i + 1 :], at[i + 1 :])
-            if ok.any():
-                yield np.full(ok.sum(), fp[i]), fp[i + 1 :][ok]
-
-    def pairs(rows):
-        starts = np.flatnonzero(np.r_[True, rows[1:, 0] != rows[:-1, 0]])
-        sizes = np.diff(np.r_[starts, len(rows)])
-        a, b = rows[starts[sizes == 2]], rows[starts[sizes == 2] + 1]
-        ok = _possible(a[:, 1], a[:, 3], b[:, 1], b[:, 3])
-        yield a[ok, 2], b[ok, 2]
-        for s, n in zip(starts[sizes > 2], sizes[sizes > 2]):
-            yield from group(*rows[s : s + n, 1:].T)
+    def leads(n, fp):
+        out, at = np.empty(len(n), np.int64), 0
+        while at < len(n):
+            end = max(at + 1, int(np.searchsorted(n, UNDER * n[at] // OVER, "right")))
+            out[at:end] = fp[at]
+            at = end
+        return out
 
     def run(batches):
-        for rows, _ in _runs(batches, 4):
-            left, right = (np.concatenate(x) for x in zip(*pairs(rows)))
-            for i in range(0, max(1, left.size), 1 << 16):
-                yield pa.RecordBatch.from_arrays([pa.array(left[i : i + (1 << 16)]), pa.array(right[i : i + (1 << 16)])], names=["a", "b"])
+        for rows, _ in _runs(batches, 6):
+            starts = np.flatnonzero(np.r_[True, rows[1:, 0] != rows[:-1, 0]])
+            sizes = np.diff(np.r_[starts, len(rows)])
+            two = starts[(sizes == 2) & (rows[starts, 5] == 0)]
+            ok = two[_possible(rows[two, 2], rows[two, 4], rows[two + 1, 2], rows[two + 1, 4])]
+            kept, lead = [np.r_[ok, ok + 1]], [np.r_[rows[ok, 3], rows[ok, 3]]]
+            for s, size in zip(starts, sizes):
+                hot = rows[s, 5]
+                if size < 3 and not hot:
+                    continue
+                here = np.arange(s, s + size)
+                if size <= few and not hot:
+                    n, at = rows[here, 2], rows[here, 4]
+                    can = _possible(n[:, None], at[:, None], n, at)
+                    np.fill_diagonal(can, False)
+                    here = here[can.any(1)]
+                kept.append(here)
+                lead.append(leads(rows[here, 2], rows[here, 3]))
+            kept, lead = np.concatenate(kept), np.concatenate(lead)
+            for i in range(0, kept.size, 1 << 16):
+                some = rows[kept[i : i + (1 << 16)]]
+                columns = [pa.array(some[:, j]) for j in (1, 3, 4)] + [pa.array(lead[i : i + (1 << 16)])]
+                yield pa.RecordBatch.from_arrays(columns, names=["key", "fp", "at", "lead"])
 
     return run
 
 
-def links_across(sets: list[np.ndarray], root: np.ndarray) -> list[tuple[int, int]]:
-    """Places of sets that are alike and connect different roots: all that spanning links need.
+def _across_batches(spanning: bool):
+    """Kernel over rows (part, fp, root, n, at, sketch) sorted by part: pairs of different roots that may be alike.
 
-    Members of the largest root start no search, so a dense family that is
-    connected already costs one look from each set outside it.
+    ``spanning``: only as many as connect the roots, should they all be alike.
     """
-    root, out = np.unique(root, return_inverse=True)[1], []
-    sizes = np.array([s.size for s in sets])
-    words, at = np.unique(np.concatenate(sets), return_inverse=True)
-    starts = np.r_[0, np.cumsum(sizes)[:-1]]
-    here = np.zeros(words.size, dtype=bool)
-    for i in np.argsort(np.bincount(root)[root], kind="stable"):
-        if root[i] == root[-1] and (root == root[i]).all():
-            break
-        mine = at[starts[i] : starts[i] + sizes[i]]
-        here[mine] = True
-        both = np.add.reduceat(here[at], starts, dtype=np.int64)
-        here[mine] = False
-        hit = np.flatnonzero((UNDER * both >= OVER * (sizes + sizes[i] - both)) & (root != root[i]))
-        for j in hit:
-            if root[j] != root[i]:
-                out.append((int(i), int(j)))
-                root[root == root[j]] = root[i]
-    return out
-
-
-def _across_batches(batches):
-    """Kernel over rows (key, fp, root, text) sorted by key: links between texts of different roots."""
-    for rows, texts in _runs(batches, 3):
-        starts = np.flatnonzero(np.r_[True, rows[1:, 0] != rows[:-1, 0]])
-        out = []
-        for s, e in zip(starts, np.r_[starts[1:], len(rows)]):
-            found = links_across([shingles(t) for t in texts[s:e]], rows[s:e, 2])
-            out += [(int(rows[s + i, 1]), int(rows[s + j, 1])) for i, j in found]
-        yield pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], pa.int64()) for i in (0, 1)], names=["a", "b"])
+
+    def pairs(rows, raw):
+        fp, root, n, at = rows[:, 1], np.unique(rows[:, 2], return_inverse=True)[1], rows[:, 3], rows[:, 4]
+        known, every = Sketches(n, raw), np.arange(len(rows))
+        # members of the largest root start no search
+        major = np.bincount(root).argmax()
+        own = root.copy()
+        for i in np.flatnonzero(own != major):
+            others = every[(root != root[i]) & ((own == major) | (every > i)) & _possible(n[i], at[i], n, at)]
+            if not others.size:
+                continue
+            for j in others[known.close(i, others)]:
+                if root[i] != root[j] or not spanning:
+                    yield int(fp[i]), int(fp[j])
+                    if spanning:
+                        root[root == root[j]] = root[i]
+
+    def run(batches):
+        for rows, raw in _runs(batches, 5):
+            starts = np.flatnonzero(np.r_[True, rows[1:, 0] != rows[:-1, 0]])
+            for s, e in zip(starts, np.r_[starts[1:], len(rows)]):
+                if rows[s:e, 2].min() == rows[s:e, 2].max():
+                    continue
+                out = list(pairs(rows[s:e], raw[s:e]))
+                for i in range(0, len(out), 1 << 16):
+                    yield pa.RecordBatch.from_arrays([pa.array([o[k] for o in out[i : i + (1 << 16)]], pa.int64()) for k in (0, 1)], names=["a", "b"])
+
+    return run
+
+
+def _close_batches(batches):
+    """Kernel over (a, b, na, nb, sa, sb): the pairs whose sketches leave them alike."""
+    for batch in batches:
+        a, b, na, nb = (batch.column(i).to_numpy().astype(np.int64) for i in range(4))
+        if not a.size:
+            continue
+        known = Sketches(np.r_[na, nb], batch.column(4).to_pylist() + batch.column(5).to_pylist())
+        keep = np.array([known.close(i, np.array([a.size + i]))[0] for i in range(a.size)], dtype=bool)
+        yield pa.RecordBatch.from_arrays([pa.array(a[keep]), pa.array(b[keep])], names=["a", "b"])
 
 
 def _verify_batches(batches):
@@ -228,85 +293,125 @@ def _verify_batches(batches):
         yield pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], pa.int64()) for i in (0, 1)], names=["a", "b"])
 
 
-def _texts(docs: DataFrame, distinct: DataFrame, nodes: DataFrame) -> DataFrame:
-    """(fp, text): one text of each set in ``nodes``, met by its identifier."""
-    wanted = distinct.join(nodes.distinct(), "fp", "left_semi").select(F.col("fp").alias("want"), F.col("least").alias("gid"))
-    slim = docs.select(docs["doc_id"].cast("long").alias("doc_id"), text_of(docs).alias("text"))
-    rows = slim.join(wanted, F.col("doc_id").eqNullSafe(F.col("gid"))).where(print_column(F.col("text")) == F.col("want"))
-    return stored(rows.select(F.col("want").alias("fp"), "text").dropDuplicates(["fp"]))
+def _texts(marked: DataFrame, nodes: DataFrame) -> DataFrame:
+    """(fp, text): one text of each set in ``nodes``."""
+    one = marked.select("fp", "place").join(nodes.distinct(), "fp", "left_semi").groupBy("fp").agg(F.min("place").alias("place"))
+    rows = marked.select("place", F.coalesce(F.col("row")["text"].cast("string"), F.lit("")).alias("text"))
+    return stored(rows.join(one, "place").select("fp", "text"))
+
+
+def _close_prints(distinct: DataFrame) -> DataFrame:
+    """(a, b): sets brought together by SimHash blocks, as links that connect all of them."""
+    named = distinct.select("fp", "print")
+    lead = stored(named.groupBy("print").agg(F.min("fp").alias("lead")))
+    same = spread_join(named, lead, ["print"], hot_shares(named, ["print"])).where("fp <> lead").select(F.col("lead").alias("a"), F.col("fp").alias("b"))
+    near = simhash.candidate_links(lead.select(F.col("print").alias("fp")))
+    near = near.join(lead.select(F.col("print").alias("a"), F.col("lead").alias("la")), "a").join(lead.select(F.col("print").alias("b"), F.col("lead").alias("lb")), "b")
+    return same.unionByName(near.select(F.col("la").alias("a"), F.col("lb").alias("b")))
+
 
+def _alike_pairs(marked: DataFrame, pairs: DataFrame) -> DataFrame:
+    """(a, b): those of the distinct ``pairs`` whose whole texts are alike."""
+    texts = _texts(marked, pairs.select(F.col("a").alias("fp")).unionByName(pairs.select(F.col("b").alias("fp"))))
+    # a lead stands in many pairs
+    sides = spread_join(pairs, texts.select(F.col("fp").alias("a"), F.col("text").alias("ta")), ["a"], hot_shares(pairs, ["a"]))
+    sides = spread_join(sides, texts.select(F.col("fp").alias("b"), F.col("text").alias("tb")), ["b"], hot_shares(pairs, ["b"]))
+    return stored(sides.select("a", "b", "ta", "tb").mapInArrow(_verify_batches, "a long, b long"))
 
-def links(docs: DataFrame, distinct: DataFrame, crowd: int = CROWD) -> DataFrame:
-    """(a, b): links that connect all sets that are alike; ``distinct`` has (fp, least, n, keys).
 
-    Pairs of ordinary keys are compared one by one.  A crowded key first links
-    its texts to a lead; where more than one group is left under it, the whole
-    texts meet once a key and are compared across groups there.
+def _ordered(pairs: DataFrame) -> DataFrame:
+    return pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+def _unsketched(pairs: DataFrame, distinct: DataFrame) -> DataFrame:
+    """``pairs`` without those that their sketches show to be too far apart."""
+    side = lambda x: distinct.select(F.col("fp").alias(x), F.col("n").alias(f"n{x}"), F.col("sketch").alias(f"s{x}"))
+    both = spread_join(spread_join(pairs, side("a"), ["a"], hot_shares(pairs, ["a"])), side("b"), ["b"], hot_shares(pairs, ["b"]))
+    return both.select("a", "b", "na", "nb", "sa", "sb").mapInArrow(_close_batches, "a long, b long")
+
+
+def _across(shared: DataFrame, distinct: DataFrame, found: DataFrame, tile: int, spanning: bool) -> DataFrame:
+    """(a, b): pairs to verify under keys that more than one group of ``found`` links still holds.
+
+    Of a key's groups the largest is not compared within itself.  The others are
+    dealt into tiles that meet one another and the tiles of the largest, so no run
+    of the kernel holds more than two tiles of ``tile`` sets.
     """
-    rows = distinct.select("fp", "n", F.posexplode("keys").alias("at", "key"))
-    narrow = rows.select("key", "n", "fp", "at").repartition("key").sortWithinPartitions("key", "n", "fp")
-    pairs = narrow.mapInArrow(_pair_batches(crowd), "a long, b long")
-    pairs = stored(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
-    texts = _texts(docs, distinct, pairs.select(F.col("a").alias("fp")).unionByName(pairs.select(F.col("b").alias("fp"))))
-    sides = pairs.join(texts.select(F.col("fp").alias("b"), F.col("text").alias("tb")), "b").join(
-        texts.select(F.col("fp").alias("a"), F.col("text").alias("ta")), "a"
+    roots = connected(found).select(F.col("node").alias("fp"), "root")
+    rest = stored(shared.select("key", "fp", "at").join(roots, "fp", "left").select("key", "fp", "at", F.coalesce("root", "fp").alias("root")))
+    by_root = rest.groupBy("key", "root").agg(F.count("*").alias("c")).groupBy("key").agg(F.max(F.struct("c", "root")).alias("most"), F.sum("c").alias("all"))
+    by_root = by_root.where("most.c < all").select(
+        "key", F.col("most.root").alias("major"), F.ceil(F.col("most.c") / tile).cast("int").alias("many"), F.ceil((F.col("all") - F.col("most.c")) / tile).cast("int").alias("few")
     )
-    first = stored(sides.select("a", "b", "ta", "tb").mapInArrow(_verify_batches, "a long, b long"))
-    crowded = stored(rows.groupBy("key").agg(F.count("*").alias("size")).where(F.col("size") > crowd).select("key"))
-    if crowded.isEmpty():
-        return first
-    roots = connected(first).select(F.col("node").alias("fp"), "root")
-    rest = rows.join(crowded, "key", "left_semi").join(roots, "fp", "left").select("key", "fp", F.coalesce("root", "fp").alias("root"))
-    rest = stored(rest)
-    several = rest.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("key")
-    rest = rest.join(several, "key", "left_semi")
-    whole = rest.join(_texts(docs, distinct, rest.select("fp")), "fp").select("key", "fp", "root", "text")
-    more = whole.repartition("key").sortWithinPartitions("key").mapInArrow(_across_batches, "a long, b long")
-    return first.unionByName(more)
-
-
-def near_copies(docs: DataFrame, crowd: int = CROWD) -> DataFrame:
-    """(doc_id, fp, root, component_id): one row per document.
-
-    ``root`` names the group of linked sets, ``component_id`` is its smallest identifier.
+    rest = spread_join(rest, by_root, ["key"], hot_shares(rest, ["key"]))
+    upto = lambda n: F.sequence(F.lit(0), n - 1)
+    meet = lambda kind, i, j: F.xxhash64("key", F.lit(kind), i, j)
+    own = F.pmod(F.xxhash64(F.lit(3), "fp"), F.when(F.col("root") == F.col("major"), F.col("many")).otherwise(F.col("few"))).cast("int")
+    rest = rest.withColumn("own", own)
+    others = F.transform(F.filter(upto(F.col("few")), lambda o: o != F.col("own")), lambda o: meet(1, F.least("own", o), F.greatest("own", o)))
+    mine = F.concat(F.transform(upto(F.col("many")), lambda j: meet(0, F.col("own"), j)), others)
+    theirs = F.transform(upto(F.col("few")), lambda i: meet(0, i, F.col("own")))
+    rest = rest.select(F.explode(F.when(F.col("root") == F.col("major"), theirs).otherwise(mine)).alias("part"), "fp", "root", "at")
+    whole = rest.join(distinct.select("fp", "n", "sketch"), "fp").select("part", "fp", "root", "n", "at", "sketch")
+    return whole.repartition("part").sortWithinPartitions("part").mapInArrow(_across_batches(spanning), "a long, b long")
+
+
+def links(marked: DataFrame, distinct: DataFrame, crowd: int = CROWD, tile: int = TILE) -> DataFrame:
+    """(a, b): links that connect all sets that are alike; ``distinct`` has (fp, print, n, keys, sketch).
+
+    SimHash blocks and one lead a key link most families first.  Only sets of
+    different groups that still share a key are then compared with one another,
+    at first as many pairs as would connect them, then all that are left.
     """
-    sets = stored(_sets(docs))
-    distinct = stored(sets.groupBy("fp").agg(F.min("doc_id").alias("least"), F.first("n").alias("n"), F.first("keys").alias("keys")))
-    roots = connected(links(docs, distinct, crowd)).select(F.col("node").alias("fp"), "root")
-    named = stored(distinct.select("fp", "least").join(roots, "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root")))
-    ids = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    by_print = named.join(ids, "root").select("fp", "root", "component_id")
-    return sets.select("doc_id", "fp").join(by_print, "fp", "left").select("doc_id", "fp", "root", "component_id")
+    rows = distinct.select("fp", "n", F.posexplode("keys").alias("at", "key"))
+    hot = hot_shares(rows, ["key"])
+    dealt = rows.withColumns({"part": F.col("key"), "hot": F.lit(0)})
+    if hot is not None:
+        share = F.xxhash64("key", F.pmod(F.xxhash64("fp"), F.col("shares")))
+        dealt = rows.join(F.broadcast(hot), "key", "left").withColumns({"part": F.coalesce(F.when(F.col("shares") > 0, share), "key"), "hot": F.when(F.col("shares") > 0, 1).otherwise(0)})
+    narrow = dealt.select("part", "key", "n", "fp", "at", "hot").repartition("part").sortWithinPartitions("part", "n", "fp")
+    shared = stored(narrow.mapInArrow(_shared_batches(crowd), "key long, fp long, at long, lead long"))
+    pairs = _ordered(shared.select(F.col("lead").alias("a"), F.col("fp").alias("b")).unionByName(_close_prints(distinct)))
+    found = _alike_pairs(marked, stored(_unsketched(pairs, distinct)))
+    for spanning in (True, False):
+        more = stored(_ordered(_across(shared, distinct, found, tile, spanning)))
+        if more.isEmpty():
+            break
+        found = found.unionByName(_alike_pairs(marked, more))
+    return found
+
 
+def _named(marked: DataFrame, crowd: int, tile: int) -> DataFrame:
+    """(fp, root): the group of linked sets that each set belongs to."""
+    distinct = stored(marked.groupBy("fp").agg(F.first("print").alias("print"), F.first("n").alias("n"), F.first("keys").alias("keys"), F.first("sketch").alias("sketch")))
+    roots = connected(links(marked, distinct, crowd, tile)).select(F.col("node").alias("fp"), "root")
+    return stored(distinct.select("fp").join(roots, "fp", "left").select("fp", F.coalesce("root", "fp").alias("root")))
 
-def print_column(text: Column) -> Column:
-    """Digest of the set of shingles of whole texts as a column expression."""
 
-    def run(series: pd.Series) -> pd.Series:
-        return pd.Series([set_print(shingles(t)) for t in series], dtype="int64")
+def _grouped(marked: DataFrame, crowd: int, tile: int) -> tuple[DataFrame, DataFrame]:
+    """Rows (place, doc_id, fp, root), and (root, least, stays): its smallest identifier and the row that stays."""
+    named = _named(marked, crowd, tile)
+    rows = spread_join(marked.select("place", "doc_id", "fp"), named, ["fp"], hot_shares(marked, ["fp"]))
+    ends = rows.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "place")).alias("m"))
+    return rows, stored(ends.select("root", F.col("m.doc_id").alias("component_id"), F.col("m.place").alias("stays")))
 
-    return F.pandas_udf(run, "long")(text)
+
+def near_copies(docs: DataFrame, crowd: int = CROWD, tile: int = TILE) -> DataFrame:
+    """(doc_id, fp, root, component_id): one row per document.
+
+    ``root`` names the group of linked sets, ``component_id`` is its smallest identifier.
+    """
+    rows, ends = _grouped(_marked(docs), crowd, tile)
+    return spread_join(rows, ends, ["root"], hot_shares(rows, ["root"])).select("doc_id", "fp", "root", "component_id")
 
 
-def representatives(docs: DataFrame, crowd: int = CROWD) -> DataFrame:
+def representatives(docs: DataFrame, crowd: int = CROWD, tile: int = TILE) -> DataFrame:
     """The rows of ``docs`` that stay: one of each group, the smallest identifier's.
 
     A row without an identifier stays only where its whole group has none, and of
     rows of one group that share the smallest identifier one stays.
     """
-    groups = stored(near_copies(docs, crowd))
-    leads = F.col("doc_id").eqNullSafe(F.col("component_id"))
-    gone = groups.where(~leads).select(F.col("doc_id").alias("__gid"), F.col("fp").alias("__gfp")).distinct()
-    names = [F.col(c) for c in docs.columns]
-    marked = docs.withColumn("__fp", print_column(text_of(docs)))
-    match = marked["doc_id"].cast("long").eqNullSafe(F.col("__gid")) & (F.col("__fp") == F.col("__gfp"))
-    kept = marked.join(gone, match, "left_anti")
-    shared = groups.where(leads).groupBy("doc_id", "root").agg(F.count("*").alias("n"), F.collect_set("fp").alias("fps")).where("n > 1")
-    twins = shared.select(F.col("doc_id").alias("__gid"), F.col("root").alias("__root"), F.explode("fps").alias("__gfp"))
-    if twins.isEmpty():
-        return kept.select(*names)
-    held = kept.join(twins, kept["doc_id"].cast("long").eqNullSafe(F.col("__gid")) & (F.col("__fp") == F.col("__gfp")), "left")
-    order = Window.partitionBy("__gid", "__root").orderBy("__fp")
-    alone = held.where("__root is null").select(*names)
-    one = held.where("__root is not null").withColumn("__n", F.row_number().over(order)).where("__n = 1")
-    return alone.unionByName(one.select(*names))
+    marked = _marked(docs)
+    rows, ends = _grouped(marked, crowd, tile)
+    gone = rows.select("place").join(ends.select(F.col("stays").alias("place")), "place", "left_anti")
+    return marked.select("place", "row").join(gone, "place", "left_anti").select("row.*")

@@ -12,13 +12,12 @@ from __future__ import annotations
 from itertools import combinations
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import sliced, stored, text_of
+from .common import hot_shares, sliced, spread_join, stored, text_of
 from .components import connected
 
 SEED = 42
@@ -29,6 +28,16 @@ DISTANCE = 3
 TILE = 8192
 
 
+def print_of(values: np.ndarray) -> int:
+    """64-bit fingerprint (unsigned) of shingle hashes: a bit is 1 if set in over half of them."""
+    counts = np.zeros(64, dtype=np.int64)
+    for at in range(0, values.size, 1 << 16):
+        part = values[at : at + (1 << 16)]
+        counts += np.unpackbits(part.view(np.uint8), bitorder="little").reshape(-1, 64).sum(0, dtype=np.int64)
+    bits = (2 * counts > values.size).astype(np.uint8)
+    return int(np.packbits(bits, bitorder="little").view("<u8")[0])
+
+
 def fingerprint(text: str, shingle: int = SHINGLE) -> int:
     """64-bit fingerprint of one text (unsigned)."""
     words = text.encode("utf-8", "surrogatepass").lower().split()
@@ -40,13 +49,7 @@ def fingerprint(text: str, shingle: int = SHINGLE) -> int:
     else:
         joined = b" ".join
         hashes = [digest(joined(t), SEED) for t in zip(*(words[i:] for i in range(shingle)))]
-    values = np.array(hashes, dtype="<u8")
-    counts = np.zeros(64, dtype=np.int64)
-    for at in range(0, values.size, 1 << 16):
-        part = values[at : at + (1 << 16)]
-        counts += np.unpackbits(part.view(np.uint8), bitorder="little").reshape(-1, 64).sum(0, dtype=np.int64)
-    bits = (2 * counts > values.size).astype(np.uint8)
-    return int(np.packbits(bits, bitorder="little").view("<u8")[0])
+    return print_of(np.array(hashes, dtype="<u8"))
 
 
 def _fingerprint_batches(shingle: int):
@@ -137,8 +140,8 @@ def candidate_links(prints: DataFrame, distance: int = DISTANCE, tile: int = TIL
 
     ``prints`` has one column ``fp`` without repeats.  Two values that differ in
     at most three bits agree on three of six blocks at least, so they share one
-    of the twenty block choices.  Blocks with a single value go before the
-    second shuffle.  A crowded block is dealt into tiles and each pair of tiles
+    of the twenty block choices.  A crowded block, which holds more than
+    its share of all rows, is dealt into tiles and each pair of tiles
     becomes a task of its own: all pairs are still compared, none is emitted
     that a spanning forest does not need.
     """
@@ -148,10 +151,15 @@ def candidate_links(prints: DataFrame, distance: int = DISTANCE, tile: int = TIL
     keys = prints.select(
         "fp", F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(m).cast("long")) for m in masks])).alias("choice", "key")
     )
-    crowded = keys.groupBy("choice", "key").agg(F.count("*").alias("n")).where("n > 1")
-    both = keys.join(crowded, ["choice", "key"]).withColumn("tiles", F.ceil(F.col("n") / tile))
+    # only blocks past their share of all rows are dealt into tiles: few, so they can be broadcast
+    hot = hot_shares(keys, ["choice", "key"])
+    if hot is None:
+        tiles = keys.withColumn("tiles", F.lit(1).cast("long"))
+    else:
+        held = keys.join(F.broadcast(hot), ["choice", "key"], "left_semi").groupBy("choice", "key").agg(F.ceil(F.count("*") / tile).alias("tiles"))
+        tiles = keys.join(F.broadcast(held), ["choice", "key"], "left").withColumn("tiles", F.coalesce("tiles", F.lit(1).cast("long")))
     own = F.pmod(F.xxhash64(F.lit(7), "fp"), F.col("tiles"))
-    dealt = both.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)))
+    dealt = tiles.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)))
     dealt = dealt.select(
         F.col("choice").cast("long").alias("choice"), "key",
         F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), "fp",
@@ -176,46 +184,8 @@ def near_duplicates(docs: DataFrame, distance: int = DISTANCE, shingle: int = SH
     named = stored(named)
     ids = named.groupBy("root").agg(F.min("least").alias("component_id"))
     by_print = named.join(ids, "root").select("fp", "component_id")
-    return prints.join(by_print, "fp", "left").select("doc_id", "fp", "component_id")
-
-
-def print_column(text: Column, shingle: int = SHINGLE) -> Column:
-    """Signed fingerprint of whole texts as a column expression."""
-
-    def run(series: pd.Series) -> pd.Series:
-        return pd.Series(np.array([fingerprint(t, shingle) for t in series], dtype="<u8").view("<i8"))
-
-    return F.pandas_udf(run, "long")(text)
-
-
-def representatives(docs: DataFrame, distance: int = DISTANCE) -> DataFrame:
-    """The rows of ``docs`` that stay: one of each group, the smallest identifier's.
-
-    Rows go by (identifier, fingerprint).  A row without an identifier stays only
-    where its whole group has none, and of rows of one group that share the
-    smallest identifier one stays.
-    """
-    groups = stored(near_duplicates(docs, distance))
-    leads = F.col("doc_id").eqNullSafe(F.col("component_id"))
-    gone = groups.where(~leads).select(F.col("doc_id").alias("__gid"), F.col("fp").alias("__gfp")).distinct()
-    names = docs.columns
-    marked = docs.withColumn("__fp", print_column(text_of(docs)))
-    match = marked["doc_id"].cast("long").eqNullSafe(F.col("__gid")) & (F.col("__fp") == F.col("__gfp"))
-    kept = marked.join(gone, match, "left_anti")
-    # several rows may share identifier and group; the group is named by a print of its own
-    shared = groups.where(leads).groupBy(F.col("doc_id").alias("__gid")).agg(F.count("*").alias("n"), F.count_distinct("fp").alias("prints")).where("n > 1")
-    if shared.isEmpty():
-        return kept.select(*[F.col(c) for c in names])
-    prints = groups.where(leads).select(F.col("doc_id").alias("__gid"), F.col("fp").alias("__gfp")).distinct()
-    twins = prints.join(shared.select(F.col("__gid").alias("__sid")), F.col("__gid").eqNullSafe(F.col("__sid")), "left_semi")
-    links = candidate_links(twins.select(F.col("__gfp").alias("fp")).distinct(), distance)
-    roots = connected(links)
-    named = twins.join(roots, F.col("__gfp") == F.col("node"), "left").select("__gid", "__gfp", F.coalesce("root", "__gfp").alias("__root"))
-    held = kept.join(named, kept["doc_id"].cast("long").eqNullSafe(F.col("__gid")) & (F.col("__fp") == F.col("__gfp")), "left")
-    order = Window.partitionBy("__gid", "__root").orderBy("__fp")
-    alone = held.where("__root is null").select(*[F.col(c) for c in names])
-    one = held.where("__root is not null").withColumn("__n", F.row_number().over(order)).where("__n = 1")
-    return alone.unionByName(one.select(*[F.col(c) for c in names]))
+    # a third of all documents may share one fingerprint
+    return spread_join(prints, by_print, ["fp"], hot_shares(prints, ["fp"])).select("doc_id", "fp", "component_id")
 
 
 def hex_digits(fp: Column) -> Column:

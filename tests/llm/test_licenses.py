@@ -6,12 +6,13 @@ import pytest
 
 from linechart_spark.llm import licenses
 
+COMMON = set("a about an and any any are by file following for free from if in is it may not of on or other public state that the this to under use used version via with without word work you".split())
 PLAIN = ["plain words of an ordinary paragraph about nothing", "the use of the word license is fine here"]
 
 
 @pytest.fixture(scope="module")
 def model():
-    return licenses.fit(PLAIN)
+    return licenses.fit(PLAIN, COMMON)
 
 
 @pytest.mark.parametrize("mark", ["", "# ", " * ", "// "])
@@ -37,7 +38,7 @@ def test_a_notice_in_a_third_of_all_rows_is_still_found(spark, wrapped):
         text = "\n".join(textwrap.wrap(notice, 72)) if wrapped else notice
         rows = [(i, "\n".join(prose[:5] + ["", text, ""] * (i % 3 == 0) + prose[5:])) for i in range(90)]
         docs = spark.createDataFrame(rows, "doc_id long, text string")
-        fitted = licenses.fit(licenses.background(docs))
+        fitted = licenses.learnt(docs)
         assert [i for i, t in rows if licenses.find(fitted, t)] == list(range(0, 90, 3)), notice
 
 
@@ -67,6 +68,14 @@ def test_background_reads_whole_texts_of_all_sources(spark, monkeypatch):
     assert len(few) == 100 and {p.split()[0] for p in few} == {"early", "late", "other"}
 
 
+def test_words_are_counted_over_the_whole_corpus(spark):
+    """A word of the templates that is common past any prefix, sample or source is no anchor; one in notices alone is."""
+    rows = [(i, "plain words\n" * 40 + "the software works on any basis\n" * 3 * (i >= 300) + "\n" + licenses.TEMPLATES["mit"][0]) for i in range(600)]
+    often = licenses.ordinary_words(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert {"software", "any", "basis"} <= often and not {"mit", "released", "license"} & often
+    assert licenses.ordinary_words(spark.createDataFrame([], "doc_id long, text string")) == set()
+
+
 def test_a_notice_inside_a_paragraph_with_changed_first_words(model):
     """First words cut or changed, more than 64 false starts before it, two families in one line."""
     bsd = licenses.TEMPLATES["bsd"][0].replace("Redistribution and use", "Copying or use")

@@ -141,6 +141,56 @@ def test_exact_edges(edge, nothing):
     assert exact_dedup.exact_groups(nothing).count() == 0 and exact_dedup.deduplicated(nothing).count() == 0
 
 
+def plain_exact(rows, keep):
+    """(identifier, keep, size) of every row and the number kept, from groups in memory."""
+    groups = {}
+    for i, t in rows:
+        groups.setdefault(t or "", []).append(i)
+    lead = {t: keep([i for i in ids if i is not None], default=None) for t, ids in groups.items()}
+    return sorted((str(i), str(lead[t or ""]), len(groups[t or ""])) for i, t in rows), len(groups)
+
+
+def hot_rows():
+    """A text in two fifths of all rows, texts that begin alike, repeated rows, rows without identifiers."""
+    rows = [(i, "the same text in very many rows") for i in range(500)] + [(500 + i, "a common beginning of many texts, " + str(i % 150)) for i in range(450)]
+    return rows + [(i, str(i // 2)) for i in range(1000, 1240)] + [(7, "twice")] * 90 + [(None, "nobody")] * 80 + [(None, "the same text in very many rows")] * 3
+
+
+@pytest.mark.parametrize("digest", [F.xxhash64, lambda c: F.lit(0).cast("long"), lambda c: F.pmod(F.xxhash64(c), F.lit(3))])
+@pytest.mark.parametrize("keep", ["smallest", "largest"])
+def test_whole_neighbours_alone_decide_equality(spark, keep, digest):
+    """With a digest that says nothing, or next to nothing, every copy is still found, and hot texts go in shares."""
+    rows = hot_rows()
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    got = exact_dedup.exact_groups(df, keep, digest=digest).collect()
+    want, groups = plain_exact(rows, max if keep == "largest" else min)
+    assert sorted((str(r.doc_id), str(r.keep_id), r.group_size) for r in got) == want
+    assert sum(r.kept for r in got) == groups
+    assert all(r.doc_id == r.keep_id for r in got if r.kept)
+    left = exact_dedup.deduplicated(df.withColumns({"row": F.lit(1), "digest": F.lit("x"), "share": F.lit(2.0)}), keep, digest=digest)
+    assert left.columns == ["doc_id", "text", "row", "digest", "share"]
+    texts = [r.text for r in left.collect()]
+    assert len(texts) == groups == len(set(texts))
+
+
+def test_exact_normalised(spark):
+    df = spark.createDataFrame([(1, "A  b"), (2, "a b"), (3, "a c")], "doc_id long, text string")
+    got = exact_dedup.exact_groups(df, normalise=lambda c: F.regexp_replace(F.lower(c), " +", " ")).collect()
+    assert sorted((r.doc_id, r.keep_id, r.group_size) for r in got) == [(1, 1, 2), (2, 1, 2), (3, 3, 1)]
+
+
+def test_hot_keys_are_few_and_spread_joins_lose_nothing(spark):
+    from linechart_spark.llm.common import hot_shares, spread_join
+
+    rows = spark.range(20000).select(F.when(F.col("id") % 3 == 0, -1).otherwise(F.col("id") % 900).alias("k"), "id")
+    hot = hot_shares(rows, ["k"])
+    assert [(r.k, r.shares > 4) for r in hot.collect()] == [(-1, True)]
+    names = rows.select("k").distinct().withColumn("name", F.concat(F.lit("n"), "k"))
+    joined = spread_join(rows, names, ["k"], hot)
+    assert joined.count() == 20000 and joined.where("name <> concat('n', k)").count() == 0
+    assert hot_shares(rows.where("k >= 0"), ["k"]) is None
+
+
 def test_packing_matches_tokenizer(spark, sf, texts):
     from tokenizers import Tokenizer
 
@@ -344,10 +394,44 @@ def test_pii_hard_texts(spark, edge, nothing):
 
 
 def test_pii_learning():
-    counts = {"email:yyyy": 50, "email:y--y": 80, "ssn:y-yy": 5, "card:n--y": 200, "card:nnnn": 60, "card:yy-y": 70, "ssn:nnny": 4}
+    counts = {"email:yy-y": 50, "email:yyyy": 80, "card:n---": 200, "card:nn--": 60, "phone*:--y-": 40, "phone*:--n-": 40, "phone*:----": 40, "iban*:ny--": 9, "iban*:yy--": 9}
     post, _ = pii.reliabilities(counts)
-    assert post["email:yyyy"] > 0.9 > 0.2 > post["card:nnnn"]
-    assert "ssn:y-yy" in pii.accepted(counts) and "card:n--y" not in pii.accepted(counts)
+    assert post["email:yy-y"] == 1 and post["card:n---"] == 0
+    assert post["phone*:--y-"] > 0.85 and post["phone*:--n-"] < 0.3 and post["phone*:----"] == 0.5
+    assert post["iban*:yy--"] > 0.9 > 0.3 > post["iban*:ny--"]
+
+
+def test_words_around_a_span_decide(spark):
+    """The same pattern is personal data after words of contact and is not after words that count things; no vote alone says so."""
+    rng = np.random.default_rng(5)
+    number = lambda: f"{rng.integers(200, 999)}-{rng.integers(200, 999)}-{rng.integers(1000, 9999)}"
+    rows = []
+    for i in range(400):
+        rows.append((i, f"please call my phone {number()} today" if i % 2 else f"shipped as order no. {number()} units"))
+    rows += [(1000 + i, f"mail jo{i}@mail.example.org now") for i in range(60)]
+    # seen nowhere in the labelers' lists: the words behind the span were learnt from the others
+    rows += [(2000, f"reach phone {number()} today"), (2001, f"they shipped order {number()} units")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: [s.kind for s in r.extra] for r in pii.personal_data(df).collect()}
+    assert sum(got[i] == ["phone"] for i in range(1, 400, 2)) > 190
+    assert sum(bool(got[i]) for i in range(0, 400, 2)) < 10
+    assert got[2000] == ["phone"] and got[2001] == []
+
+
+def test_span_cutting_equals_plain_slices(spark):
+    """Blocks, running sums and overlaps over texts longer than a block and lists longer than one."""
+    rng = np.random.default_rng(8)
+    texts = [("é🙂word " * int(rng.integers(1, 900))) + " a@b.cd " * int(n) + "x" * int(rng.integers(0, 9000)) for n in (0, 1, 3, 200, 700)]
+    texts.append("+1 4111 1111 1111 1111 " * 40)
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    spans = {r.doc_id: sorted((s.start, s.end, s.kind) for s in [*r.base, *r.extra]) for r in pii.personal_data(df).collect()}
+    for r in pii.redacted(df).collect():
+        out, reach = [], 0
+        for a, b, kind in spans[r.doc_id]:
+            if a >= reach:
+                out += [texts[r.doc_id][reach:a], f"[{kind.upper()}]"]
+            reach = max(reach, b)
+        assert r.text == "".join(out) + texts[r.doc_id][reach:]
 
 
 def plain_secrets(t):
@@ -383,6 +467,27 @@ def test_randomness_battery(spark):
     assert len(found & set(range(200))) > 170 and not found & set(range(200, 204))
 
 
+def test_secrets_under_false_discovery_control(spark):
+    """Random keys are reported, identifiers and paths made of words are not, and base values get the battery's p-value."""
+    rng = np.random.default_rng(4)
+    import string
+
+    alphabet = list(string.ascii_letters + string.digits)
+    words = "get user name table index value order item price count page total first last open close read write list sort".split()
+    prose = " ".join(rng.choice(words, 60))
+    rows = [(i, f"{prose} {''.join(rng.choice(alphabet, 44))} {prose}") for i in range(100)]
+    for i in range(100, 1000):
+        name = "".join(w.capitalize() if j else w for j, w in enumerate(rng.choice(words, 7))) + str(rng.integers(10, 99))
+        rows.append((i, f"{prose} {name} {prose}"))
+    rows.append((1000, "password = " + "".join(rng.choice(alphabet, 40)) + " token = aaaaaaaaaaaaaaaaaaaaaaaaaaaaaa"))
+    got = {r.doc_id: r for r in secret_scan.secrets(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    caught = {i for i, r in got.items() if r.extra}
+    assert len(caught & set(range(100))) > 85
+    assert len(caught - set(range(100))) <= 0.1 * len(caught)
+    p = [f.p for f in got[1000].base]
+    assert p[0] > 0.01 > p[1]
+
+
 def test_toxicity_held_out(spark):
     sf = "/root/testdata/sf0.01"
     out = queries.op5_toxicity(spark, sf).toPandas().merge(pd.read_parquet(f"{sf}/labels.parquet"), on="doc_id")
@@ -433,7 +538,7 @@ def test_licenses(spark, sf, texts, edge, nothing):
     for r in queries.op1_license_scan(spark, sf).collect():
         want = {k for s, k in names.items() if any(line.endswith(s) for line in texts[r.doc_id].split("\n"))}
         assert set(filter(None, r.families.split(","))) == want
-    model = licenses.fit(["plain words of an ordinary paragraph about nothing", "the use of the word license is fine here"])
+    model = licenses.fit(["plain words of an ordinary paragraph about nothing", "the use of the word license is fine here"], {"the", "of", "use", "is", "word", "an", "about"})
     rows = {r.doc_id: r for r in licenses.licenses(edge, model).collect()}
     assert rows[15].families == "mit" and rows[15].spans == "mit:0:31" and rows[4].families == ""
     assert licenses.licenses(nothing, model).count() == 0
