@@ -2,8 +2,8 @@
 
 Every stage takes (spark, docs, sf_dir) and returns a DataFrame; all but the
 last return the columns of ``docs``.  Nulls, empty texts, repeated rows, empty
-tables and further columns are handled as the operators' docstrings say; stages
-use column names with two leading underscores for their own needs.
+tables and further columns, whatever their names, are handled as the operators'
+docstrings say: stages carry whole rows in one column of their own.
 """
 
 from __future__ import annotations
@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linechart_spark.llm import exact_dedup, packing, pii, quality, shingle_dedup
-from linechart_spark.llm.common import stored, table, text_of
+from linechart_spark.llm.common import release, stored, table, text_of, written
 
 
 def drop_low_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -28,7 +28,11 @@ def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of texts linked by shingle similarity: the smallest identifier."""
+    """One document of each group of texts linked by shingle similarity: the smallest identifier.
+
+    SimHash blocks bring together the closest pairs; a search by shingles completes
+    them to all pairs of five-word shingles at a similarity of 0.8 or more.
+    """
     return shingle_dedup.representatives(docs)
 
 
@@ -58,9 +62,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    """All stages in turn; what a stage wrote for its own use goes once its result is written."""
+    docs, others = table(spark, sf_dir, "documents"), written()
     for number, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if number < len(STAGES) - 1:
+            spent = written() - others
             docs = stored(docs)
+            release(spark, spent)
     return docs
