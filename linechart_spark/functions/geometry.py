@@ -193,33 +193,45 @@ def bisect_chains(u, v, low, up, l, r) -> tuple[float, int, int]:  # noqa: E741
     return best[0], best[1], visited + 2
 
 
-def two_ended(u, v, l, r) -> tuple[float, int, int]:  # noqa: E741
-    """Walk the hull's ring from both time ends until both extremes are known."""
-    up, low = split_chain(u, v)
-    ring = np.r_[low, [i for i in up[::-1] if i not in set(low.tolist())]].astype(int)
-    place = {int(i): k for k, i in enumerate(ring)}
-    o = _offsets(u, v, l, r)
-    n, high, deep, visited = len(u), None, None, 0
-    order = [i for k in range((n + 1) // 2) for i in dict.fromkeys((k, n - 1 - k))]
-    for i in order:
-        k = place[i]
-        before, after = o[ring[k - 1]], o[ring[(k + 1) % len(ring)]]
-        visited += 1
-        if o[i] >= before and o[i] >= after and high is None:
-            high = i
-        if o[i] <= before and o[i] <= after and deep is None:
-            deep = i
-        if high is not None and deep is not None:
-            break
-    ends = sorted({i for i in (high, deep) if i is not None})
-    if len(ends) < 2:
-        d = np.abs(o)
-        i = _first_max(d)
-        return float(d[i]), i, n
-    # level neighbours of an extreme tie with it: take the earliest
-    ends += [int(ring[(place[i] + s) % len(ring)]) for i in ends for s in (-1, 1)]
-    i = min(ends, key=lambda j: (-abs(o[j]), j))
-    return float(abs(o[i])), i, visited
+def _from_both_ends(chain: np.ndarray, offset) -> tuple[int, int]:
+    """(place in ``chain`` of the greatest offset, offsets worked out), coming from both ends.
+
+    Offsets rise and then fall along a convex chain, so the walk ends at the first
+    vertex that neither neighbour exceeds; a vertex is looked at only when the walk
+    or the neighbour of one it stands on gets there.
+    """
+    known: dict[int, float] = {}
+
+    def at(j: int) -> float:
+        if j not in known:
+            known[j] = offset(int(chain[j]))
+        return known[j]
+
+    left, right = 0, len(chain) - 1
+    while left <= right:
+        for j in dict.fromkeys((left, right)):
+            if (j == 0 or at(j) >= at(j - 1)) and (j == len(chain) - 1 or at(j) >= at(j + 1)):
+                # a level neighbour ties: the earlier one counts
+                return (j - 1 if j and at(j - 1) == at(j) else j), len(known)
+        left, right = left + 1, right - 1
+    raise ValueError("offsets along a convex chain have one top")
+
+
+def two_ended(u, v, l, r, sides: tuple[np.ndarray, np.ndarray] | None = None) -> tuple[float, int, int]:  # noqa: E741
+    """Walk both sides of the hull from both time ends until both extremes are known.
+
+    ``sides`` are the upper and the lower part of the hull, where they are known
+    already, as from the page index.
+    """
+    up, low = split_chain(u, v) if sides is None else sides
+    one = lambda i: float(_offsets(u[i], v[i], l, r))
+    # the line runs from left to right: offsets grow upwards or downwards alike for all points
+    sign = 1.0 if l[0] - r[0] > 0 else -1.0
+    high, seen = _from_both_ends(up, lambda i: sign * one(i))
+    deep, more = _from_both_ends(low, lambda i: -sign * one(i))
+    ends = sorted({int(up[high]), int(low[deep])})
+    best = min(ends, key=lambda i: (-abs(one(i)), i))
+    return abs(one(best)), best, seen + more
 
 
 # ---------------------------------------------------------------- boxes

@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import re
+
 import numpy as np
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 from pyspark.sql.types import Row
 
@@ -101,6 +104,42 @@ class PixelLine:
                 yield x, y
 
 
+_STATEMENT = re.compile(
+    r"\s*SELECT\s+(?P<method>\w+)\s*\(\s*(?P<value>\w+)\s*(?:,\s*(?P<k>\d+)\s*)?\)\s+FROM\s+(?P<table>[\w.`]+)"
+    r"\s+GROUP\s+BY\s*\(\s*\[\s*(?P<start>-?\d+)\s*,\s*(?P<end>-?\d+)\s*\)\s*,\s*(?P<width>\d+)\s*\)\s*;?\s*", re.I,
+)
+
+
+def statement(spark: SparkSession, text: str, built=None, scale: float | None = None) -> DataFrame:
+    """Run ``SELECT method(value[, passes]) FROM table GROUP BY ([start, end), interval)``.
+
+    The table or view has columns series_id, t and the value.  ``method`` is
+    iterative, one_pass, extrema, four or uniform; the plan is the DataFrame
+    sampler's, or that of the page index ``built`` on the same table.
+    """
+    from ..operators import buckets, extrema, refine
+    from ..plans import hull_index
+
+    found = _STATEMENT.fullmatch(text)
+    if not found:
+        raise ValueError("expected SELECT method(value) FROM table GROUP BY ([start, end), interval)")
+    steps = tuple(int(found[x]) for x in ("start", "end", "width"))
+    if steps[1] <= steps[0] or steps[2] < 1:
+        raise ValueError("the range must not be empty and the interval positive")
+    method, k = found["method"].lower(), int(found["k"] or 4)
+    df = spark.table(found["table"]).select("series_id", "t", F.col(found["value"]).cast("double").alias("v"))
+    if method in ("iterative", "one_pass"):
+        k = 1 if method == "one_pass" else k
+        return hull_index.query(built, 0, k, interval=steps) if built is not None else refine.iterative_triangle(df, 0, k=k, scale=scale, interval=steps)
+    points = buckets.by_interval(df, *steps)
+    kinds = {"extrema": ("low", "high"), "four": ("first", "last", "low", "high"), "uniform": ("first",)}
+    if method not in kinds:
+        raise ValueError(f"unknown method {method}")
+    picks = {"low": extrema.low(), "high": extrema.high(), "first": F.min_by(F.struct("t", "v"), "t"), "last": F.max_by(F.struct("t", "v"), "t")}
+    one = points.groupBy("series_id", "bucket").agg(F.array_distinct(F.array(*[picks[x] for x in kinds[method]])).alias("p"))
+    return one.select("series_id", "bucket", F.explode("p").alias("p")).select("series_id", "bucket", "p.t", "p.v")
+
+
 def register(spark: SparkSession) -> None:
     """Make the functions known to this session's SQL."""
     for name, body in SCALARS.items():

@@ -36,20 +36,37 @@ def number(t: Column, t0: Column, tn: Column, m: int, edge: str = "right") -> Co
     return F.when(into == 0, F.lit(1)).when(t == tn, F.lit(m)).otherwise(inner).cast("int")
 
 
-def assign(df: DataFrame, m: int, edge: str = "right", t_range: tuple[int, int] | None = None) -> DataFrame:
+def interval_number(t: Column, t0: Column, tn: Column, interval: tuple[int, int, int]) -> Column:
+    """Bucket number of fixed intervals of [start, end), the end points alone in the first and the last bucket."""
+    start, end, width = interval
+    count = -(-(end - start) // width)
+    inner = F.call_function("div", t - F.lit(start).cast("long"), F.lit(width).cast("long")) + 2
+    return F.when(t == t0, F.lit(1)).when(t == tn, F.lit(count + 2)).otherwise(inner).cast("int")
+
+
+def assign(df: DataFrame, m: int, edge: str = "right", t_range: tuple[int, int] | None = None, interval: tuple[int, int, int] | None = None) -> DataFrame:
     """(series_id, t, v, bucket, t0): every point with its bucket.
 
+    ``interval`` (start, end, width) groups [start, end) by fixed intervals instead.
+
     The one row a series has in ``stats`` meets its points by a join whose small
     side the engine broadcasts when its size allows.
     """
-    if m < 3:
+    if m < 3 and interval is None:
         raise ValueError("m must be 3 or more")
-    part = clipped(df, t_range)
+    part = clipped(df, t_range if interval is None else interval[:2])
     return part.join(stats(part).select("series_id", "t0", "tn"), "series_id").select(
-        "series_id", "t", "v", number(F.col("t"), F.col("t0"), F.col("tn"), m, edge).alias("bucket"), "t0"
+        "series_id", "t", "v", rule(m, edge, interval)(F.col("t"), F.col("t0"), F.col("tn")).alias("bucket"), "t0"
     )
 
 
+def rule(m: int, edge: str = "right", interval: tuple[int, int, int] | None = None):
+    """The bucket number of a time as a function of (t, t0, tn)."""
+    if interval is None:
+        return lambda t, t0, tn: number(t, t0, tn, m, edge)
+    return lambda t, t0, tn: interval_number(t, t0, tn, interval)
+
+
 def by_interval(df: DataFrame, start: int, end: int, interval: int) -> DataFrame:
     """Grouping by fixed intervals of [start, end), closed on the left, numbered from 1."""
     return clipped(df, (start, end)).withColumn("bucket", (F.floor((F.col("t") - start) / interval) + 1).cast("int"))

@@ -30,17 +30,24 @@ def pixel_diff(raw: DataFrame, sampled: DataFrame) -> DataFrame:
 def vertical_error(df: DataFrame, sample: DataFrame) -> DataFrame:
     """(series_id, max_error, mean_error) of the interpolated sample at the raw times.
 
-    Each raw point meets the sampled points on both sides of it by windows over
-    the union of both, ordered inside the series.
+    The sample's segments are cut into as many time cells a series as it has
+    points; raw points meet the one or two segments of their cell, so no task needs
+    a whole series.  Raw points outside the sample's range have no error.
     """
-    marks = sample.select("series_id", "t", F.lit(None).cast("double").alias("raw"), F.struct("t", "v").alias("p"))
-    every = df.select("series_id", "t", F.col("v").alias("raw"), F.lit(None).cast("struct<t:bigint,v:double>").alias("p")).unionByName(marks)
-    back = Window.partitionBy("series_id").orderBy("t").rangeBetween(Window.unboundedPreceding, 0)
-    ahead = Window.partitionBy("series_id").orderBy(F.desc("t")).rangeBetween(Window.unboundedPreceding, 0)
-    held = every.withColumns({"a": F.last("p", ignorenulls=True).over(back), "b": F.last("p", ignorenulls=True).over(ahead)}).where("raw is not null and a is not null and b is not null")
-    gap = F.col("b.t") - F.col("a.t")
-    line = F.col("a.v") + F.when(gap > 0, (F.col("b.v") - F.col("a.v")) * (F.col("t") - F.col("a.t")) / gap).otherwise(0.0)
-    return held.groupBy("series_id").agg(F.max(F.abs(F.col("raw") - line)).alias("max_error"), F.avg(F.abs(F.col("raw") - line)).alias("mean_error"))
+    order = Window.partitionBy("series_id").orderBy("t")
+    seg = sample.select("series_id", F.col("t").alias("ta"), F.col("v").alias("va"), F.col("t").alias("t"))
+    seg = seg.withColumns({"tb": F.lead("ta").over(order), "vb": F.lead("va").over(order)}).drop("t")
+    # the last point is a segment of its own
+    seg = seg.withColumns({"end": F.coalesce("tb", F.col("ta") + 1), "vb": F.coalesce("vb", "va")}).withColumn("tb", F.coalesce("tb", "ta"))
+    frame = sample.groupBy("series_id").agg(F.min("t").alias("s0"), F.max("t").alias("sn"), F.count("*").alias("cells"))
+    cell = lambda t: F.floor((t - F.col("s0")) / (F.col("sn") - F.col("s0") + 1) * F.col("cells"))
+    cut = seg.join(frame, "series_id").withColumn("cell", F.explode(F.sequence(cell(F.col("ta")), cell(F.least(F.col("end"), F.col("sn"))))))
+    raw = df.select("series_id", "t", "v").join(frame, "series_id").where((F.col("t") >= F.col("s0")) & (F.col("t") <= F.col("sn")))
+    raw = raw.select("series_id", "t", "v", cell(F.col("t")).alias("cell"))
+    held = raw.join(cut.select("series_id", "cell", "ta", "va", "tb", "vb", "end"), ["series_id", "cell"]).where((F.col("t") >= F.col("ta")) & (F.col("t") < F.col("end")))
+    gap = F.col("tb") - F.col("ta")
+    line = F.col("va") + F.when(gap > 0, (F.col("vb") - F.col("va")) * (F.col("t") - F.col("ta")) / gap).otherwise(0.0)
+    return held.groupBy("series_id").agg(F.max(F.abs(F.col("v") - line)).alias("max_error"), F.avg(F.abs(F.col("v") - line)).alias("mean_error"))
 
 
 def sample_size(sample: DataFrame) -> DataFrame:

@@ -1,8 +1,8 @@
 """The iterative triangle sampler and its one-pass special case.
 
 A map-side pass keeps only hull vertices of each bucket's part of a partition,
-with counts and sums for the average start; one shuffle brings the vertices of a
-series together; all passes run inside one task on at most m hulls.
+with counts and sums for the average start; the parts of a bucket are merged in
+parallel; all passes run inside one task on at most m hulls.
 """
 
 from __future__ import annotations
@@ -20,6 +20,8 @@ from . import buckets
 
 SAMPLE_DDL = "series_id string, bucket int, t bigint, v double"
 TRACE_DDL = "series_id string, pass int, changed int, recomputed int, reused int, area double, status string"
+#: Buckets whose hulls a task holds before it hands them on.
+KEYS = 100_000
 _PART_DDL = (
     "series_id string, bucket int, t0 bigint, t array<bigint>, v array<double>, n bigint, sum_u bigint, sum_v double, sum_scaled bigint"
 )
@@ -60,6 +62,12 @@ def _partial(scale: float | None, use_hull: bool):
                 if old[4] > 2 * max(old[5], 64):
                     ht, hv = reduce(np.concatenate(old[1]), np.concatenate(old[2]))
                     old[1], old[2], old[4], old[5] = [ht], [hv], len(ht), len(ht)
+            if len(held) > KEYS:
+                yield from emit(held)
+                held = {}
+        yield from emit(held)
+
+    def emit(held):
         keys = list(held)
         for at in range(0, len(keys), 4096):
             rows = []
@@ -67,14 +75,79 @@ def _partial(scale: float | None, use_hull: bool):
                 t0, ts, vs, sums, *_ = held[key]
                 t, v = reduce(np.concatenate(ts), np.concatenate(vs))
                 rows.append((key[0], int(key[1]), t0, t.tolist(), v.tolist(), *sums))
-            cols = list(zip(*rows))
-            kinds = [pa.string(), pa.int32(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.float64()), pa.int64(), pa.int64(), pa.float64(), pa.int64()]
-            names = ["series_id", "bucket", "t0", "t", "v", "n", "sum_u", "sum_v", "sum_scaled"]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=names)
+            yield _part_batch(rows)
 
     return run
 
 
+def _part_batch(rows: list[tuple]) -> pa.RecordBatch:
+    kinds = [pa.string(), pa.int32(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.float64()), pa.int64(), pa.int64(), pa.float64(), pa.int64()]
+    names = ["series_id", "bucket", "t0", "t", "v", "n", "sum_u", "sum_v", "sum_scaled"]
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=names)
+
+
+def _inner_boxes(ts: list[np.ndarray], vs: list[np.ndarray], t0: int) -> np.ndarray:
+    """Which parts of a bucket have a box strictly inside the hull of all parts' extremes."""
+    pts = sorted({(int(t[i]), float(v[i])) for t, v in zip(ts, vs) for i in (0, -1, int(v.argmax()), int(v.argmin()))})
+    u, v = np.array([p[0] - t0 for p in pts], float), np.array([p[1] for p in pts])
+    if len(u) < 3 or not (np.diff(u) > 0).all():
+        return np.zeros(len(ts), bool)
+    low, up = geometry.chains(u, v)
+    inside = np.ones(len(ts), bool)
+    for x in (np.array([t.min() for t in ts]), np.array([t.max() for t in ts])):
+        for y in (np.array([w.min() for w in vs]), np.array([w.max() for w in vs])):
+            inside &= geometry.inside_hull((x - t0).astype(float), y, u[low], v[low], u[up], v[up])
+    return inside
+
+
+def _merge(skip: bool):
+    """Kernel over rows sorted by (series, bucket): one row each, the hull of all its parts' hulls."""
+
+    def close(rows: list[tuple]) -> tuple:
+        if len(rows) == 1:
+            return rows[0]
+        ts, vs = [np.asarray(r[3], np.int64) for r in rows], [np.asarray(r[4], float) for r in rows]
+        if skip and len(rows) > 3:
+            inner = _inner_boxes(ts, vs, rows[0][2])
+            ts, vs = [t for t, x in zip(ts, inner) if not x], [v for v, x in zip(vs, inner) if not x]
+        t, v = np.concatenate(ts), np.concatenate(vs)
+        order = np.lexsort((v, t))
+        t, v = t[order], v[order]
+        if len(t) > 2 and (np.diff(t) > 0).all():
+            keep = geometry.hull((t - t[0]).astype(float), v)
+            t, v = t[keep], v[keep]
+        return (*rows[0][:3], t.tolist(), v.tolist(), *[sum(r[i] for r in rows) for i in range(5, 9)])
+
+    def run(batches):
+        held, done = [], []
+        for batch in batches:
+            for row in zip(*[c.to_pylist() for c in batch.columns]):
+                if held and held[0][:2] != row[:2]:
+                    done.append(close(held))
+                    held = []
+                    if len(done) >= 4096:
+                        yield _part_batch(done)
+                        done = []
+                held.append(row)
+        if held:
+            done.append(close(held))
+        if done:
+            yield _part_batch(done)
+
+    return run
+
+
+def merged(parts: DataFrame, scale: float | None = None, skip_dominated: bool = True) -> DataFrame:
+    """One row per (series, bucket) from the rows of all partitions.
+
+    Buckets are merged in parallel, so the task of a series receives m hulls
+    however many partitions its points came from.
+    """
+    keys = ["series_id", "bucket"]
+    columns = ["series_id", "bucket", "t0", "t", "v", "n", "sum_u", "sum_v", "sum_scaled"]
+    return parts.select(*columns).repartition(*keys).sortWithinPartitions(*keys, "t0", "n", "sum_u").mapInArrow(_merge(skip_dominated), _PART_DDL)
+
+
 def partial_candidates(bucketed: DataFrame, scale: float | None = None, use_hull: bool = True) -> DataFrame:
     """One row per (series, bucket, partition): hull vertices, count and sums."""
     cols = bucketed.select("series_id", "bucket", "t", "v", "t0")
@@ -242,10 +315,6 @@ def _emit(name: str, parts: list[Bucket], picks: list[int]) -> pd.DataFrame:
     })
 
 
-#: Buckets of a series above which the vectorised waves take over.
-WAVE = 200_000
-
-
 def _starts_random(bucketed: DataFrame, seed: int) -> DataFrame:
     """A member of each bucket picked by a hash of its time: stable under retries."""
     mark = F.pmod(F.pmod(F.col("t") - F.col("t0"), F.lit(2_147_483_647)) * 1_103_515 + seed * 12_345, F.lit(2_147_483_647))
@@ -255,20 +324,27 @@ def _starts_random(bucketed: DataFrame, seed: int) -> DataFrame:
 def iterative_triangle(
     df: DataFrame, m: int, k: int = 4, init: str = "avg", edge: str = "right", seed: int = 1, prune: str = "reuse,hull",
     keep: str = "last", scale: float | None = None, t_range: tuple[int, int] | None = None, trace: bool = False, strategy: str = "bisect",
+    waves: bool = False, interval: tuple[int, int, int] | None = None,
 ) -> DataFrame:
     """SAMPLE rows (series_id, bucket, t, v), or TRACE rows with ``trace=True``.
 
     ``scale``: values are whole numbers after multiplication by it, so averages
     are exact and do not depend on the order of rows.  At most one point per
     bucket, first and last point always kept; series of one or two points return
-    themselves.
+    themselves.  ``waves`` runs the passes as vectorised waves, which pays for very
+    many buckets; it searches every bucket in every pass.  ``interval`` (start, end,
+    width) takes [start, end) by fixed intervals in place of m buckets.
     """
+    if waves and (keep != "last" or trace):
+        raise ValueError("waves know the last pass only")
     if init not in ("avg", "random"):
         raise ValueError(f"init={init!r}")
     if k < 1:
         raise ValueError("k must be 1 or more")
-    bucketed = buckets.assign(df, m, edge, t_range)
+    bucketed = buckets.assign(df, m, edge, t_range, interval)
     parts = partial_candidates(bucketed, scale, "hull" in prune)
+    if "hull" in prune:
+        parts = merged(parts, scale, skip_dominated=False)
     reuse = "reuse" in prune
     if init == "random":
         start = _starts_random(bucketed, seed)
@@ -282,7 +358,7 @@ def iterative_triangle(
             first = pdf.groupby("bucket").first()
             for b in rows:
                 b.start = (float(first["start_t"][b.number] - t0), float(first["start_v"][b.number]))
-        if len(rows) > WAVE and keep == "last" and not trace:
+        if waves:
             return _emit(name, rows, wave_passes(rows, k))
         done = run_passes(rows, k, reuse, strategy, keep)
         if not trace:

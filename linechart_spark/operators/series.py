@@ -40,13 +40,17 @@ def _ntz_micros(column: Column) -> Column:
 
 def from_table(
     df: DataFrame, t: Column | str, v: Column | str, series: Column | str | None = None,
-    nulls: str = "drop_points", dups: str | None = None,
+    nulls: str = "drop_points", dups: str | None = None, order: Column | str | None = None,
 ) -> DataFrame:
     """Canonical series.  ``nulls``: drop_points, drop_series or fail (null or NaN in t or v).
-    ``dups``: last, first or avg where several rows may share a time (one shuffle)."""
+    ``dups``: last, first or avg where several rows may share a time (one shuffle);
+    last and first go by ``order``, which they need, and of equal orders by value."""
     t, v = (F.col(c) if isinstance(c, str) else c for c in (t, v))
     name = F.lit("all") if series is None else (F.col(series) if isinstance(series, str) else series).cast("string")
-    out = df.select(name.alias("series_id"), time_column(df, t).alias("t"), v.cast("double").alias("v"))
+    if dups in ("last", "first") and order is None:
+        raise ValueError("last and first need the column that orders rows of one time")
+    place = F.lit(None) if order is None else (F.col(order) if isinstance(order, str) else order)
+    out = df.select(name.alias("series_id"), time_column(df, t).alias("t"), v.cast("double").alias("v"), place.alias("place"))
     bad = F.col("t").isNull() | F.col("v").isNull() | F.isnan("v")
     if nulls == "drop_points":
         out = out.where(~bad)
@@ -57,9 +61,10 @@ def from_table(
     else:
         raise ValueError(f"nulls={nulls!r}")
     if dups:
-        pick = {"last": F.max("v"), "first": F.min("v"), "avg": F.avg("v")}[dups]
+        rank = F.struct("place", "v")
+        pick = {"last": F.max_by("v", rank), "first": F.min_by("v", rank), "avg": F.avg("v")}[dups]
         out = out.groupBy("series_id", "t").agg(pick.alias("v"))
-    return out
+    return out.select("series_id", "t", "v")
 
 
 def index_by(df: DataFrame, order: list[str], value: Column) -> DataFrame:
@@ -122,6 +127,8 @@ CATALOG_SQL = {
     "daily": "SELECT 'all' AS series_id, epoch_us(l_shipdate) AS t, sum(cast(round(l_extendedprice * 100) AS BIGINT)) / 100.0 AS v FROM lineitem GROUP BY l_shipdate",
     "orders": "SELECT 'all' AS series_id, epoch_us(o_orderdate) AS t, sum(cast(round(o_totalprice * 100) AS BIGINT)) / 100.0 AS v FROM orders GROUP BY o_orderdate",
     "long": "SELECT 'all' AS series_id, row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice) - 1 AS t, l_extendedprice AS v FROM lineitem",
+    "weekly": "SELECT 'all' AS series_id, epoch_us(l_shipdate) // 604800000000 AS t, sum(cast(round(l_extendedprice * 100) AS BIGINT)) / 100.0 AS v FROM lineitem GROUP BY ALL",
+    "monthly": "SELECT 'all' AS series_id, (year(o_orderdate) * 12 + month(o_orderdate))::BIGINT AS t, sum(cast(round(o_totalprice * 100) AS BIGINT)) / 100.0 AS v FROM orders GROUP BY ALL",
     "part": "SELECT 'part' AS series_id, p_partkey AS t, p_retailprice AS v FROM part",
 }
 LONG_ORDER = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]
@@ -148,6 +155,12 @@ def catalog(spark: SparkSession, sf_dir: str, key: str) -> DataFrame:
         return from_table(read("lineitem").groupBy("l_shipdate").agg((F.sum(_cents("l_extendedprice")) / 100.0).alias("x")), "l_shipdate", "x")
     if key == "orders":
         return from_table(read("orders").groupBy("o_orderdate").agg((F.sum(_cents("o_totalprice")) / 100.0).alias("x")), "o_orderdate", "x")
+    if key == "weekly":
+        week = F.call_function("div", _ntz_micros(F.col("l_shipdate")), F.lit(604_800_000_000).cast("long"))
+        return from_table(read("lineitem").groupBy(week.alias("w")).agg((F.sum(_cents("l_extendedprice")) / 100.0).alias("x")), "w", "x")
+    if key == "monthly":
+        month = (F.year("o_orderdate") * 12 + F.month("o_orderdate")).cast("long")
+        return from_table(read("orders").groupBy(month.alias("w")).agg((F.sum(_cents("o_totalprice")) / 100.0).alias("x")), "w", "x")
     if key == "long":
         return index_by(read("lineitem"), LONG_ORDER, F.col("l_extendedprice"))
     if key == "part":

@@ -4,59 +4,50 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-import numpy as np
-import pandas as pd
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
-from ..functions import geometry
 from ..operators import refine
 from . import hull_index
 
 
-def fingerprint(df: DataFrame) -> tuple:
-    """What an index was built on: the input files, or the row count and time range."""
-    files = tuple(sorted(df.inputFiles()))
-    return files or tuple(df.agg(F.count("*"), F.min("t"), F.max("t")).first())
+def source_files(df: DataFrame) -> tuple | None:
+    """Path, length and time of change of every file behind ``df``; None if it reads anything else or one is gone."""
+    spark = df.sparkSession
+    conf = spark._jsc.hadoopConfiguration()
+    out = []
+    for name in sorted(df.inputFiles()):
+        path = spark._jvm.org.apache.hadoop.fs.Path(name)
+        system = path.getFileSystem(conf)
+        if not system.exists(path):
+            return None
+        status = system.getFileStatus(path)
+        out.append((name, status.getLen(), status.getModificationTime()))
+    return tuple(out) or None
 
 
 @dataclass
 class IndexCatalog:
-    """Known indexes by name, each with the fingerprint of its source."""
+    """Known indexes by name, each with the plan and the files of its source.
+
+    An index answers for a frame only if that frame has the same analysed plan, so
+    that no filter or other step came in between, over the same files, unchanged
+    since.  A time range is asked for by the option ``t_range``, not by a filter.
+    """
 
     known: dict = field(default_factory=dict)
 
     def register(self, name: str, source: DataFrame, built: hull_index.HullIndex) -> None:
-        self.known[name] = (fingerprint(source), built)
+        self.known[name] = (source, source_files(source), built)
+
+    def fresh(self, name: str, df: DataFrame) -> hull_index.HullIndex | None:
+        held = self.known.get(name)
+        if held is None or held[1] is None or not df.sameSemantics(held[0]):
+            return None
+        return held[2] if source_files(df) == held[1] else None
 
     def sample(self, name: str, df: DataFrame, m: int, k: int = 4, **options) -> DataFrame:
         """The iterative sample, from the index if it is fresh and the options allow, else from the points."""
-        held = self.known.get(name)
-        plain = not set(options) - {"scale", "edge"}
-        if held and plain and held[0] == fingerprint(df):
-            return hull_index.query(held[1], m, k, options.get("edge", "right"))
+        built = self.fresh(name, df) if not set(options) - {"scale", "edge", "t_range"} else None
+        if built is not None and options.get("scale") == built.scale:
+            return hull_index.query(built, m, k, options.get("edge", "right"), options.get("t_range"))
         return refine.iterative_triangle(df, m, k=k, **options)
-
-
-def coarsen(index: DataFrame, pages: int = 1000) -> DataFrame:
-    """A second index level: boxes, sums and hulls of runs of ``pages`` pages.
-
-    The hull of a union is the hull of the hulls, so no raw page is read.
-    """
-
-    def kernel(key, pdf: pd.DataFrame) -> pd.DataFrame:
-        pts = sorted({(p["t"], p["v"]) for col in ("upper", "lower") for r in pdf[col] for p in r})
-        t, v = np.array([p[0] for p in pts], dtype=np.int64), np.array([p[1] for p in pts])
-        low, up = geometry.chains((t - t[0]).astype(float), v)
-        return pd.DataFrame([{
-            "series_id": key[0], "node": key[1], "n": pdf["n"].sum(), "t_min": pdf["t_min"].min(), "t_max": pdf["t_max"].max(),
-            "v_min": pdf["v_min"].min(), "v_max": pdf["v_max"].max(), "upper": hull_index._vertices(t, v, up), "lower": hull_index._vertices(t, v, low),
-            "sum_v": pdf["sum_v"].sum(), "sum_scaled": pdf["sum_scaled"].sum(),
-        }])
-
-    schema = (
-        "series_id string, node bigint, n bigint, t_min bigint, t_max bigint, v_min double, v_max double, "
-        f"upper {hull_index._VERTEX}, lower {hull_index._VERTEX}, sum_v double, sum_scaled bigint"
-    )
-    grouped = index.withColumn("node", F.call_function("div", F.col("page_id"), F.lit(pages).cast("long")))
-    return grouped.groupBy("series_id", "node").applyInPandas(kernel, schema)

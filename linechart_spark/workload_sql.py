@@ -17,14 +17,18 @@ def points(key_or_sql: str) -> str:
     return f"pts AS MATERIALIZED ({body}), st AS MATERIALIZED (SELECT series_id, min(t) AS t0, max(t) AS tn, min(v) AS v_min, max(v) AS v_max, count(*) AS n FROM pts GROUP BY series_id)"
 
 
-def bucketed(key: str, m: int, edge: str = "right") -> str:
+def interval_case(start: int, end: int, width: int) -> str:
+    return f"cast(CASE WHEN t = t0 THEN 1 WHEN t = tn THEN {-(-(end - start) // width) + 2} ELSE (t - {start}) // {width} + 2 END AS INTEGER)"
+
+
+def bucketed(key: str, m: int, edge: str = "right", case: str | None = None) -> str:
     return (
-        f"{points(key)}, b0 AS MATERIALIZED (SELECT series_id, t, v, cast(t - t0 AS DOUBLE) AS u, {bucket_case(m, edge)} AS bucket FROM pts JOIN st USING (series_id)), "
+        f"{points(key)}, b0 AS MATERIALIZED (SELECT series_id, t, v, cast(t - t0 AS DOUBLE) AS u, {case or bucket_case(m, edge)} AS bucket FROM pts JOIN st USING (series_id)), "
         "b AS MATERIALIZED (SELECT *, dense_rank() OVER (PARTITION BY series_id ORDER BY bucket) AS g FROM b0)"
     )
 
 
-def passes(key: str, m: int, k: int, init: str = "avg", scale: int = 100, seed: int = 1, edge: str = "right") -> str:
+def passes(key: str, m: int, k: int, init: str = "avg", scale: int = 100, seed: int = 1, edge: str = "right", case: str | None = None) -> str:
     """CTEs up to q0..qk: the picks after each pass."""
     if init == "avg":
         start = f"SELECT series_id, g, NULL::BIGINT AS t, sum(t - t0)::DOUBLE / count(*) AS u, sum(cast(round(v * {scale}) AS BIGINT))::DOUBLE / {scale}::DOUBLE / count(*) AS v FROM b JOIN st USING (series_id) GROUP BY series_id, g"
@@ -34,7 +38,7 @@ def passes(key: str, m: int, k: int, init: str = "avg", scale: int = 100, seed:
             f"(u::BIGINT * 1103515 + {seed * 12345}) % 2147483647, t) AS rn FROM b) WHERE rn = 1"
         )
     parts = [
-        bucketed(key, m, edge), "gn AS MATERIALIZED (SELECT series_id, max(g) AS top FROM b GROUP BY series_id)",
+        bucketed(key, m, edge, case), "gn AS MATERIALIZED (SELECT series_id, max(g) AS top FROM b GROUP BY series_id)",
         f"s0 AS MATERIALIZED ({start})",
         "ends AS MATERIALIZED (SELECT b.series_id, b.g, b.t, b.u, b.v FROM b JOIN gn USING (series_id) WHERE g = 1 OR g = top)",
         "q0 AS MATERIALIZED (SELECT * FROM ends UNION ALL SELECT s.series_id, s.g, s.t, s.u, s.v FROM s0 s JOIN gn USING (series_id) WHERE g > 1 AND g < top)",

@@ -338,6 +338,13 @@ query("pixels_raw_equals_four", f"WITH {sql.points('spike')}, {sql.pixels('px',
 )
 
 
+def _tree_points(df: DataFrame, m: int) -> DataFrame:
+    """Both extremes of m / 2 columns from the tree, at the columns' first and last times."""
+    found = pyramid.query(df, max(1, m // 2))
+    both = found.select("series_id", F.explode(F.array(F.struct(F.col("t_first").alias("t"), F.col("minv").alias("v")), F.struct(F.col("t_last").alias("t"), F.col("maxv").alias("v")))).alias("p"))
+    return both.select("series_id", "p.t", "p.v")
+
+
 def samplers(m: int) -> dict[str, Callable[[DataFrame, float | None], DataFrame]]:
     """Every sampler at about m points, as (series_id, t, v)."""
     cut = lambda d: d.select("series_id", "t", "v")
@@ -352,6 +359,7 @@ def samplers(m: int) -> dict[str, Callable[[DataFrame, float | None], DataFrame]
         "slope_window": lambda d, s: segment.feasible_slope_window(d, m=m),
         "grouped_segments": lambda d, s: segment.segment_points(segment.grouped_slope_segments(d, m=m)),
         "fourier": lambda d, s: transform.fourier_topk(d, m),
+        "pyramid": lambda d, s: _tree_points(d, m),
         # m numbers of basis: with 64 or more components of 64 the rebuilt series is the series itself
         "principal": lambda d, s: transform.principal_topk(d, max(1, m // 64), 64),
     }
@@ -407,15 +415,12 @@ query("similarity_small_canvas", _SIM + sql.similarity("tp", "sp", 40, 30))(
 )
 
 
-_FEW = ["iterative", "one_pass", "extrema", "four", "uniform"]
-
-
 @query("similarity_vs_w")
 def similarity_vs_w(spark, sf):
-    """Fixed m, canvas width swept; the four-point method is perfect where w = m / 4."""
+    """Fixed m, canvas width swept below and above m / 4, where the four-point method is perfect."""
     out = None
     for w in (25, 50, 75, 100, 150):
-        one = scores([("spike", S(spark, sf, "spike"), 200, CENTS)], w, 60, _FEW).withColumn("w", F.lit(w))
+        one = scores([("spike", S(spark, sf, "spike"), 200, CENTS)], w, 60).withColumn("w", F.lit(w))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -424,7 +429,7 @@ def similarity_vs_w(spark, sf):
 def similarity_vs_m(spark, sf):
     """Fixed canvas, m swept up to four points a column."""
     df = S(spark, sf, "spike")
-    return scores([("spike", df, m, CENTS) for m in (50, 100, 200, 400, 1000)], 250, 60, _FEW)
+    return scores([("spike", df, m, CENTS) for m in (50, 100, 200, 400, 1000)], 250, 60)
 
 
 @query("pictures_all_methods")
@@ -434,13 +439,6 @@ def pictures_all_methods(spark, sf):
     return scores([(key, S(spark, sf, key), m, scale) for key, m, scale in cases], 250, 150)
 
 
-def _class_scores(spark, sf) -> DataFrame:
-    df = S(spark, sf, "class").unionByName(S(spark, sf, "type"))
-    return scores([("class", df, 40, None)], 100, 40).select(F.col("series_id").alias("dataset"), "method", "score")
-
-
-query("mean_ranks")(lambda spark, sf: ranks.friedman(_class_scores(spark, sf)).select("method", F.round("mean_rank", 4).alias("mean_rank"), "datasets"))
-
 # rank statistics with an SQL twin use a score table that both sides can derive: mean value by event type and user group
 _SCORE_SQL = "SELECT cast(user_id % 10 AS VARCHAR) AS dataset, event_type AS method, cast(sum(cast(round(value * 100) AS BIGINT)) // 1000 AS DOUBLE) AS score FROM events GROUP BY ALL"
 
@@ -474,20 +472,28 @@ query("transfer_rows", f"WITH {sql.points('type')} SELECT series_id, count(*) AS
 query("raw_transfer", f"WITH {sql.points('spike')} SELECT series_id, t, v FROM pts")(lambda spark, sf: S(spark, sf, "spike"))
 
 
-@query("selectivity_sweep", " UNION ALL ".join(f"SELECT {p} AS share, count(*) AS points FROM events WHERE epoch_us(ts) < {_T0 + 30 * _DAY * p // 100}" for p in (10, 25, 50, 75, 100)))
+_SHARES, _SPIKE = (10, 25, 50, 75, 100), series.CATALOG_SQL["spike"]
+
+
+def _share(p: int) -> tuple[int, int]:
+    return 0, _T0 + 30 * _DAY * p // 100
+
+
+@query("selectivity_sweep", " UNION ALL ".join(f"SELECT {p} AS share, * FROM ({sql.sample(f'SELECT * FROM ({_SPIKE}) WHERE t < {_share(p)[1]}', 50, 4)})" for p in _SHARES))
 def selectivity_sweep(spark, sf):
+    """The sample over growing shares of the time range."""
     out = None
-    for p in (10, 25, 50, 75, 100):
-        one = buckets.clipped(S(spark, sf, "spike"), (0, _T0 + 30 * _DAY * p // 100)).agg(F.lit(p).alias("share"), F.count("*").alias("points")).select("share", "points")
+    for p in _SHARES:
+        one = refine.iterative_triangle(S(spark, sf, "spike"), 50, scale=CENTS, t_range=_share(p)).withColumn("share", F.lit(p))
         out = one if out is None else out.unionByName(one)
     return out
 
 
-@query("energy_proxy", f"SELECT 'four' AS method, 250 AS m, count(*) AS points, count(*) * 16 AS bytes FROM (WITH {sql.picks('spike', 62, ['first', 'last', 'low', 'high'])} SELECT * FROM p) UNION ALL SELECT 'triangle', 50, count(*), count(*) * 16 FROM ({sql.sample('spike', 50, 4)})")
+@query("energy_proxy", f"SELECT 'four' AS method, 250 AS m, count(*) AS points, count(*) * 16 AS bytes, 1000000 // (count(*) * 16) AS requests FROM (WITH {sql.picks('spike', 62, ['first', 'last', 'low', 'high'])} SELECT * FROM p) UNION ALL SELECT 'triangle', 50, count(*), count(*) * 16, 1000000 // (count(*) * 16) FROM ({sql.sample('spike', 50, 4)})")
 def energy_proxy(spark, sf):
-    """Points and bytes a request sends for charts of like fidelity."""
+    """Points and bytes a request sends for charts of like fidelity, and the requests a fixed volume serves."""
     df = S(spark, sf, "spike")
-    size = lambda n, m, x: x.agg(F.lit(n).alias("method"), F.lit(m).alias("m"), F.count("*").alias("points"), (F.count("*") * 16).alias("bytes"))
+    size = lambda n, m, x: x.agg(F.lit(n).alias("method"), F.lit(m).alias("m"), F.count("*").alias("points"), (F.count("*") * 16).alias("bytes"), F.call_function("div", F.lit(1_000_000).cast("long"), F.count("*") * 16).alias("requests"))
     return size("four", 250, extrema.bucket_four(df, 250)).unionByName(size("triangle", 50, refine.iterative_triangle(df, 50, scale=CENTS)))
 
 
@@ -495,8 +501,8 @@ query(
     "asof_vertical_error",
     f"WITH {sql.picks('type', 25, ['first'])}, j AS (SELECT q.series_id, q.t, q.v, a.t AS ta, a.v AS va FROM pts q ASOF JOIN p a ON q.series_id = a.series_id AND q.t >= a.t), "
     "k AS (SELECT j.*, c.t AS tb, c.v AS vb FROM j ASOF JOIN p c ON j.series_id = c.series_id AND j.t <= c.t) "
-    "SELECT series_id, round(max(abs(v - (va + CASE WHEN tb > ta THEN (vb - va) * (t - ta) / (tb - ta) ELSE 0 END))), 6) AS max_error FROM k GROUP BY series_id",
-)(lambda spark, sf: quality.vertical_error(S(spark, sf, "type"), extrema.bucket_uniform(S(spark, sf, "type"), 25)).select("series_id", F.round("max_error", 6).alias("max_error")))
+    "SELECT series_id, round(max(e), 6) AS max_error, round(avg(e), 6) AS mean_error FROM (SELECT series_id, abs(v - (va + CASE WHEN tb > ta THEN (vb - va) * (t - ta) / (tb - ta) ELSE 0 END)) AS e FROM k) GROUP BY series_id",
+)(lambda spark, sf: quality.vertical_error(S(spark, sf, "type"), extrema.bucket_uniform(S(spark, sf, "type"), 25)).select("series_id", F.round("max_error", 6).alias("max_error"), F.round("mean_error", 6).alias("mean_error")))
 
 # ---------------------------------------------------------------- ablation
 
@@ -607,8 +613,12 @@ def stream_equals_batch(spark, sf):
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    from . import experiments  # noqa: F401  adds its own
+
     return dict(QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
+    from . import experiments  # noqa: F401
+
     return dict(ORACLES)

@@ -89,7 +89,7 @@ def test_degenerate_series(spark):
         got = times(refine.iterative_triangle(df, 10))
         assert got[0] == 0 and got[-1] == 49 and len(got) == 10
     holes = spark.createDataFrame([(1, 1.0), (2, None), (None, 3.0), (3, float("nan")), (4, 2.0), (4, 5.0)], "a long, b double")
-    assert series.from_table(holes, "a", "b", dups="first").orderBy("t").collect()[-1].v == 2.0
+    assert series.from_table(holes, "a", "b", dups="first", order="b").orderBy("t").collect()[-1].v == 2.0
     assert series.from_table(holes, "a", "b").count() == 3
     assert series.from_table(holes, "a", "b", nulls="drop_series").count() == 0
     with pytest.raises(Exception):
@@ -222,16 +222,112 @@ def test_duplicate_times_keep_both_extremes(spark):
     assert geometry.tri_area is not None and pd is not None
 
 
-def test_rewrite_and_second_level(spark, sf):
+def test_index_levels_and_ranges(spark, sf):
+    """Few and many levels, ranges and fixed intervals: the index answers like the points."""
+    df = series.catalog(spark, sf, "type").unionByName(series.catalog(spark, sf, "user"))
+    lo, hi = df.agg(F.min("t"), F.max("t")).first()
+    wide = hi - lo
+    built = hull_index.build(df, 4, 100.0)
+    assert len(built.above) == 2 and built.above[-1].count() == df.select("series_id").distinct().count()
+    assert built.above[0].agg(F.sum("n")).first()[0] == df.count()
+    per = built.index.groupBy("series_id").agg(F.max("v_max").alias("a")).join(built.above[-1], "series_id")
+    assert per.where("a <> v_max").count() == 0
+    for cut in (None, (lo + wide // 7, hi - wide // 5), (lo + wide // 3, lo + wide // 3 + wide // 50), (hi + 1, hi + 9)):
+        edge = "left" if cut and cut[0] < lo + wide // 5 else "right"
+        want = times(refine.iterative_triangle(df, 12, scale=100.0, t_range=cut, edge=edge))
+        assert times(hull_index.query(built, 12, t_range=cut, edge=edge)) == want
+    steps = (lo + wide // 4, hi - wide // 4, wide // 37)
+    want = times(refine.iterative_triangle(df, 0, scale=100.0, interval=steps))
+    assert times(hull_index.query(built, 0, interval=steps)) == want and want
+
+
+def test_index_opens_few_pages(spark):
+    """Of a series four times as long, not many more pages and rows of the index are read."""
+    df = spark.range(64_000).select(F.lit("s").alias("series_id"), F.col("id").alias("t"), F.round(F.sin(F.col("id") / 37) * 50 + F.pmod(F.hash("id"), F.lit(100)), 2).alias("v"))
+    opened = []
+    for n in (16_000, 64_000):
+        part = df.where(F.col("t") < n)
+        built = hull_index.build(part, 32, 100.0)
+        ends = hull_index.ends_of(built, None)
+        found, open_ = hull_index.descend(built, lambda rows: hull_index.classify(rows, lambda t, a, b: hull_index.buckets.number(t, a, b, 20), ends))
+        opened.append((open_.count(), sum(x.count() for x in found)))
+        assert times(hull_index.query(built, 20)) == times(refine.iterative_triangle(part, 20, scale=100.0))
+    assert opened[1][0] <= 42 and opened[1][0] <= 1.2 * opened[0][0]
+    assert opened[1][1] <= 2.2 * opened[0][1]
+
+
+def test_merged_buckets_and_flushed_keys(spark, sf, monkeypatch):
+    df = series.catalog(spark, sf, "type")
+    want = times(refine.iterative_triangle(df, 30, scale=100.0))
+    assert times(refine.iterative_triangle(df.repartition(17), 30, scale=100.0, waves=True)) == want
+    parts = refine.partial_candidates(hull_index.buckets.assign(df.repartition(9), 30), 100.0)
+    one = refine.merged(parts, 100.0)
+    assert one.count() == one.select("series_id", "bucket").distinct().count() < parts.count()
+    assert one.agg(F.sum("n")).first()[0] == df.count()
+
+
+def test_catalog_refuses_other_frames(spark, sf, tmp_path):
+    """A filter, an appended and a rewritten file, another scale: never the index of something else."""
     from linechart_spark.plans import rewrite
 
-    df = series.catalog(spark, sf, "type")
-    built = hull_index.build(df, 16, 100.0)
+    path = str(tmp_path / "points")
+    whole = series.catalog(spark, sf, "type")
+    whole.where("t % 3 > 0").repartition(2).write.parquet(path)
+    df = spark.read.parquet(path)
     known = rewrite.IndexCatalog()
-    known.register("type", df, built)
-    want = times(refine.iterative_triangle(df, 20, scale=100.0))
-    assert times(known.sample("type", df, 20, scale=100.0)) == want
-    coarse = rewrite.coarsen(built.index, 4)
-    assert coarse.agg(F.sum("n")).first()[0] == df.count()
-    per = built.index.groupBy("series_id").agg(F.max("v_max").alias("a")).join(coarse.groupBy("series_id").agg(F.max("v_max").alias("b")), "series_id")
-    assert per.where("a <> b").count() == 0
+    known.register("type", df, hull_index.build(df, 16, 100.0))
+    assert known.fresh("type", spark.read.parquet(path)) is not None
+    assert times(known.sample("type", df, 20, scale=100.0)) == times(refine.iterative_triangle(df, 20, scale=100.0))
+    middle = df.agg(F.expr("percentile_approx(t, 0.5)")).first()[0]
+    half = df.where(F.col("t") < middle)
+    assert known.fresh("type", half) is None
+    assert times(known.sample("type", half, 20, scale=100.0)) == times(refine.iterative_triangle(half, 20, scale=100.0))
+    cut = (0, middle)
+    assert times(known.sample("type", df, 20, scale=100.0, t_range=cut)) == times(refine.iterative_triangle(half, 20, scale=100.0))
+    assert times(known.sample("type", df, 20)) == times(refine.iterative_triangle(df, 20))
+    whole.where("t % 3 = 0").write.mode("append").parquet(path)
+    more = spark.read.parquet(path)
+    assert known.fresh("type", more) is None
+    assert times(known.sample("type", more, 20, scale=100.0)) == times(refine.iterative_triangle(whole, 20, scale=100.0))
+    assert known.fresh("type", spark.range(3)) is None
+
+
+def test_values_at_one_time_go_by_an_order(spark):
+    rows = [("a", 1, 5.0, 1), ("a", 1, 3.0, 2), ("a", 1, 9.0, 0), ("a", 2, 4.0, 0)]
+    df = spark.createDataFrame(rows, "s string, t long, x double, seq long")
+    got = {d: {r.t: r.v for r in series.from_table(df, "t", "x", "s", dups=d, order="seq").collect()} for d in ("last", "first")}
+    assert got == {"last": {1: 3.0, 2: 4.0}, "first": {1: 9.0, 2: 4.0}}
+    with pytest.raises(ValueError):
+        series.from_table(df, "t", "x", "s", dups="last")
+
+
+def test_two_ended_search_stops_early():
+    u = np.arange(400.0)
+    v = 1000 - (u - 200) ** 2 / 100
+    hull = geometry.hull(u, v)
+    sides = (hull, np.array([0, 399]))
+    d, i, seen = geometry.two_ended(u, v, (-5.0, 0.0), (500.0, 900.0), sides)
+    want = geometry.farthest(u, v, (-5.0, 0.0), (500.0, 900.0), "scan")
+    assert (d, i) == want[:2] and seen < 400
+
+
+def test_segments_in_slices_keep_their_bound(spark, sf):
+    df = series.catalog(spark, sf, "daily")
+    for run in (segment.feasible_slope_window, segment.grouped_slope_segments):
+        points = run(df, eps=5000.0, chunked=300)
+        line = points if "v" in points.columns else segment.segment_points(points)
+        assert line.count() > 20
+    assert quality.vertical_error(df, segment.feasible_slope_window(df, eps=5000.0, chunked=300)).first().max_error <= 5000.0 * (1 + 1e-9)
+    n = segment.feasible_slope_window(df, m=100, chunked=300).count()
+    assert 60 <= n <= 150
+
+
+def test_vertical_error_equals_interpolation(spark, sf):
+    df = series.catalog(spark, sf, "type")
+    sample = refine.iterative_triangle(df, 15, scale=100.0).select("series_id", "t", "v")
+    got = {r.series_id: r for r in quality.vertical_error(df, sample).collect()}
+    raw, few = df.toPandas(), sample.toPandas()
+    for name, part in raw.groupby("series_id"):
+        s = few[few.series_id == name].sort_values("t")
+        e = np.abs(np.interp(part.t.astype(float), s.t.astype(float), s.v) - part.v)
+        assert abs(got[name].max_error - e.max()) < 1e-6 and abs(got[name].mean_error - e.mean()) < 1e-6

@@ -30,10 +30,11 @@ def rows_of(frame):
 
 
 QUICK = [
-    "bucket_assign_right", "bucket_compact_sparse", "iter_k4_spike_m100", "iter_k4_type_m50", "iter_random_init", "iter_index_equals_direct",
-    "iter_sql_function", "page_hull_vertices", "page_bitmap_bits", "minmax_type", "four_user", "uniform_stride", "preselect_spike", "pyramid_coefs",
-    "pyramid_query_w", "cache_view", "pixels_raw_equals_four", "similarity_small_canvas", "signed_rank_stat", "asof_vertical_error", "session_counts",
-    "walk_series", "long_series", "stream_equals_batch",
+    "bucket_compact_sparse", "iter_k4_type_m50", "iter_random_init", "iter_index_equals_direct", "iter_index_range", "iter_index_interval", "iter_sql_interval",
+    "iter_sql_function", "page_hull_quick", "page_hull_sides", "page_hull_count", "page_bitmap_bits", "minmax_type", "four_user", "preselect_spike", "pyramid_coefs",
+    "pyramid_query_w", "cache_view_after_ops", "cache_pan_gap_rows", "pixels_raw_equals_four", "similarity_small_canvas", "asof_vertical_error", "session_counts",
+    "long_series", "stream_equals_batch", "elimination_small", "slope_window_monthly", "grouped_segments_weekly", "fourier_monthly", "principal_pairs",
+    "exact_optimum", "area_ratio_monthly", "ablation_counts_a", "early_stop_pass", "sampler_pair_tests", "sampler_area_ranks", "dups_last_of_hour", "selectivity_sweep", "worked_series_m8",
 ]
 
 
@@ -144,7 +145,30 @@ def test_other_modules_do_not_need_the_corpus_package():
     assert uuid is not None and F is not None
 
 
-def test_timing_offers_only_the_sweeps_it_has():
+def test_timing_offers_only_the_sweeps_it_has(spark, sf):
     from linechart_spark import timing
 
-    assert "levels" not in timing.__doc__.split("\n")[0] and "share" in timing.__doc__.split("\n")[0]
+    offered = timing.__doc__.split("[")[1].split("]")[0].split("|")
+    assert tuple(offered) == timing.MODES
+    with pytest.raises(ValueError):
+        timing.sweep(spark, sf, "nothing")
+    rows = timing.sweep(spark, sf, "split")
+    assert {r[2] for r in rows} >= {"indexed read", "indexed whole", "four read"}
+    assert {r[2].split()[0] for r in timing.sweep(spark, sf, "levels", (1,))} == set("abcd")
+
+
+def test_sampling_statement(spark, sf):
+    S = series.catalog(spark, sf, "type")
+    S.createOrReplaceTempView("statement_series")
+    day = 86_400_000_000
+    lo, hi = 1704067200000000, 1704067200000000 + 9 * day
+    text = f"select {{}} from statement_series group by ([{lo}, {hi}), {day})"
+    got = sql.statement(spark, text.format("one_pass(v)"), scale=100.0).collect()
+    want = refine.one_pass_triangle(S, 0, scale=100.0, interval=(lo, hi, day)).collect()
+    assert sorted(got) == sorted(want) and want
+    ends = sql.statement(spark, text.format("extrema(v)"))
+    plain = S.where((F.col("t") >= lo) & (F.col("t") < hi)).groupBy("series_id", F.floor((F.col("t") - lo) / day).alias("d")).agg(F.min("v").alias("a"), F.max("v").alias("b"))
+    assert ends.groupBy("series_id", "bucket").agg(F.min("v").alias("a"), F.max("v").alias("b")).join(plain.withColumn("bucket", F.col("d").cast("int") + 1), ["series_id", "bucket", "a", "b"]).count() == plain.count()
+    for bad in ("SELECT iterative(v) FROM statement_series", text.format("other(v)"), text.format("iterative(v)").replace(str(hi), str(lo))):
+        with pytest.raises(ValueError):
+            sql.statement(spark, bad)
