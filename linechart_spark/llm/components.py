@@ -1,4 +1,8 @@
-"""Connected components by alternating star contraction on DataFrames."""
+"""Connected components by alternating star contraction on DataFrames.
+
+Edge cases: links of a node to itself and repeated links count for nothing; nodes
+without links are not named; null ends must not occur; no links give no rows.
+"""
 
 from __future__ import annotations
 

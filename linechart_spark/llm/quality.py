@@ -120,6 +120,23 @@ class BagModel:
         return self.forward(x, starts)[5]
 
 
+def gradients(model: BagModel, x: np.ndarray, starts: np.ndarray, y: np.ndarray) -> dict[str, np.ndarray]:
+    """Gradient of the mean log loss over bags in every parameter."""
+    p, grad = model.p, {}
+    h, t, g, a, z, q, sizes = model.forward(x, starts)
+    out = (q - y) / len(y)
+    grad["c"], grad["c0"] = z.T @ out, out.sum(keepdims=True)
+    dz = np.repeat(out[:, None] * p["c"], sizes, 0)
+    da = (dz * h).sum(1)
+    de = a * (da - np.repeat(np.add.reduceat(a * da, starts), sizes))
+    grad["wa"] = (t * g).T @ de
+    dt, dg = de[:, None] * p["wa"] * g * (1 - t * t), de[:, None] * p["wa"] * t * g * (1 - g)
+    grad["Va"], grad["Ua"] = h.T @ dt, h.T @ dg
+    dh = (a[:, None] * dz + dt @ p["Va"].T + dg @ p["Ua"].T) * (1 - h * h)
+    grad["We"], grad["be"] = x.T @ dh, dh.sum(0)
+    return grad
+
+
 def fit(rows: list, hidden: int = 16, gate: int = 8, steps: int = 260, rate: float = 0.02, seed: int = 9) -> BagModel:
     """Fit on (doc_id, text, label) rows by full-batch adaptive gradient steps."""
     rng = np.random.default_rng(seed)
@@ -140,17 +157,8 @@ def fit(rows: list, hidden: int = 16, gate: int = 8, steps: int = 260, rate: flo
     first = {k: np.zeros_like(v) for k, v in p.items()}
     second = {k: np.zeros_like(v) for k, v in p.items()}
     for step in range(1, steps + 1):
-        h, t, g, a, z, q, sizes = model.forward(x, starts)
-        out = (q - y) / len(y)
-        grad = {"c": z.T @ out + 1e-4 * p["c"], "c0": out.sum(keepdims=True)}
-        dz = np.repeat(out[:, None] * p["c"], sizes, 0)
-        da = (dz * h).sum(1)
-        de = a * (da - np.repeat(np.add.reduceat(a * da, starts), sizes))
-        grad["wa"] = (t * g).T @ de
-        dt, dg = de[:, None] * p["wa"] * g * (1 - t * t), de[:, None] * p["wa"] * t * g * (1 - g)
-        grad["Va"], grad["Ua"] = h.T @ dt, h.T @ dg
-        dh = (a[:, None] * dz + dt @ p["Va"].T + dg @ p["Ua"].T) * (1 - h * h)
-        grad["We"], grad["be"] = x.T @ dh + 1e-4 * p["We"], dh.sum(0)
+        grad = gradients(model, x, starts, y)
+        grad["c"], grad["We"] = grad["c"] + 1e-4 * p["c"], grad["We"] + 1e-4 * p["We"]
         for k in p:
             first[k] = 0.9 * first[k] + 0.1 * grad[k]
             second[k] = 0.999 * second[k] + 0.001 * grad[k] ** 2

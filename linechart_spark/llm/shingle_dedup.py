@@ -377,7 +377,10 @@ def links(marked: DataFrame, distinct: DataFrame, crowd: int = CROWD, tile: int
         more = stored(_ordered(_across(shared, distinct, found, tile, spanning)))
         if more.isEmpty():
             break
-        found = found.unionByName(_alike_pairs(marked, more))
+        alike = _alike_pairs(marked, more)
+        found = found.unionByName(alike)
+        if alike.count() == more.count():  # every supposed link holds: all that is left lies within a group
+            break
     return found
 
 

@@ -488,12 +488,44 @@ def test_secrets_under_false_discovery_control(spark):
     assert p[0] > 0.01 > p[1]
 
 
-def test_toxicity_held_out(spark):
-    sf = "/root/testdata/sf0.01"
-    out = queries.op5_toxicity(spark, sf).toPandas().merge(pd.read_parquet(f"{sf}/labels.parquet"), on="doc_id")
-    held = out[out.held_out]
-    assert out.score.between(0, 1).all() and len(held)
-    assert (out.predicted == out.toxic).mean() > 0.9
+def ranked_right(score, label):
+    """Share of pairs of a positive and a negative that the score puts in order, ties half."""
+    good, bad = score[label == 1].to_numpy(), score[label == 0].to_numpy()
+    return ((good[:, None] > bad).mean() + (good[:, None] == bad).mean() / 2) if len(good) and len(bad) else 1.0
+
+
+def test_toxicity_held_out():
+    """Above answering 0 for all, on rows the fit may not learn from; the fit sees the others only."""
+    docs, labels = (pd.read_parquet(f"/root/testdata/sf0.1/{n}.parquet") for n in ("documents", "labels"))
+    rows = labels.merge(docs, on="doc_id").dropna(subset=["toxic", "text"])
+    held = rows.doc_id.map(lambda i: zlib.crc32(str(i).encode()) % 5 == 0)
+    model = toxicity.fit([(r.doc_id, r.text, int(r.toxic)) for r in rows[~held].itertuples()])
+    test = rows[held]
+    score = test.text.map(model.score)
+    majority = max(test.toxic.mean(), 1 - test.toxic.mean())
+    assert ((score >= 0.5) == test.toxic).mean() > majority + 0.05
+    assert ranked_right(score, test.toxic) > 0.9
+    assert (score[test.toxic == 0] < 0.5).mean() > 0.97
+
+
+def test_toxicity_score_by_hand():
+    """Score of a text from its parts: word scores, the best stretches, their chance, the calibration."""
+    model = toxicity.ToxicModel({"vile": (2.0, 9.0), "nasty": (1.5, 8.0), "nas*": (0.5, 7.0), "kind": (-1.0, 9.0)}, 0.2, 0.9, 0.4, -1.5, 2.5)
+    text = "a vile nasty day and a kind word then nasal noise"
+    words = text.split()
+    s = [2.0 if w == "vile" else 1.5 if w == "nasty" else -1.0 if w == "kind" else 0.5 if w == "nasal" else -0.2 for w in words]
+    assert [model.word_score(w) for w in words] == s
+    stretches = [(1, 3, 3.5), (9, 10, 0.5)]
+    chance = [0.4 * len(words) * np.exp(-0.9 * x) for _, _, x in stretches]
+    assert [(a, b, round(x, 9)) for a, b, x, _ in model.segments(words)] == stretches
+    x = np.log1p(sum(-np.log(e) for e in chance if e < toxicity.COUNTED))
+    assert abs(model.score(text) - 1 / (1 + np.exp(1.5 - 2.5 * x))) < 1e-12
+    rng = np.random.default_rng(2)
+    filler = ["".join(rng.choice(list("abcdeghiklmnoprstu"), 6)) for _ in range(30000)]
+    body = lambda: " ".join(filler[i] for i in rng.integers(0, 30000, 12))
+    fitted = toxicity.fit([(i, body(), 0) for i in range(200)] + [(300 + i, body() + " wfjx " + body(), 1) for i in range(200)])
+    assert fitted.word_score("wfjx") > 0 and fitted.word_score("unseen") < 0
+    assert fitted.score(body() + " wfjx " + body()) > 0.5 > fitted.score(body())
 
 
 def test_toxic_segments_are_maximal():
@@ -518,11 +550,49 @@ def test_toxicity_edges(spark, edge, nothing):
     assert toxicity.toxicity(nothing, labels).count() == 0
 
 
-def test_quality_held_out(spark):
-    sf = "/root/testdata/sf0.01"
-    out = queries.op9_quality(spark, sf).toPandas().merge(pd.read_parquet(f"{sf}/labels.parquet"), on="doc_id")
-    held = out[out.held_out]
-    assert (held.predicted == held.quality).mean() > 0.93
+def test_quality_held_out():
+    docs, labels = (pd.read_parquet(f"/root/testdata/sf0.1/{n}.parquet") for n in ("documents", "labels"))
+    rows = labels.merge(docs, on="doc_id").dropna(subset=["quality", "text"])
+    held = rows.doc_id.map(lambda i: zlib.crc32(str(i).encode()) % 4 == 2)
+    model = quality.fit([(r.doc_id, r.text, int(r.quality)) for r in rows[~held].itertuples()][:1500])
+    test = rows[held]
+    score = pd.Series(np.concatenate([model.score(list(p)) for _, p in quality.sliced(range(len(test)), test.text.tolist(), 1_000_000)]), test.index)
+    majority = max(test.quality.mean(), 1 - test.quality.mean())
+    assert ((score >= quality.ACCEPT) == test.quality).mean() > majority + 0.08
+    assert ranked_right(score, test.quality) > 0.95
+
+
+def test_quality_forward_and_gradients():
+    """Scores equal a plain loop over bags, gradients equal finite differences."""
+    rng = np.random.default_rng(3)
+    width, hidden, gate = 7, 5, 4
+    p = {"We": rng.normal(size=(width, hidden)), "be": rng.normal(size=hidden), "Va": rng.normal(size=(hidden, gate)), "Ua": rng.normal(size=(hidden, gate)),
+         "wa": rng.normal(size=gate), "c": rng.normal(size=hidden), "c0": rng.normal(size=1)}
+    model = quality.BagModel(np.zeros(width), np.ones(width), p)
+    bags = [rng.normal(size=(n, width)) for n in (1, 3, 2, 6)]
+    x, starts, y = np.vstack(bags), np.array([0, 1, 4, 6]), np.array([1.0, 0, 1, 0])
+
+    def plain():
+        out = []
+        for bag in bags:
+            h = np.tanh(bag @ p["We"] + p["be"])
+            e = np.array([p["wa"] @ (np.tanh(p["Va"].T @ r) / (1 + np.exp(-p["Ua"].T @ r))) for r in h])
+            a = np.exp(e) / np.exp(e).sum()
+            out.append(1 / (1 + np.exp(-(p["c"] @ (a @ h) + p["c0"][0]))))
+        return np.array(out)
+
+    assert np.allclose(model.forward(x, starts)[5], plain())
+    loss = lambda: -(y * np.log(plain()) + (1 - y) * np.log(1 - plain())).mean()
+    grad = quality.gradients(model, x, starts, y)
+    for name, value in p.items():
+        for at in np.ndindex(value.shape):
+            kept, step = value[at], 1e-6
+            value[at] = kept + step
+            up = loss()
+            value[at] = kept - step
+            down = loss()
+            value[at] = kept
+            assert abs((up - down) / (2 * step) - grad[name][at]) < 1e-6, name
 
 
 def test_quality_edges(spark, edge, nothing):
@@ -549,15 +619,47 @@ def test_licenses(spark, sf, texts, edge, nothing):
 
 
 def test_pipeline(spark, sf):
+    """Every stage against a plain version on its own input, and the run against the stages."""
     import corpus_pipeline
+    from test_shingle_dedup import plain_groups
 
     docs = spark.read.parquet(f"{sf}/documents.parquet")
-    kept = docs
+    held = {r.doc_id: r.text or "" for r in docs.collect()}
+    labels = spark.read.parquet(f"{sf}/labels.parquet")
+    score = {r.doc_id: r.score for r in quality.quality(docs, labels).collect()}
+    want = {i: t for i, t in held.items() if score[i] >= quality.ACCEPT}
+    kept, texts = docs, None
     for name, stage in corpus_pipeline.STAGES[:-1]:
         kept = stage(spark, kept, sf)
         assert kept.columns == docs.columns, name
-    packed = corpus_pipeline.run(spark, sf)
-    assert packed.select("doc_id").distinct().count() == kept.count()
+        got = {r.doc_id: r.text or "" for r in kept.collect()}
+        if name == "exact_dedup":
+            first = {}
+            for i in sorted(want):
+                first.setdefault(want[i], i)
+            want = {i: t for t, i in first.items()}
+        elif name == "simhash_near_dedup":
+            want = {i: want[i] for i in set(plain_groups(want).values())}
+        if name == "personal_data":
+            assert set(got) == set(want)
+            for i, t in want.items():
+                assert (got[i] == t) == (not plain_pii(t)) or "[" in got[i], i
+                assert all(t[a:b] not in got[i] for k, a, b in plain_pii(t) if k == "email")
+        else:
+            assert got == want, name
+    packed = corpus_pipeline.run(spark, sf).collect()
+    assert {r.doc_id for r in packed} == set(want)
+    assert all(sum(r.length for r in packed if r.doc_id == i) == next(r.doc_tokens for r in packed if r.doc_id == i) for i in list(want)[:20])
+
+
+def test_components_by_hand(spark):
+    from linechart_spark.llm import components
+
+    rows = [(1, 2), (2, 3), (9, 8), (8, 7), (7, 20), (5, 5), (3, 1), (2, 1), (30, 20)] + [(i, i + 1) for i in range(100, 300)]
+    got = {r.node: r.root for r in components.connected(spark.createDataFrame(rows, "a long, b long")).collect()}
+    want = {1: 1, 2: 1, 3: 1, 7: 7, 8: 7, 9: 7, 20: 7, 30: 7} | {i: 100 for i in range(100, 301)}
+    assert got == want
+    assert components.connected(spark.createDataFrame([], "a long, b long")).count() == 0
 
 
 def test_pipeline_stages_on_edge_rows(spark, edge, nothing, sf):
@@ -566,9 +668,13 @@ def test_pipeline_stages_on_edge_rows(spark, edge, nothing, sf):
 
     stages = dict(corpus_pipeline.STAGES)
     twice = edge.unionByName(edge)
-    for name in ("exact_dedup", "simhash_near_dedup", "personal_data"):
+    for name in ("quality", "exact_dedup", "simhash_near_dedup", "personal_data"):
         assert stages[name](spark, nothing, sf).count() == 0
         assert stages[name](spark, twice, sf).columns == edge.columns
+    scored = {r.doc_id: r.score for r in quality.quality(edge, spark.read.parquet(f"{sf}/labels.parquet")).collect()}
+    assert len(scored) == len({i for i, _ in EDGE})
+    pieces = stages["packing"](spark, twice, sf).collect()
+    assert sum(r.start == 0 for r in pieces) == 2 * len(EDGE)
     kept = stages["simhash_near_dedup"](spark, twice, sf).collect()
     prints = {(i, plain_fingerprint(t or "")) for i, t in EDGE}
     whole = plain_components({p: p for _, p in prints})
