@@ -6,6 +6,7 @@ without links are not named; null ends must not occur; no links give no rows.
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -26,6 +27,28 @@ def _small(edges: DataFrame) -> DataFrame:
     return moved.unionByName(least.select("a", F.col("m").alias("b"))).distinct()
 
 
+def _within(batches):
+    """Links of one task's part replaced by a link from every node to the least one it reaches there."""
+    parent: dict[int, int] = {}
+
+    def root(x: int) -> int:
+        top = x
+        while (up := parent.setdefault(top, top)) != top:
+            top = up
+        while parent[x] != top:
+            parent[x], x = top, parent[x]
+        return top
+
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+            x, y = root(a), root(b)
+            parent[max(x, y)] = min(x, y)
+    rows = [(x, root(x)) for x in parent]
+    rows = [r for r in rows if r[0] != r[1]]
+    for i in range(0, len(rows), 1 << 16):
+        yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows[i : i + (1 << 16)]], pa.int64()) for k in (0, 1)], names=["a", "b"])
+
+
 def connected(links: DataFrame, rounds: int = 60) -> DataFrame:
     """(node, root): the least node reachable from each node that has a link.
 
@@ -34,9 +57,9 @@ def connected(links: DataFrame, rounds: int = 60) -> DataFrame:
     round.  Only a count and a checksum reach the driver.  Neighbour lists are
     never gathered: a hub is reduced by partial minima.
     """
-    edges = stored(
-        links.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-    )
+    # every part is contracted by itself first, which shortens long chains before the rounds
+    apart = links.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+    edges = stored(apart.mapInArrow(_within, "a long, b long"))
     mark = None
     for _ in range(rounds):
         now = edges.agg(F.count("*"), F.coalesce(F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")), F.lit(0).cast("decimal(38,0)"))).first()

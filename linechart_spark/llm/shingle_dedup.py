@@ -310,12 +310,16 @@ def _close_prints(distinct: DataFrame) -> DataFrame:
     return same.unionByName(near.select(F.col("la").alias("a"), F.col("lb").alias("b")))
 
 
-def _alike_pairs(marked: DataFrame, pairs: DataFrame) -> DataFrame:
+def _hot_ends(pairs: DataFrame) -> tuple[DataFrame | None, DataFrame | None]:
+    """Sets that stand in very many pairs, as a lead does, on either side."""
+    return hot_shares(pairs, ["a"]), hot_shares(pairs, ["b"])
+
+
+def _alike_pairs(marked: DataFrame, pairs: DataFrame, hot: tuple) -> DataFrame:
     """(a, b): those of the distinct ``pairs`` whose whole texts are alike."""
     texts = _texts(marked, pairs.select(F.col("a").alias("fp")).unionByName(pairs.select(F.col("b").alias("fp"))))
-    # a lead stands in many pairs
-    sides = spread_join(pairs, texts.select(F.col("fp").alias("a"), F.col("text").alias("ta")), ["a"], hot_shares(pairs, ["a"]))
-    sides = spread_join(sides, texts.select(F.col("fp").alias("b"), F.col("text").alias("tb")), ["b"], hot_shares(pairs, ["b"]))
+    sides = spread_join(pairs, texts.select(F.col("fp").alias("a"), F.col("text").alias("ta")), ["a"], hot[0])
+    sides = spread_join(sides, texts.select(F.col("fp").alias("b"), F.col("text").alias("tb")), ["b"], hot[1])
     return stored(sides.select("a", "b", "ta", "tb").mapInArrow(_verify_batches, "a long, b long"))
 
 
@@ -323,10 +327,10 @@ def _ordered(pairs: DataFrame) -> DataFrame:
     return pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def _unsketched(pairs: DataFrame, distinct: DataFrame) -> DataFrame:
+def _unsketched(pairs: DataFrame, distinct: DataFrame, hot: tuple) -> DataFrame:
     """``pairs`` without those that their sketches show to be too far apart."""
     side = lambda x: distinct.select(F.col("fp").alias(x), F.col("n").alias(f"n{x}"), F.col("sketch").alias(f"s{x}"))
-    both = spread_join(spread_join(pairs, side("a"), ["a"], hot_shares(pairs, ["a"])), side("b"), ["b"], hot_shares(pairs, ["b"]))
+    both = spread_join(spread_join(pairs, side("a"), ["a"], hot[0]), side("b"), ["b"], hot[1])
     return both.select("a", "b", "na", "nb", "sa", "sb").mapInArrow(_close_batches, "a long, b long")
 
 
@@ -371,13 +375,14 @@ def links(marked: DataFrame, distinct: DataFrame, crowd: int = CROWD, tile: int
         dealt = rows.join(F.broadcast(hot), "key", "left").withColumns({"part": F.coalesce(F.when(F.col("shares") > 0, share), "key"), "hot": F.when(F.col("shares") > 0, 1).otherwise(0)})
     narrow = dealt.select("part", "key", "n", "fp", "at", "hot").repartition("part").sortWithinPartitions("part", "n", "fp")
     shared = stored(narrow.mapInArrow(_shared_batches(crowd), "key long, fp long, at long, lead long"))
-    pairs = _ordered(shared.select(F.col("lead").alias("a"), F.col("fp").alias("b")).unionByName(_close_prints(distinct)))
-    found = _alike_pairs(marked, stored(_unsketched(pairs, distinct)))
+    pairs = stored(_ordered(shared.select(F.col("lead").alias("a"), F.col("fp").alias("b")).unionByName(_close_prints(distinct))))
+    hot = _hot_ends(pairs)
+    found = _alike_pairs(marked, stored(_unsketched(pairs, distinct, hot)), hot)
     for spanning in (True, False):
         more = stored(_ordered(_across(shared, distinct, found, tile, spanning)))
         if more.isEmpty():
             break
-        alike = _alike_pairs(marked, more)
+        alike = _alike_pairs(marked, more, _hot_ends(more))
         found = found.unionByName(alike)
         if alike.count() == more.count():  # every supposed link holds: all that is left lies within a group
             break
