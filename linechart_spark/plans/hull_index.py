@@ -23,8 +23,9 @@ from ..functions import geometry
 from ..operators import buckets, refine, series
 from ..sources.storage import stored
 
-#: Nodes below one node, and pages of one folder of the stored tables.
-FAN, SPAN = 32, 64
+#: Nodes below one node, pages of one folder of the stored tables, and nodes of a
+#: series with which a descent starts at most.
+FAN, SPAN, START = 32, 64, 1024
 PAGE_DDL = "series_id string, page_id bigint, pos bigint, t bigint, v double"
 _VERTEX = "array<struct<t:bigint,v:double>>"
 INDEX_DDL = (
@@ -162,6 +163,7 @@ class HullIndex:
     c: int
     scale: float | None = None
     above: list[DataFrame] = field(default_factory=list)
+    last: int = 0  # largest page number
 
     def space(self) -> DataFrame:
         """Bits per series of bitmaps, boxes and inline vertices, and bits per point."""
@@ -172,10 +174,9 @@ class HullIndex:
         ).withColumn("bits_per_point", F.round((F.col("bitmap_bits") + F.col("box_bits")) / F.col("points"), 6))
 
 
-def levels(index: DataFrame) -> list[DataFrame]:
-    """Levels above the pages, up to one node a series."""
+def levels(index: DataFrame, last: int) -> list[DataFrame]:
+    """Levels above the pages, up to one node a series; ``last`` is the largest page number."""
     out, top = [], index
-    last = index.agg(F.max("page_id")).first()[0] or 0
     while last:
         top, last = stored(coarsen(top)), last // FAN
         out.append(top)
@@ -185,7 +186,8 @@ def levels(index: DataFrame) -> list[DataFrame]:
 def build(df: DataFrame, c: int = 1024, scale: float | None = None, algo: str = "chain") -> HullIndex:
     pages = stored(_chunked(cut_pages(df, c)), "chunk")
     index = stored(_chunked(summarise(pages, c, scale, algo)), "chunk")
-    return HullIndex(index, pages, c, scale, levels(index))
+    last = index.agg(F.max("page_id")).first()[0] or 0
+    return HullIndex(index, pages, c, scale, levels(index, last), last)
 
 
 def write(built: HullIndex, path: str) -> None:
@@ -203,10 +205,9 @@ def read(spark: SparkSession, path: str, c: int, scale: float | None = None) ->
     index = spark.read.schema(INDEX_DDL + ", chunk bigint").parquet(f"{path}/index")
     pages = spark.read.schema(PAGE_DDL + ", chunk bigint").parquet(f"{path}/pages")
     above, last = [], index.agg(F.max("page_id")).first()[0] or 0
-    while last:
+    while last // FAN ** len(above):
         above.append(spark.read.schema(NODE_DDL).parquet(f"{path}/level-{len(above) + 1}"))
-        last //= FAN
-    return HullIndex(index, pages, c, scale, above)
+    return HullIndex(index, pages, c, scale, above, last)
 
 
 def classify(index: DataFrame, number, ends: DataFrame | None = None) -> DataFrame:
@@ -239,7 +240,8 @@ def descend(built: HullIndex, placed_by) -> tuple[list[DataFrame], DataFrame]:
     """
     found, open_ = [], None
     every = [built.index, *built.above]
-    for level in range(len(every) - 1, -1, -1):
+    start = next(level for level in range(len(every)) if level + 1 == len(every) or built.last // FAN**level < START)
+    for level in range(start, -1, -1):
         rows = every[level]
         if open_ is not None:
             if level == 0:

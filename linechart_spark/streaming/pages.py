@@ -77,6 +77,16 @@ def sessions(df: DataFrame, gap: str = "30 minutes") -> DataFrame:
     )
 
 
+def described(stream: DataFrame, names: DataFrame) -> DataFrame:
+    """A stream of points with what a table says about their series; series without an entry stay."""
+    return stream.join(names, "series_id", "left")
+
+
+def late_rows(query) -> int:
+    """Rows that a running or ended query has dropped for coming later than its watermark."""
+    return sum(op.numRowsDroppedByWatermark for p in query.recentProgress for op in p.stateOperators)
+
+
 def appended(path: str):
     """foreachBatch sink that writes each batch under its own number: replays overwrite."""
 

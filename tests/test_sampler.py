@@ -222,8 +222,9 @@ def test_duplicate_times_keep_both_extremes(spark):
     assert geometry.tri_area is not None and pd is not None
 
 
-def test_index_levels_and_ranges(spark, sf):
+def test_index_levels_and_ranges(spark, sf, monkeypatch):
     """Few and many levels, ranges and fixed intervals: the index answers like the points."""
+    monkeypatch.setattr(hull_index, "START", 1)  # from the very top
     df = series.catalog(spark, sf, "type").unionByName(series.catalog(spark, sf, "user"))
     lo, hi = df.agg(F.min("t"), F.max("t")).first()
     wide = hi - lo
@@ -241,8 +242,9 @@ def test_index_levels_and_ranges(spark, sf):
     assert times(hull_index.query(built, 0, interval=steps)) == want and want
 
 
-def test_index_opens_few_pages(spark):
+def test_index_opens_few_pages(spark, monkeypatch):
     """Of a series four times as long, not many more pages and rows of the index are read."""
+    monkeypatch.setattr(hull_index, "START", 1)
     df = spark.range(64_000).select(F.lit("s").alias("series_id"), F.col("id").alias("t"), F.round(F.sin(F.col("id") / 37) * 50 + F.pmod(F.hash("id"), F.lit(100)), 2).alias("v"))
     opened = []
     for n in (16_000, 64_000):

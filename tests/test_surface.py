@@ -123,6 +123,45 @@ def test_page_stream_covers_every_point(spark, sf, tmp_path):
     assert got.agg(F.max("v_max")).first()[0] == df.agg(F.max("v")).first()[0]
 
 
+def test_files_of_other_formats(spark, tmp_path):
+    from linechart_spark.sources import files
+
+    rows = [("a", 1, 2.5), ("a", 2, 3.5), ("b", 1, -1.0)]
+    df = spark.createDataFrame(rows, "s string, t long, v double")
+    df.write.option("header", "true").csv(str(tmp_path / "c"))
+    df.write.json(str(tmp_path / "j"))
+    (tmp_path / "t").mkdir()
+    (tmp_path / "t" / "x.txt").write_text("a@1=2.5\nnoise\na@2=3.5\nb@1=-1\n")
+    schema = "s string, t long, v double"
+    for got in (
+        files.from_csv(spark, str(tmp_path / "c"), schema, "t", "v", "s"), files.from_json(spark, str(tmp_path / "j"), schema, "t", "v", "s"),
+        files.from_text(spark, str(tmp_path / "t"), r"^(\w+)@(\d+)=(-?[0-9.]+)$"),
+    ):
+        assert sorted(tuple(r) for r in got.collect()) == rows
+
+
+def test_late_points_are_counted_and_streams_meet_tables(spark, tmp_path):
+    """Points behind the watermark are dropped and counted; the others carry what a table says of their series."""
+    src, hour = str(tmp_path / "in"), 3_600_000_000
+    make = lambda ts: spark.createDataFrame([("a", t, 1.0) for t in ts], "series_id string, t long, v double").withColumn("ts", F.timestamp_micros("t")).coalesce(1)
+    make([100 * hour, 101 * hour]).write.parquet(src)
+    names = spark.createDataFrame([("a", "first series")], "series_id string, label string")
+    schema = make([0]).schema
+
+    def drain():
+        stream = pages.described(spark.readStream.schema(schema).parquet(src), names).withWatermark("ts", "1 hour")
+        counts = stream.groupBy("label", F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("n"))
+        q = counts.writeStream.foreachBatch(pages.appended(str(tmp_path / "out"))).outputMode("update").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+        q.awaitTermination()
+        return q
+
+    drain()
+    make([3 * hour, 4 * hour, 101 * hour + 5]).write.mode("append").parquet(src)
+    assert pages.late_rows(drain()) == 2
+    got = spark.read.parquet(str(tmp_path / "out"))
+    assert got.where("label <> 'first series'").count() == 0 and got.where("w.start < timestamp_micros(360000000000)").count() == 0
+
+
 def test_plans(spark, sf):
     """Filters reach the scan; baselines stay in the JVM; the sampler has one shuffle of points."""
     events = spark.read.parquet(f"{sf}/events.parquet")
