@@ -250,14 +250,14 @@ def reliabilities(counts: dict[str, int], rounds: int = 60) -> tuple[dict[str, f
         tables = []
         for j in range(4):
             table = {}
-            for v in "yn-":
+            for v in "yn":
                 yes = sum(counts[k] * post[k] for k in keys if votes[k][j] == v)
                 no = sum(counts[k] * (1 - post[k]) for k in keys if votes[k][j] == v)
                 table[v] = (no, yes)
             total = [sum(t[i] for t in table.values()) for i in (0, 1)]
-            # prior counts say that a yes speaks for and a no against
-            lean = {"y": (1.0, 3.0), "n": (3.0, 1.0), "-": (2.0, 2.0)}
-            tables.append({v: tuple((table[v][i] + lean[v][i]) / (total[i] + 6) for i in (0, 1)) for v in table})
+            # of those who speak; prior counts say that a yes speaks for and a no against
+            lean = {"y": (1.0, 3.0), "n": (3.0, 1.0)}
+            tables.append({v: tuple((table[v][i] + lean[v][i]) / (total[i] + 4) for i in (0, 1)) for v in table})
         for k in keys:
             # a labeler that abstains says nothing: whether it could speak at all hangs on the kind
             odds = sum(math.log(tables[j][votes[k][j]][1] / tables[j][votes[k][j]][0]) for j in range(4) if votes[k][j] != "-")
