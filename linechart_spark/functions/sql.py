@@ -106,7 +106,7 @@ class PixelLine:
 
 _STATEMENT = re.compile(
     r"\s*SELECT\s+(?P<method>\w+)\s*\(\s*(?P<value>\w+)\s*(?:,\s*(?P<k>\d+)\s*)?\)\s+FROM\s+(?P<table>[\w.`]+)"
-    r"\s+GROUP\s+BY\s*\(\s*\[\s*(?P<start>-?\d+)\s*,\s*(?P<end>-?\d+)\s*\)\s*,\s*(?P<width>\d+)\s*\)\s*;?\s*", re.I,
+    r"\s+GROUP\s+BY\s*\(\s*\[\s*(?P<start>-?\d+)\s*,\s*(?P<end>-?\d+)\s*\)\s*,\s*(?P<width>\d+)\s*\)\s*;?\s*\Z", re.I,
 )
 
 
@@ -120,7 +120,7 @@ def statement(spark: SparkSession, text: str, built=None, scale: float | None =
     from ..operators import buckets, extrema, refine
     from ..plans import hull_index
 
-    found = _STATEMENT.fullmatch(text)
+    found = _STATEMENT.match(text)
     if not found:
         raise ValueError("expected SELECT method(value) FROM table GROUP BY ([start, end), interval)")
     steps = tuple(int(found[x]) for x in ("start", "end", "width"))
