@@ -13,6 +13,7 @@ empty table gives an empty result; further columns are ignored.
 
 from __future__ import annotations
 
+import functools
 import re
 from dataclasses import dataclass
 
@@ -236,14 +237,39 @@ _PLAIN = [
 ]
 
 
+#: Frequent English words that a stretch of a template never consists of alone.
+_PLAINEST = set(
+    "a an and any are as at be by can do file files following for free from if in is it its must no not of on only or other same so such that the their these "
+    "this those to under use used via were which will with without work you your".split()
+)
+
+
+def touched(words: list[str], lines: list, templates: list[list[str]], share: float = 0.6) -> set:
+    """Lines of a paragraph that hold part of a template."""
+    out, here = set(), set(words)
+    for t in templates:
+        if _telling(tuple(t), share).isdisjoint(here):
+            continue
+        for places, _ in stretches(words, t, share):
+            out.update(lines[places[0] : places[-1] + 1])
+    return out
+
+
+@functools.cache
+def _telling(template: tuple[str, ...], share: float = 0.6) -> frozenset:
+    """Words of a template of which every stretch of that share holds one: all but plain ones, as far as these are too few for a stretch."""
+    for plain in (_PLAINEST, {"the", "a", "of", "and", "to", "in", "or", "is"}, set()):
+        found = frozenset(template) - plain
+        if sum(w not in found for w in template) < share * len(template):
+            return found
+    return frozenset(template)
+
+
 def ordinary_lines(paragraph: str, templates: list[list[str]], share: float = 0.6) -> list[list[str]]:
     """Words of every line of a background paragraph that no template touches."""
     out = []
     for words, _, lines in paragraphs(paragraph):
-        taken = set()
-        for t in templates:
-            for places, _ in stretches(words, t, share):
-                taken.update(lines[places[0] : places[-1] + 1])
+        taken = touched(words, lines, templates, share)
         held: dict[tuple, list[str]] = {}
         for w, line in zip(words, lines):
             if line not in taken:
@@ -254,6 +280,7 @@ def ordinary_lines(paragraph: str, templates: list[list[str]], share: float = 0.
 
 _WHOLE = [words for _, words, _ in _PLAIN]
 _VOCABULARY = sorted(set().union(*map(set, _WHOLE)))
+_ANY = frozenset().union(*(_telling(tuple(t)) for t in _WHOLE))
 
 
 def ordinary_words(docs: DataFrame, share: float = ORDINARY) -> set[str]:
@@ -268,10 +295,13 @@ def ordinary_words(docs: DataFrame, share: float = ORDINARY) -> set[str]:
         counts = np.zeros(len(place) + 1, np.int64)
         for batch in batches:
             for text in batch.column(0).to_pylist():
-                for words in ordinary_lines(text, _WHOLE):
-                    counts[-1] += 1
-                    for i in {place[w] for w in words if w in place}:
-                        counts[i] += 1
+                for words, _, lines in paragraphs(text):
+                    # only lines of paragraphs with a telling word can lie in a notice
+                    taken = set() if _ANY.isdisjoint(words) else touched(words, lines, _WHOLE)
+                    counts[-1] += len(set(lines) - taken)
+                    for w, line in {(w, line) for w, line in zip(words, lines) if w in place}:
+                        if line not in taken:
+                            counts[place[w]] += 1
         yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(counts)), pa.int32()), pa.array(counts, pa.int64())], names=["i", "n"])
 
     sums = docs.select(text_of(docs).alias("text")).mapInArrow(run, "i int, n long").groupBy("i").agg(F.sum("n").alias("n")).collect()
