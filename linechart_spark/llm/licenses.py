@@ -283,6 +283,23 @@ _VOCABULARY = sorted(set().union(*map(set, _WHOLE)))
 _ANY = frozenset().union(*(_telling(tuple(t)) for t in _WHOLE))
 
 
+def numbered(text: str):
+    """(words, line numbers) of the same paragraphs as ``paragraphs``, without places."""
+    words, at = [], []
+    for k, line in enumerate(text.split("\n")):
+        begin = _MARK.match(line).end()
+        found = _WORD.findall(line.lower() if line.isascii() else low_of(line), begin)
+        if found:
+            words += found
+            at += [k] * len(found)
+        elif not line[begin:].strip(" \t\r*/#-"):
+            if words:
+                yield words, at
+            words, at = [], []
+    if words:
+        yield words, at
+
+
 def ordinary_words(docs: DataFrame, share: float = ORDINARY) -> set[str]:
     """Words of the templates that stand in more than ``share`` of the corpus's lines outside notices.
 
@@ -295,7 +312,7 @@ def ordinary_words(docs: DataFrame, share: float = ORDINARY) -> set[str]:
         counts = np.zeros(len(place) + 1, np.int64)
         for batch in batches:
             for text in batch.column(0).to_pylist():
-                for words, _, lines in paragraphs(text):
+                for words, lines in numbered(text):
                     # only lines of paragraphs with a telling word can lie in a notice
                     taken = set() if _ANY.isdisjoint(words) else touched(words, lines, _WHOLE)
                     counts[-1] += len(set(lines) - taken)

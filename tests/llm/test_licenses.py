@@ -68,6 +68,12 @@ def test_background_reads_whole_texts_of_all_sources(spark, monkeypatch):
     assert len(few) == 100 and {p.split()[0] for p in few} == {"early", "late", "other"}
 
 
+def test_numbered_lines_hold_the_same_paragraphs():
+    text = "# One two\n# three\n\n  \n * É four\n//\nfive\n***\nsix seven\n" * 3
+    plain = [(w, [text.count("\n", 0, a) for a, _ in lines]) for w, _, lines in licenses.paragraphs(text)]
+    assert list(licenses.numbered(text)) == plain and len(plain) > 3
+
+
 def test_words_are_counted_over_the_whole_corpus(spark):
     """A word of the templates that is common past any prefix, sample or source is no anchor; one in notices alone is."""
     rows = [(i, "plain words\n" * 40 + "the software works on any basis\n" * 3 * (i >= 300) + "\n" + licenses.TEMPLATES["mit"][0]) for i in range(600)]
