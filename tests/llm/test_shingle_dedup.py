@@ -72,3 +72,32 @@ def test_stage_drops_word_edits_and_keeps_the_rest(spark):
     kept = {r.doc_id for r in dict(corpus_pipeline.STAGES)["simhash_near_dedup"](spark, docs, "").collect()}
     assert kept == set(plain_groups(texts).values())
     assert not kept & {1000547, 1001302, 1007818}
+
+
+@pytest.mark.parametrize("tile_bytes", [None, 40_000])
+def test_links_written_do_not_grow_with_the_square_of_a_group(spark, monkeypatch, tile_bytes):
+    """Eighty edits of one text, most pairs just beyond the similarity: sketches leave nearly all of them open."""
+    rng = random.Random(5)
+    base = [f"w{rng.randrange(5000)}" for _ in range(1028)]
+    texts = {}
+    for i in range(80):
+        words = list(base)
+        for at in rng.sample(range(1028), 13):
+            words[at] = f"x{i}-{at}"
+        texts[i] = " ".join(words)
+    counts, stored = [], shingle_dedup.stored
+
+    def counted(df):
+        found = stored(df)
+        if found.columns == ["a", "b"]:
+            counts.append(found.distinct().count())
+        return found
+
+    monkeypatch.setattr(shingle_dedup, "stored", counted)
+    if tile_bytes:
+        monkeypatch.setattr(shingle_dedup, "TILE_BYTES", tile_bytes)
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in shingle_dedup.near_copies(docs).collect()}
+    want = plain_groups(texts)
+    assert got == want and 1 < len(set(want.values())) < 80
+    assert counts and max(counts) <= 4 * len(texts)
