@@ -14,35 +14,54 @@ packed each; an empty table gives an empty result; further columns are ignored.
 from __future__ import annotations
 
 import re
+from itertools import accumulate, pairwise
 from statistics import NormalDist
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from .common import sliced, stored, text_of
+from .common import stored, text_of
 
 HASHED, DIMS, BITS = 1024, 4, 12
 CLOSING = 1
 MEMO = 400_000
+#: Bytes of texts taken together: more meet a word once, fewer hold less.
+PORTION = 16_000_000
 #: Letters of plain Latin text; anything outside these, ASCII and plain signs
-#: sends a text the slower way.
+#: sends a word the slower way.  Patterns are written for RE2.
 _LETTERS = "a-zªµºß-öø-ÿĀ-įĲ-ž"
-_ODD = re.compile("[^\x00-\x1b\x20-\x7e¡-±´-¸º»¿-įĲ-ž]")
+_ODD = r"[^\x00-\x1b\x20-\x7e¡-±´-¸º»¿-įĲ-ž]"
 #: The tokenizer's own pattern, on lower-case text of such characters.
-_PARTS = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{_LETTERS}]+|[0-9]|[^\\s{_LETTERS}0-9]+")
-_SPACE = re.compile("[ \t\n\r]+")
+_PARTS = rf"'s|'t|'re|'ve|'m|'ll|'d|[{_LETTERS}]+|[0-9]|[^\s{_LETTERS}0-9]+"
+
+
+def _byte_letters() -> dict[int, str]:
+    """The letter that stands for each byte in the vocabulary; the space, which parts never hold, stays."""
+    shown = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    others = (b for b in range(256) if b not in shown)
+    return {b: chr(b) for b in shown} | {b: chr(256 + n) for n, b in enumerate(others) if b != 32}
+
+
+def joined(values: pa.Array, index: pa.Array, bounds: pa.Array) -> pa.Array:
+    """Large binary values at ``index`` run together between ``bounds``, offsets into it."""
+    taken = values.take(index)
+    _, places, data = taken.buffers()
+    ends = np.frombuffer(places, np.int64)[taken.offset :][bounds.to_numpy()]
+    return pa.Array.from_buffers(pa.large_binary(), len(bounds) - 1, [None, pa.py_buffer(ends), data or pa.py_buffer(b"")])
 
 
 class WordTokenizer:
     """Token ids of whole texts with a memo over the parts its pattern cuts.
 
     The tokenizer composes and lowers characters, drops white space, and encodes
-    each part by itself.  On plain Latin text the parts are found here and only
-    parts not seen before reach the library; other texts are cut at white space
-    alone, over which the library never joins.  Added tokens are cut out before
+    each part by itself, never over white space.  Texts are cut at white space
+    and each different word of a call is looked at once: plain Latin ones are cut
+    into parts here, others are one part.  Plain parts not seen before reach the
+    merges alone, others the whole library.  Added tokens are cut out before
     anything else, as the library does.  Two generations of the memo keep
     frequent parts when it fills up.
     """
@@ -52,57 +71,65 @@ class WordTokenizer:
         added = self.tool.get_added_tokens_decoder()
         if any(t.lstrip or t.rstrip or t.single_word or t.normalized for t in added.values()):
             raise ValueError("added tokens must stand for exactly their own characters")
-        self.added = {t.content: np.array([i], dtype="<u2") for i, t in added.items()}
+        self.added = {t.content: np.array([i], dtype="<u2").tobytes() for i, t in added.items()}
         self.cut = re.compile("(" + "|".join(map(re.escape, sorted(self.added, key=len, reverse=True))) + ")") if added else None
         self.memo: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
-        size = self.tool.get_vocab_size()
-        if size > 1 << 16:
+        if self.tool.get_vocab_size() > 1 << 16:
             raise ValueError("ids are kept as 16-bit numbers: the vocabulary may hold 65,536 at most")
-        self.closes = np.array([(self.tool.id_to_token(i) or "").endswith("</w>") for i in range(size)])
+        self.odd, self.letters, self.merges = re.compile(_ODD), _byte_letters(), self.tool.model.tokenize
 
     def _learn(self, parts: list[str]) -> None:
-        """Encode parts; those of letters alone many at a time, told apart by closing tokens."""
-        memo, rest = self.memo, [p for p in parts if not p.isalpha()]
-        plain = [p for p in parts if p.isalpha()]
-        for at in range(0, len(plain), 1000):
-            some = plain[at : at + 1000]
-            ids = np.array(self.tool.encode(" ".join(some), add_special_tokens=False).ids, dtype="<u2")
-            ends = (np.flatnonzero(self.closes[ids]) + 1).tolist()
-            if len(ends) != len(some):  # a letter that the pattern takes for something else
-                rest += some
-                continue
-            raw = ids.tobytes()
-            memo.update(zip(some, [raw[2 * a : 2 * b] for a, b in zip([0, *ends[:-1]], ends)]))
+        """Encode parts; plain ones need no more than their bytes' letters and the merges."""
+        memo, odd = self.memo, self.odd.search
+        plain, rest = [p for p in parts if not odd(p)], [p for p in parts if odd(p)]
+        spelt = " ".join(plain).encode().decode("latin-1").translate(self.letters).split(" ") if plain else []
+        found = [[t.id for t in self.merges(word)] for word in spelt]
+        raw = np.array([i for ids in found for i in ids], dtype="<u2").tobytes()
+        ends = [0, *accumulate(2 * len(ids) for ids in found)]
+        memo.update(zip(plain, [raw[a:b] for a, b in pairwise(ends)]))
         for at in range(0, len(rest), 20_000):
             some = rest[at : at + 20_000]
-            for word, found in zip(some, self.tool.encode_batch(some, add_special_tokens=False)):
-                memo[word] = np.array(found.ids, dtype="<u2").tobytes()
-
-    def ids(self, texts: list[str]) -> list[np.ndarray]:
-        """Ids as 16-bit numbers; the vocabulary holds fewer than 65,536."""
-        if self.cut is None or not any(name in t for t in texts for name in self.added):
-            return self._plain(texts)
-        cut = [self.cut.split(t) for t in texts]
-        between = iter(self._plain([p for parts in cut for p in parts[::2]]))
-        return [np.concatenate([next(between) if i % 2 == 0 else self.added[p] for i, p in enumerate(parts)]) for parts in cut]
+            for word, one in zip(some, self.tool.encode_batch(some, add_special_tokens=False)):
+                memo[word] = np.array(one.ids, dtype="<u2").tobytes()
 
-    def _plain(self, texts: list[str]) -> list[np.ndarray]:
-        """Ids of texts without added tokens."""
+    def _found(self, parts: list[str]) -> list[bytes]:
+        """Ids of different parts, from the memo where it has them."""
         if len(self.memo) > MEMO:
             self.older, self.memo = self.memo, {}
         memo, older = self.memo, self.older
-        split = [_SPACE.split(t) if _ODD.search(t) else _PARTS.findall(t.lower()) for t in texts]
-        known = [list(map(memo.get, parts)) for parts in split]
-        holes = [i for i, found in enumerate(known) if None in found]
-        new = {p for i in holes for p, found in zip(split[i], known[i]) if found is None}
+        known = list(map(memo.get, parts))
+        new = [p for p, found in zip(parts, known) if found is None]
         if new:
-            for p in new.intersection(older):
-                memo[p] = older[p]
-            self._learn(sorted(p for p in new if p not in memo))
-            for i in holes:
-                known[i] = [memo[p] if found is None else found for p, found in zip(split[i], known[i])]
-        return [np.frombuffer(b"".join(found), dtype="<u2") for found in known]
+            memo.update((p, older[p]) for p in new if p in older)
+            self._learn([p for p in new if p not in memo])
+            known = [memo[p] if found is None else found for p, found in zip(parts, known)]
+        return known
+
+    def encoded(self, texts: pa.Array) -> pa.Array:
+        """Ids of texts as large binary values of 16-bit numbers; the vocabulary holds no more."""
+        if self.cut is None or not any(pc.any(pc.match_substring(texts, name)).as_py() for name in self.added):
+            return self._plain(texts)
+        cut = [self.cut.split(t) for t in texts.to_pylist()]
+        between = iter(self._plain(pa.array([p for parts in cut for p in parts[::2]], pa.large_string())).to_pylist())
+        whole = [b"".join(next(between) if i % 2 == 0 else self.added[p] for i, p in enumerate(parts)) for parts in cut]
+        return pa.array(whole, pa.large_binary())
+
+    def _plain(self, texts: pa.Array) -> pa.Array:
+        """Ids of texts without added tokens."""
+        if not len(texts):
+            return pa.array([], pa.large_binary())
+        rows = pc.ascii_split_whitespace(texts)
+        words = rows.values.dictionary_encode()
+        names = words.dictionary
+        apart = pc.replace_substring_regex(pc.utf8_lower(names), _PARTS, r"\0 ")
+        pieces = pc.ascii_split_whitespace(pc.if_else(pc.match_substring_regex(names, _ODD), names, apart))
+        parts = pieces.values.dictionary_encode()
+        each = pa.array(self._found(parts.dictionary.to_numpy(zero_copy_only=False).tolist()), pa.large_binary())
+        return joined(joined(each, parts.indices, pieces.offsets), words.indices, rows.offsets)
+
+    def ids(self, texts: list[str]) -> list[np.ndarray]:
+        return [np.frombuffer(raw, dtype="<u2") for raw in self.encoded(pa.array(texts, pa.string())).to_pylist()]
 
 
 def projections(vocabulary: int, seed: int = 11) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -161,21 +188,50 @@ def _tools(path: str) -> tuple:
     return _TOOLS[path]
 
 
+def numbers(ids: pa.Array) -> list[np.ndarray]:
+    """Large binary values of 16-bit ids as arrays over the same bytes."""
+    bounds, held = _held(ids)
+    return [held[a:b] for a, b in pairwise(bounds.tolist())]
+
+
+def closed(ids: pa.Array) -> tuple[pa.Array, np.ndarray]:
+    """Large binary values of 16-bit ids as binary ones with the closing id, and their counts."""
+    bounds, held = _held(ids)
+    data = np.insert(held, bounds[1:], CLOSING)
+    bounds = bounds + np.arange(len(bounds))
+    whole = pa.Array.from_buffers(pa.large_binary(), len(ids), [None, pa.py_buffer(bounds * 2), pa.py_buffer(data)])
+    return whole.cast(pa.binary()), np.diff(bounds)
+
+
+def _held(ids: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Bounds of large binary values, in 16-bit ids, and the ids."""
+    if not len(ids):
+        return np.zeros(1, np.int64), np.zeros(0, "<u2")
+    _, places, data = ids.buffers()
+    bounds = np.frombuffer(places, np.int64)[ids.offset : ids.offset + len(ids) + 1]
+    return (bounds - bounds[0]) // 2, np.frombuffer(data, "<u2", (bounds[-1] - bounds[0]) // 2, bounds[0])
+
+
+def portions(batch: pa.RecordBatch, column: int, limit: int):
+    """Cut a batch so that each part's texts hold ``limit`` bytes and one text at most."""
+    load = np.cumsum(pc.binary_length(batch.column(column)).to_numpy(), dtype=np.int64) // limit
+    cuts = [0, *(np.flatnonzero(np.diff(load)) + 1).tolist(), len(load)]
+    for a, b in pairwise(cuts):
+        yield batch.slice(a, b - a)
+
+
 def tokenised(docs: DataFrame, path: str) -> DataFrame:
     """(doc_id, n, key, ids): ids as little-endian unsigned 16-bit numbers, closing id included."""
 
     def run(batches):
         tool, tables = _tools(path)
         for batch in batches:
-            ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for some, part in sliced(ids, texts, 4_000_000):
-                found = tool.ids(part)
-                keys = curve_keys(found, tables)
-                raw = [np.append(x, CLOSING).astype("<u2").tobytes() for x in found]
+            for part in portions(batch, 1, PORTION):
+                found = tool.encoded(part.column(1))
+                keys = curve_keys(numbers(found), tables)
+                raw, n = closed(found)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(some, pa.int64()), pa.array([len(r) // 2 for r in raw], pa.int64()),
-                     pa.array(keys, pa.int64()), pa.array(raw, pa.binary())],
-                    names=["doc_id", "n", "key", "ids"],
+                    [part.column(0), pa.array(n, pa.int64()), pa.array(keys, pa.int64()), raw], names=["doc_id", "n", "key", "ids"]
                 )
 
     slim = docs.select(docs["doc_id"].cast("long").alias("doc_id"), text_of(docs).alias("text"))

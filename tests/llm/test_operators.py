@@ -240,6 +240,55 @@ def test_word_tokenizer_equals_library(text):
     assert tool[1].ids([text])[0].tolist() == tool[0].encode(text, add_special_tokens=False).ids
 
 
+def test_words_are_looked_up_once_and_plain_ones_by_the_merges_alone():
+    from tokenizers import Tokenizer
+
+    class Counting(dict):
+        asked = 0
+
+        def get(self, *key):
+            Counting.asked += 1
+            return super().get(*key)
+
+    class Library:
+        def __getattr__(self, name):
+            raise AssertionError(f"plain words need no {name}")
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    library, tool = Tokenizer.from_file(path), packing.WordTokenizer(path)
+    tool.memo, tool.tool = Counting(), Library()
+    texts = ["Über straßen, it's 1999!? zzqx " * 300, "\x0bzzqx\x0cÜBER\x1b it's\r\n" * 300, "", " "]
+    assert [x.tolist() for x in tool.ids(texts)] == [library.encode(t, add_special_tokens=False).ids for t in texts]
+    assert Counting.asked <= 20
+
+
+def test_word_tokenizer_over_plain_letters_and_memos(monkeypatch):
+    from tokenizers import Tokenizer
+
+    monkeypatch.setattr(packing, "MEMO", 50)
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    library, tool = Tokenizer.from_file(path), packing.WordTokenizer(path)
+    texts = [f"{chr(c)} a{chr(c)}B{chr(c)}" for c in [*range(0x250), 0x212A, 0x212B, 0x3000]] + ["a<|endoftext|>b \u0301<|startoftext|>", "H\u0331 h\u0331"]
+    for kind in (pa.string(), pa.large_string()):
+        for at in range(0, len(texts), 100):
+            some = texts[at : at + 100]
+            found = [struct.unpack(f"<{len(x) // 2}H", x) for x in tool.encoded(pa.array(some, kind)).to_pylist()]
+            assert found == [tuple(e.ids) for e in library.encode_batch(some, add_special_tokens=False)]
+
+
+def test_portions_and_closing_ids():
+    batch = pa.record_batch([pa.array([1, None, 3, 4, 5]), pa.array(["abc", "", "defgh", "x" * 40, "i"])], names=["doc_id", "text"])
+    for limit in (1, 4, 9, 100):
+        cut = list(packing.portions(batch, 1, limit))
+        assert pa.Table.from_batches(cut).to_pylist() == batch.to_pylist()
+        assert all(len(b) == 1 or sum(map(len, b.column(1).to_pylist()[1:])) <= limit for b in cut)
+    assert sum(map(len, packing.portions(batch[:0], 1, 4))) == 0
+    ids = pa.array([b"", struct.pack("<2H", 7, 65535), b"", struct.pack("<1H", 9)], pa.large_binary())
+    raw, n = packing.closed(ids[1:])
+    assert raw.to_pylist() == [struct.pack("<3H", 7, 65535, 1), struct.pack("<1H", 1), struct.pack("<2H", 9, 1)] and n.tolist() == [3, 1, 2]
+    assert [x.tolist() for x in packing.numbers(ids[1:])] == [[7, 65535], [], [9]]
+
+
 def test_hilbert_neighbours_are_adjacent():
     side = 8
     cells = np.array([(x, y) for x in range(side) for y in range(side)])
