@@ -49,6 +49,21 @@ def stored(df: DataFrame) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+#: Rows of a narrow table in one file, about.
+FILE_ROWS = 100_000
+
+
+def gathered(df: DataFrame, rows: int) -> DataFrame:
+    """``df``, a narrow table of about ``rows`` rows, dealt evenly into as few parts as they need, before it is written.
+
+    The tasks that make the rows stay as they are.  Where a store's files have to be
+    set up one by one (a local folder starts processes for each), hundreds of files
+    of a few rows cost more than the rows.
+    """
+    parts = -(-max(1, rows) // FILE_ROWS)
+    return df.repartition(parts) if parts < int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")) else df
+
+
 def written() -> set[str]:
     """Tables of ``stored`` that are still there, for ``release``."""
     return set(_WRITTEN)

@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import gathered, stored
 
 
 def _large(edges: DataFrame) -> DataFrame:
@@ -49,17 +49,19 @@ def _within(batches):
         yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows[i : i + (1 << 16)]], pa.int64()) for k in (0, 1)], names=["a", "b"])
 
 
-def connected(links: DataFrame, rounds: int = 60) -> DataFrame:
+def connected(links: DataFrame, rounds: int = 60, nodes: int | None = None) -> DataFrame:
     """(node, root): the least node reachable from each node that has a link.
 
     ``links`` has two long columns ``a`` and ``b``.  Each round writes its edges
     to the shared folder, so lineage stays short and a lost executor costs one
     round.  Only a count and a checksum reach the driver.  Neighbour lists are
-    never gathered: a hub is reduced by partial minima.
+    never gathered: a hub is reduced by partial minima.  With ``nodes``, about how many
+    there are, edges are written in no more files than they need.
     """
     # every part is contracted by itself first, which shortens long chains before the rounds
     apart = links.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-    edges = stored(apart.mapInArrow(_within, "a long, b long"))
+    few = gathered if nodes is not None else lambda df, rows: df
+    edges = stored(few(apart.mapInArrow(_within, "a long, b long"), nodes))
     mark = None
     for _ in range(rounds):
         now = edges.agg(F.count("*"), F.coalesce(F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")), F.lit(0).cast("decimal(38,0)"))).first()
@@ -67,7 +69,7 @@ def connected(links: DataFrame, rounds: int = 60) -> DataFrame:
         if now == mark or not now[0]:
             break
         mark = now
-        edges = stored(_small(_large(edges)))
+        edges = stored(few(_small(_large(edges)), now[0]))
     else:
         raise RuntimeError(f"components have not settled in {rounds} rounds")
     return edges.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(

@@ -24,6 +24,8 @@ from .common import fold, labelled_sample, sliced, text_of
 #: Labelled documents the model is fitted on, at most.
 SAMPLE = 4000
 PASSAGE = 600
+#: Characters encoded together; on the way they take some forty bytes each.
+PORTION = 750_000
 PAIRS = 48
 ACCEPT = 0.7
 
@@ -171,13 +173,17 @@ def learnt(docs: DataFrame, labels: DataFrame, most: int = SAMPLE) -> BagModel:
     return fit(labelled_sample(docs, labels, "quality", fold(F.col("doc_id"), 4) != 2, most, 91))
 
 
+def scores(texts: list[str], model: BagModel) -> np.ndarray:
+    """Scores of whole texts, a portion at a time."""
+    parts = [model.score(list(p)) for _, p in sliced(range(len(texts)), texts, PORTION)]
+    return np.concatenate(parts) if parts else np.zeros(0)
+
+
 def score_column(text: Column, model: BagModel) -> Column:
     """Score of whole texts as a column expression (Arrow batches)."""
 
     def run(series: pd.Series) -> pd.Series:
-        texts = series.tolist()
-        parts = [model.score(list(p)) for _, p in sliced(range(len(texts)), texts, 3_000_000)]
-        return pd.Series(np.concatenate(parts) if parts else np.zeros(0))
+        return pd.Series(scores(series.tolist(), model))
 
     return F.pandas_udf(run, "double")(text)
 

@@ -611,6 +611,21 @@ def test_quality_held_out():
     assert ranked_right(score, test.quality) > 0.95
 
 
+def test_quality_scores_hold_little_at_a_time():
+    """Six million characters need no more memory on the way than one portion, and score as each text alone."""
+    import tracemalloc
+
+    texts = [" ".join(f"Word{i * j % 97}, and {j}." for j in range(600 + i)) for i in range(600)]
+    model = quality.fit([(i, t, i % 2) for i, t in enumerate(texts[:40])], steps=2)
+    alone = [model.score([t])[0] for t in texts[::50]]
+    tracemalloc.start()
+    got = quality.scores(texts, model)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert sum(map(len, texts)) > 6_000_000
+    assert np.allclose(got[::50], alone, rtol=0, atol=1e-12) and most < 80e6
+
+
 def test_quality_forward_and_gradients():
     """Scores equal a plain loop over bags, gradients equal finite differences."""
     rng = np.random.default_rng(3)

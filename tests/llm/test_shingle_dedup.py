@@ -101,3 +101,39 @@ def test_links_written_do_not_grow_with_the_square_of_a_group(spark, monkeypatch
     want = plain_groups(texts)
     assert got == want and 1 < len(set(want.values())) < 80
     assert counts and max(counts) <= 4 * len(texts)
+
+
+def test_narrow_tables_are_written_in_few_files(spark, monkeypatch):
+    """Every file of a local folder costs processes that its executor starts: links of few rows come in few files."""
+    from linechart_spark.llm import components
+
+    rng = random.Random(6)
+    texts = {}
+    for family in range(40):
+        base = [f"w{rng.randrange(5000)}" for _ in range(300)]
+        for i in range(8):
+            words = list(base)
+            words[rng.randrange(300)] = f"x{family}-{i}"
+            texts[len(texts)] = " ".join(words)
+    files, stored = [], shingle_dedup.stored
+
+    def counted(df):
+        found = stored(df)
+        if set(found.columns) in ({"a", "b"}, {"fp", "root"}, {"fp", "key"}, {"print", "lead"}):
+            files.append(len(found.inputFiles()))
+        return found
+
+    monkeypatch.setattr(shingle_dedup, "stored", counted)
+    monkeypatch.setattr(components, "stored", counted)
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    held = {"spark.sql.shuffle.partitions": "32", "spark.sql.adaptive.coalescePartitions.enabled": "false"}
+    before = {k: spark.conf.get(k) for k in held}
+    try:
+        for k, v in held.items():
+            spark.conf.set(k, v)
+        got = {r.doc_id: r.component_id for r in shingle_dedup.near_copies(docs).collect()}
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    assert got == plain_groups(texts) and len(set(got.values())) == 40
+    assert len(files) > 10 and max(files) == 1
